@@ -4,7 +4,9 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,6 +18,10 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/labels.parquet")
+
+
 def remainder(doc_id: str, modulus: int) -> Column:
     """crc32 of the id as text, modulo `modulus`."""
     return F.crc32(F.col(doc_id).cast("string")) % modulus
@@ -26,29 +32,43 @@ def words(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), SEPARATORS, -1), "")
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held: int, per_class: int, max_chars: int) -> list[tuple[str, int]]:
-    """At most `per_class` training texts of each class, as (text, label), cut to `max_chars` characters.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held: int, most: int, max_chars: int) -> list[tuple[str, int]]:
+    """At most `most` labelled training texts as (text, label), cut to `max_chars` characters, in a fixed random order.
 
-    The rows with the least hashes of their ids are drawn, never those of the held-out remainder; `per_class` bounds
-    what reaches the driver and what is broadcast. Rows with a null text or label are left out.
+    The rows with the least hashes of their ids are drawn, never those of the held-out remainder; `most` bounds what is
+    broadcast and what reaches the driver. Rows with a null text or label are left out; of repeated labels the larger
+    counts.
     """
-    usable = labels.where(F.col(label).isin(0, 1) & (remainder("doc_id", modulus) != held)).select(F.col("doc_id").alias("_id"), F.col(label).cast("int").alias("_y"))
-    usable = usable.dropDuplicates(["_id"]) if labels.columns else usable
-    drawn = None
-    for y in (0, 1):
-        part = usable.where(F.col("_y") == y).orderBy(F.xxhash64("_id"), "_id").limit(per_class)
-        drawn = part if drawn is None else drawn.unionByName(part)
+    usable = labels.where(F.col(label).isin(0, 1) & (remainder("doc_id", modulus) != held)).groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.col(label).cast("int")).alias("_y"))
+    drawn = usable.orderBy(F.xxhash64("_id"), "_id").limit(most)
     texts = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").alias("_id"), F.substring("text", 1, max_chars).alias("_text"))
-    got = texts.join(F.broadcast(drawn), "_id").select("_id", "_text", "_y").toPandas().sort_values(["_id", "_text"])
+    got = texts.join(F.broadcast(drawn), "_id").select(F.xxhash64("_id").alias("_h"), "_text", "_y").toPandas().sort_values(["_h", "_text"])
     return list(zip(got["_text"], got["_y"].astype(int), strict=True))
 
 
+def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
+    """Weights of a logistic regression by Newton's method; the last one is the intercept."""
+    x = np.column_stack([x, np.ones(len(x))])
+    w = np.zeros(x.shape[1])
+    for _ in range(50):
+        p = sigmoid(x @ w)
+        step = np.linalg.solve((x * (p * (1 - p) + 1e-6)[:, None]).T @ x + ridge * np.eye(len(w)), x.T @ (p - y) + ridge * w)
+        w -= np.clip(step, -5, 5)
+        if np.abs(step).max() < 1e-8:
+            break
+    return w
+
+
+def sigmoid(x: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(x, -500, 500)))
+
+
 def pieces(batches: Iterator[pa.RecordBatch], text: int, most_bytes: int = 4_000_000) -> Iterator[pa.RecordBatch]:
     """The batches, cut so that the texts of each come to about `most_bytes` or are one text."""
     for batch in batches:
         if not batch.num_rows:
             continue
-        sizes = pa.compute.fill_null(pa.compute.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False)
+        sizes = pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False)
         start, held = 0, 0
         for i, n in enumerate(sizes):
             if held and held + n > most_bytes:
@@ -60,4 +80,4 @@ def pieces(batches: Iterator[pa.RecordBatch], text: int, most_bytes: int = 4_000
 
 def utf8(column: pa.Array) -> list[bytes]:
     """The texts as bytes; null as empty."""
-    return pa.compute.fill_null(column.cast(pa.binary()), b"").to_pylist()
+    return pc.fill_null(column.cast(pa.binary()), b"").to_pylist()

@@ -4,13 +4,28 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dirloc.llm import common, quality_rules
+from dirloc.llm import common, compression_quality, language, quality_rules, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(common.documents(spark, sf_dir))
 
 
+def toxicity_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.judge(common.documents(spark, sf_dir), common.labels(spark, sf_dir))
+
+
+def compression_quality_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return compression_quality.judge(common.documents(spark, sf_dir), common.labels(spark, sf_dir))
+
+
+def language_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.judge(common.documents(spark, sf_dir))
+
+
 QUERIES = {
     "op1_quality_rules": quality_rules_query,
+    "op2_toxicity": toxicity_query,
+    "op3_compression_quality": compression_quality_query,
+    "op4_language": language_query,
 }
