@@ -70,18 +70,16 @@ def host_rates(measured: DataFrame, host: str = "source") -> DataFrame:
     """A row for each host: n_docs, n_failed, shrunk_rate.
 
     The prior's mean is the failure rate of all documents; its weight comes from how much more the hosts' rates vary
-    than coin tosses would (method of moments). It is one row, so it is joined by broadcast.
+    than coin tosses would (method of moments). One row of sums reaches the driver.
     """
-    hosts = measured.groupBy(F.col(host).alias("host")).agg(F.count("*").alias("n_docs"), F.sum(F.col("base_failed").cast("long")).alias("n_failed"))
-    one = F.lit(1).alias("_one")
+    hosts = cut(measured.groupBy(F.col(host).alias("host")).agg(F.count("*").alias("n_docs"), F.sum(F.col("base_failed").cast("long")).alias("n_failed")))
     p = F.col("n_failed") / F.col("n_docs")
-    moments = hosts.groupBy(one).agg(F.sum("n_docs").alias("_n"), F.sum("n_failed").alias("_f"), F.sum(F.col("n_docs") * p * p).alias("_pp"), F.count("*").alias("_hosts"))
-    mean = F.col("_f") / F.col("_n")
+    n, f, pp, k = hosts.agg(F.sum("n_docs"), F.sum("n_failed"), F.sum(F.col("n_docs") * p * p), F.count("*")).first()
+    mean = f / n if n else 0.0
     coin = mean * (1 - mean)
-    excess = F.col("_pp") / F.col("_n") - mean * mean - coin * F.col("_hosts") / F.col("_n")
-    weight = F.when(excess > 0, F.greatest(F.lit(PRIOR_WEIGHT[0]), F.least(F.lit(PRIOR_WEIGHT[1]), coin / excess - 1))).otherwise(F.lit(PRIOR_WEIGHT[1]))
-    prior = moments.select("_one", mean.alias("_mean"), weight.alias("_weight"))
-    return hosts.withColumn("_one", one).join(F.broadcast(prior), "_one").select("host", "n_docs", "n_failed", ((F.col("n_failed") + F.col("_mean") * F.col("_weight")) / (F.col("n_docs") + F.col("_weight"))).alias("shrunk_rate"))
+    excess = pp / n - mean * mean - coin * k / n if n else 0.0
+    weight = min(max(coin / excess - 1, PRIOR_WEIGHT[0]), PRIOR_WEIGHT[1]) if excess > 0 else PRIOR_WEIGHT[1]
+    return hosts.select("host", "n_docs", "n_failed", ((F.col("n_failed") + mean * weight) / (F.col("n_docs") + weight)).alias("shrunk_rate"))
 
 
 def judge(docs: DataFrame, *, doc_id: str = "doc_id", host: str = "source", text: str = "text", max_host_rate: float = MAX_HOST_RATE) -> DataFrame:
