@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dirloc.llm import common, compression_quality, language, quality_rules, toxicity
+from dirloc.llm import common, compression_quality, language, quality_rules, simhash, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,9 +23,14 @@ def language_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.judge(common.documents(spark, sf_dir))
 
 
+def simhash_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.judge(common.documents(spark, sf_dir))
+
+
 QUERIES = {
     "op1_quality_rules": quality_rules_query,
     "op2_toxicity": toxicity_query,
     "op3_compression_quality": compression_quality_query,
     "op4_language": language_query,
+    "op10_simhash": simhash_query,
 }
