@@ -37,12 +37,17 @@ def stage(df: DataFrame, name: str, partition_by: list[str] | None = None) -> Da
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path, partitionBy=partition_by, compression="zstd")
-    _staged.append((spark, path))
+    forget(spark, path)
     out = spark.read.schema(df.schema).parquet(path) if not partition_by else spark.read.parquet(path)
     out._staged_path = path
     return out
 
 
+def forget(spark: SparkSession, path: str) -> None:
+    """Deletes the folder when this process ends."""
+    _staged.append((spark, path))
+
+
 def delete(spark: SparkSession, path: str) -> None:
     jvm = spark._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)
