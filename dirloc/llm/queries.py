@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dirloc.llm import common, compression_quality, language, quality_rules, simhash, toxicity
+from dirloc.llm import common, compression_quality, language, packing, quality_rules, simhash, token_store, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +23,14 @@ def language_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.judge(common.documents(spark, sf_dir))
 
 
+def packing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(common.documents(spark, sf_dir))
+
+
+def token_store_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_store.round_trip(common.documents(spark, sf_dir))
+
+
 def simhash_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.judge(common.documents(spark, sf_dir))
 
@@ -32,5 +40,7 @@ QUERIES = {
     "op2_toxicity": toxicity_query,
     "op3_compression_quality": compression_quality_query,
     "op4_language": language_query,
+    "op6_packing": packing_query,
+    "op9_token_store": token_store_query,
     "op10_simhash": simhash_query,
 }
