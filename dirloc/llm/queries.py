@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dirloc.llm import common, compression_quality, language, packing, quality_rules, simhash, token_store, toxicity
+from dirloc.llm import common, compression_quality, language, mixing, nearest, packing, quality_rules, simhash, token_store, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,6 +27,14 @@ def packing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(common.documents(spark, sf_dir))
 
 
+def mixing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.judge(common.documents(spark, sf_dir))
+
+
+def nearest_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.search(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
 def token_store_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.round_trip(common.documents(spark, sf_dir))
 
@@ -41,6 +49,8 @@ QUERIES = {
     "op3_compression_quality": compression_quality_query,
     "op4_language": language_query,
     "op6_packing": packing_query,
+    "op7_mixing": mixing_query,
+    "op8_nearest": nearest_query,
     "op9_token_store": token_store_query,
     "op10_simhash": simhash_query,
 }
