@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dirloc.llm import common, compression_quality, language, mixing, nearest, packing, quality_rules, simhash, token_store, toxicity
+from dirloc.llm import common, compression_quality, language, mixing, nearest, packing, quality_rules, simhash, substrings, token_store, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +23,10 @@ def language_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.judge(common.documents(spark, sf_dir))
 
 
+def substrings_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.judge(common.documents(spark, sf_dir))
+
+
 def packing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(common.documents(spark, sf_dir))
 
@@ -48,6 +52,7 @@ QUERIES = {
     "op2_toxicity": toxicity_query,
     "op3_compression_quality": compression_quality_query,
     "op4_language": language_query,
+    "op5_substrings": substrings_query,
     "op6_packing": packing_query,
     "op7_mixing": mixing_query,
     "op8_nearest": nearest_query,
