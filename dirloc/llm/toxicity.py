@@ -173,11 +173,10 @@ def fit(rows: list[tuple[str, int]]) -> Model:
         tags.append(tag[first : first + TRAIN_WORDS])
     _fit_field(model, texts, tags)
     memo: dict[str, float] = {}
-    x = []
-    for t, _ in raw:
-        e = np.array([memo[w] if w in memo else memo.setdefault(w, float(model.weights[model.features(w)].sum())) for w in t])
-        x.append(summary(messages(e, np.array([len(t)]), model.change), np.array([len(t)]))[0])
-    model.curve = common.logistic(np.array(x), y.astype(float))
+    lengths = np.array([len(t) for t, _ in raw], np.int64)
+    e = np.array([memo[w] if w in memo else memo.setdefault(w, float(model.weights[model.features(w)].sum())) for t, _ in raw for w in t])
+    x = summary(messages(e, lengths, model.change), lengths)
+    model.curve = common.logistic(x, y.astype(float))
     return model
 
 
