@@ -34,9 +34,22 @@ CACHE = 300_000
 _LETTERS = re.compile(r"[^\W\d_]+")
 
 
+class _Buckets(dict):
+    """The bucket of each n-gram met so far; emptied when there are too many."""
+
+    def __missing__(self, gram: str) -> int:
+        if len(self) >= CACHE:
+            self.clear()
+        self[gram] = zlib.crc32(gram.encode()) % BUCKETS
+        return self[gram]
+
+
+_bucket = _Buckets()
+
+
 def grams(word: str) -> list[int]:
     w = f"\2{word}\3"
-    return [zlib.crc32(w[i : i + n].encode()) % BUCKETS for n in (1, 2, 3) for i in range(n == 1, len(w) - n + 1 - (n == 1))]
+    return [_bucket[g] for g in (*word, *map("".join, zip(w, w[1:])), *map("".join, zip(w, w[1:], w[2:])))]  # noqa: B905  ends differ
 
 
 def _sparse(text: str, memo: dict[str, list[int]]) -> tuple[np.ndarray, np.ndarray]:
@@ -118,36 +131,40 @@ def predict(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
         k = len(m.languages)
-        rows: dict[bytes, int] = {}
-        table = np.zeros((CACHE + 1, k + 1))
+        rows: dict[bytes | str, int] = {}  # of words as they stand, and of their letters in lower case
+        table = np.zeros((CACHE, k + 1))
+        used = 0
+
+        def value(letters: str) -> np.ndarray:
+            g = grams(letters)
+            return np.append(m.weights[g].sum(0), len(g))
 
         def row(w: bytes) -> int:
-            if len(rows) >= CACHE:
-                return -1
-            rows[w] = len(rows)
-            table[rows[w]] = value(w)
+            """The row of the table with a word's sums; words that differ in case or signs share it."""
+            nonlocal used
+            parts = _LETTERS.findall(w.decode().lower())
+            key = parts[0] if len(parts) == 1 else " ".join(parts)
+            if key not in rows:
+                table[used] = sum((value(p) for p in parts), np.zeros(k + 1))
+                rows[key] = used
+                used += 1
+            rows[w] = rows[key]
             return rows[w]
 
-        def value(w: bytes) -> np.ndarray:
-            out = np.zeros(k + 1)
-            for part in _LETTERS.findall(w.decode().lower()):
-                g = grams(part)
-                out[:k] += m.weights[g].sum(0)
-                out[k] += len(g)
-            return out
-
         for batch in common.pieces(batches, 1):
             langs, scores = [], []
-            if len(rows) >= CACHE:
-                rows.clear()
             for t in common.utf8(batch.column(1)):
                 total, at = np.zeros(k + 1), []
                 for w in t.split():
                     i = rows.get(w)
-                    if i is None and (i := row(w)) < 0:
-                        total += value(w)
-                    else:
-                        at.append(i)
+                    if i is None:
+                        if len(rows) >= 2 * CACHE or used >= CACHE:
+                            total += table[at].sum(0)
+                            at = []
+                            rows.clear()
+                            used = 0
+                        i = row(w)
+                    at.append(i)
                 total += table[at].sum(0)
                 if not k or not total[k]:
                     langs.append("und")
