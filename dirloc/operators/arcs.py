@@ -51,13 +51,8 @@ def _islands(bins: DataFrame, keys: list[str], r: int, min_pts: int, circular: b
         out = b.select(*keys, "d").alias("b")
         c = core.select(*[F.col(k).alias(f"_{k}") for k in keys], F.col("d").alias("_d"), "arc_id")
         return out.join(c, [F.col(k).eqNullSafe(F.col(f"_{k}")) for k in keys] + [F.col("d") == F.col("_d")], "left").select(*keys, "d", "arc_id")
-    # others join the nearest core direction in reach, of two the arc with the lesser name
+    # others join the arc with the least name among the core directions in reach
     c = core.select(*[F.col(k).alias(f"_{k}") for k in keys], F.col("d").alias("_d"), "arc_id")
     told = b.join(c, [F.col(k).eqNullSafe(F.col(f"_{k}")) for k in keys] + [F.col("d") == F.col("_d")], "left").select(*keys, "d", "arc_id")
-    line = _turned(told, circular)
-    back = Window.partitionBy(*keys).orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
-    ahead = Window.partitionBy(*keys).orderBy("at").rowsBetween(0, Window.unboundedFollowing)
-    here = F.when(F.col("arc_id").isNotNull(), F.struct(F.col("at").alias("at"), F.col("arc_id").alias("arc")))
-    line = line.withColumn("before", F.last(here, ignorenulls=True).over(back)).withColumn("after", F.first(here, ignorenulls=True).over(ahead)).where("turn = 0")
-    gap = lambda c: F.when(F.abs(F.col(f"{c}.at") - F.col("at")) <= r, F.struct(F.abs(F.col(f"{c}.at") - F.col("at")).alias("gap"), F.col(f"{c}.arc").alias("arc")))
-    return line.select(*keys, "d", F.least(gap("before"), gap("after"))["arc"].alias("arc_id"))
+    line = _turned(told, circular).withColumn("near", F.min("arc_id").over(near)).where("turn = 0")
+    return line.select(*keys, "d", F.coalesce("arc_id", "near").alias("arc_id"))
