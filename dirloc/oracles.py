@@ -62,11 +62,6 @@ def _two(p: dict, gap: str) -> str:
     return _dbscan("spot", "det", _near(p["eps"]), p["min_pts"]) + ",\n" + "spots AS (SELECT * EXCLUDE cluster_id, cluster_id AS spot FROM spot WHERE cluster_id IS NOT NULL),\n" + _dbscan("arc", "spots", f"{gap} <= {p['max_angle']}", p["min_pts"], ("spot",)) + ",\nc AS (SELECT d.*, arc.cluster_id FROM det d LEFT JOIN arc USING (id))"
 
 
-def _angle_first() -> str:
-    p = PUBLISHED["place_then_circular"]
-    return _dbscan("arc", "det", f"{_CIRC} <= {p['max_angle']}", p["min_pts"]) + ",\narcs AS (SELECT * EXCLUDE cluster_id, cluster_id AS arc FROM arc WHERE cluster_id IS NOT NULL),\n" + _dbscan("spot", "arcs", _near(p["eps"]), p["min_pts"], ("sign_type", "arc")) + ",\nc AS (SELECT d.*, spot.cluster_id FROM det d LEFT JOIN spot USING (id))"
-
-
 def _joint(scale: float | None = None, min_pts: int = 2) -> str:
     import math
 
@@ -124,7 +119,6 @@ ORACLES: dict[str, str] = {
     "place_only_minpts4": _with(_base() + ",\n" + _dbscan("c", "det", _near(3.9), 4), "SELECT id, sign_type, cluster_id FROM c"),
     "joint_chord_minpts4": _with(_base() + ",\n" + _joint(min_pts=4), "SELECT id, sign_type, cluster_id FROM c"),
     "joint_chord_unscaled": _with(_base() + ",\n" + _joint(1.0), "SELECT id, sign_type, cluster_id FROM c"),
-    "angle_first_rough": _with(_base("rough") + ",\n" + _angle_first(), "SELECT id, sign_type, cluster_id FROM c"),
     **{f"predict_{n}": _with(_base() + ",\n" + c + ",\n" + _PREDICT.format(source="c"), "SELECT cluster_id, sign_type, round(x_mm, 6) AS x_mm, round(y_mm, 6) AS y_mm, dir, n_points FROM pred") for n, c in _CLUSTERS.items()},
     "truth_candidates": _with(_base() + ",\n" + _CLUSTERS["place_then_circular"] + ",\n" + _PREDICT.format(source="c"), f"""SELECT cluster_id, sign_type, sign_id, round(d_ang, 6) AS d_ang, round(d_loc_m, 6) AS d_loc_m, round(d_ang / 180 + d_loc_m / 15, 6) AS score
 FROM (SELECT a.cluster_id, a.sign_type, b.sign_id, {_CIRC}::DOUBLE AS d_ang, sqrt({_D2}) / 1000 AS d_loc_m FROM pred a JOIN truths b ON a.sign_type = b.sign_type AND {_near(15)})"""),
