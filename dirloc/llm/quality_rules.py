@@ -63,7 +63,10 @@ def measures(docs: DataFrame, text: str = "text", *, keep: list[Column], min_wor
     n = F.when(F.size("_r") > 0, F.aggregate(gaps, F.lit(0).cast("long"), lambda a, b: a + b)).otherwise(F.lit(0).cast("long"))
     df = df.select(*base, n.alias("n_repeat_words"))
     failed = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat_percent * F.col("n_words"))
-    return df.select(*[F.col(n).alias(docs.select(k).columns[0]) for n, k in zip(names, keep, strict=True)], *base[len(names) :], "n_repeat_words", failed.alias("base_failed"))
+    names_out = [docs.select(k).columns[0] for k in keep]
+    out = df.select(F.struct(*[F.col(n).alias(o) for n, o in zip(names, names_out, strict=True)], *base[len(names) :], "n_repeat_words", failed.alias("base_failed")).alias("_m"))
+    # a filter on what is computed here must not move down into it, where it would be computed anew for each use
+    return out.select(F.explode(F.array("_m")).alias("_m")).select("_m.*")
 
 
 def host_rates(measured: DataFrame, host: str = "source") -> DataFrame:
