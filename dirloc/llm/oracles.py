@@ -1,5 +1,37 @@
-"""DuckDB SQL for the queries that SQL can express."""
+"""DuckDB SQL for the queries that SQL can express, written from their definitions."""
 
 from __future__ import annotations
 
-ORACLES: dict[str, str] = {}
+_WORDS = "regexp_extract_all(coalesce(text, ''), '[^ \\t-\\r]+')"
+
+#: Measures by windows as strings; the hosts' rates with the prior by moments.
+_QUALITY = f"""WITH d AS (SELECT row_number() OVER () AS rid, doc_id, source, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
+g AS (SELECT rid, i, array_to_string(w[i:i+4], ' ') AS g FROM (SELECT rid, w, unnest(range(1, len(w) - 3)) AS i FROM d WHERE len(w) >= 5)),
+r AS (SELECT rid, i FROM g JOIN (SELECT rid, g FROM g GROUP BY ALL HAVING count(*) > 1) USING (rid, g)),
+c AS (SELECT rid, count(DISTINCT i + k) AS n FROM r, (SELECT unnest(range(0, 5)) AS k) GROUP BY rid),
+l AS (SELECT rid, count(*) - count(DISTINCT x) AS n FROM (SELECT rid, unnest(string_split(text, chr(10))) AS x FROM d) WHERE regexp_matches(x, '[^ \\t-\\r]') GROUP BY rid),
+m AS (SELECT doc_id, source, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars, length(regexp_replace(text, '[^#*$%&|<>]+', '', 'g'))::BIGINT AS n_symbols,
+  coalesce(l.n, 0) AS n_dup_lines, coalesce(c.n, 0) AS n_repeat_words FROM d LEFT JOIN c USING (rid) LEFT JOIN l USING (rid)),
+f AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m),
+h AS (SELECT source, count(*) AS n, count(*) FILTER (base_failed) AS k FROM f GROUP BY source),
+s AS (SELECT sum(n)::DOUBLE AS n, sum(k)::DOUBLE / sum(n) AS p, sum(k::DOUBLE * k / n) / sum(n) AS pp, count(*) AS hosts FROM h),
+v AS (SELECT p, p * (1 - p) AS coin, pp - p * p - p * (1 - p) * hosts / n AS excess FROM s),
+t AS (SELECT p, CASE WHEN excess > 0 THEN least(greatest(coin / excess - 1, 2), 1e6) ELSE 1e6 END AS w FROM v)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND (k + p * w) / (n + w) <= 0.5 AS kept, round((k + p * w) / (n + w), 6) AS host_rate
+FROM f JOIN h ON f.source IS NOT DISTINCT FROM h.source, t"""
+
+#: Windows as strings, each with the least id that has it.
+_SUBSTRINGS = f"""WITH d AS (SELECT row_number() OVER () AS rid, doc_id, {_WORDS} AS w FROM documents),
+g AS (SELECT rid, doc_id, i, md5(array_to_string(w[i:i+49], ' ')) AS g FROM (SELECT rid, doc_id, w, unnest(range(1, len(w) - 48)) AS i FROM d WHERE len(w) >= 50)),
+o AS (SELECT g, min(doc_id) AS first FROM g GROUP BY g HAVING min(doc_id) < max(doc_id)),
+x AS (SELECT DISTINCT rid, i + k AS i FROM g JOIN o USING (g), (SELECT unnest(range(0, 50)) AS k) WHERE first < doc_id),
+e AS (SELECT rid, i, w[i] AS word FROM (SELECT rid, w, unnest(range(1, len(w) + 1)) AS i FROM d)),
+k AS (SELECT rid, string_agg(word, ' ' ORDER BY i) AS kept, count(*) AS n FROM e ANTI JOIN x USING (rid, i) GROUP BY rid)
+SELECT doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN k USING (rid)"""
+
+_NEAREST = """WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (SELECT q.vec_id AS query_id, v.vec_id, list_dot_product(q.e, v.e)::BIGINT AS score FROM v q JOIN v ON q.vec_id <> v.vec_id WHERE q.vec_id % 50 = 0)
+SELECT query_id, rank::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5"""
+
+ORACLES: dict[str, str] = {"op1_quality_rules": _QUALITY, "op5_substrings": _SUBSTRINGS, "op8_nearest": _NEAREST}

@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from dirloc.llm import common, compression_quality, language, mixing, nearest, packing, quality_rules, simhash, substrings, token_store, toxicity
 
 
 def quality_rules_query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_rules.judge(common.documents(spark, sf_dir))
+    return quality_rules.judge(common.documents(spark, sf_dir)).withColumn("host_rate", F.round("host_rate", 6))
 
 
 def toxicity_query(spark: SparkSession, sf_dir: str) -> DataFrame:
