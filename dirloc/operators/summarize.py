@@ -10,8 +10,8 @@ from dirloc.functions import angles
 
 def main_sector(df: DataFrame, keys: list[str], n: int = angles.SECTORS, dir: str = "dir") -> DataFrame:
     """(keys, sector, n_points, ...): the fullest sector of each group, of equals the first. Two partial aggregations."""
-    counts = df.groupBy(*keys, angles.sector(dir, n).cast("long").alias("sector")).agg(F.count("*").alias("k"))
-    return counts.groupBy(*keys).agg(F.max_by("sector", F.struct(F.col("k"), -F.col("sector"))).alias("sector"), F.sum("k").alias("n_points"))
+    counts = df.groupBy(*keys, angles.sector(dir, n).cast("long").alias("sector")).agg(F.count("*").alias("_n"))
+    return counts.groupBy(*keys).agg(F.max_by("sector", F.struct(F.col("_n"), -F.col("sector"))).alias("sector"), F.sum("_n").alias("n_points"))
 
 
 def centre(df: DataFrame, keys: list[str], *, stderr: bool = False) -> DataFrame:
