@@ -38,7 +38,7 @@ from dirloc.plans.lineage import stage
 WINDOW, RUN = 50, 8
 #: A shard of more segments has its windows counted first.
 CROWD = 1000
-CACHE = 400_000
+CACHE = 60_000
 _MULTIPLIER = 0x9E3779B97F4A7C15
 _INVERSE = pow(_MULTIPLIER, -1, 1 << 64)
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -260,9 +260,9 @@ def _gone(n: int, at: list[int] | None) -> np.ndarray | None:
 
 
 def _joined(docs: DataFrame) -> DataFrame:
-    keyed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("row"), F.col("text"))
-    gone = removals(keyed.select("doc_id", "row", "text")).withColumnRenamed("row", "_r")
-    return keyed.join(gone, (F.col("row") == F.col("_r")) & F.col("doc_id").isNotNull(), "left")
+    keyed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("row"))
+    gone = removals(keyed.select("doc_id", "row", F.col("_row")["text"].alias("text"))).withColumnRenamed("row", "_r")
+    return keyed.join(gone, (F.col("row") == F.col("_r")) & F.col("doc_id").isNotNull(), "left").select("_row", "doc_id", "at")
 
 
 def judge(docs: DataFrame) -> DataFrame:
@@ -280,7 +280,7 @@ def judge(docs: DataFrame) -> DataFrame:
                 sha.append(hashlib.sha256(b" ".join(kept)).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(sha)], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    return _joined(docs.select("doc_id", "text")).select("doc_id", "text", "at").mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return _joined(docs.select("doc_id", "text")).select("doc_id", F.col("_row")["text"].alias("text"), "at").mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def clean(docs: DataFrame, n_chars: str | None = "n_chars") -> DataFrame:
@@ -313,7 +313,8 @@ def clean(docs: DataFrame, n_chars: str | None = "n_chars") -> DataFrame:
             out.append(b"".join(kept).decode())
         return type(texts)(out, dtype=object)
 
-    df = _joined(docs).select("_row", "text", "at")
-    touched = df.withColumn("new", F.when(F.col("at").isNotNull(), cut("text", "at")).otherwise(F.col("text"))).where("at is null or new is not null")
+    text = F.col("_row")["text"]
+    some = F.col("at").isNotNull()  # the others send nothing to Python
+    touched = _joined(docs).withColumn("new", F.when(some, cut(F.when(some, text), "at")).otherwise(text)).where("at is null or new is not null")
     columns = [F.when(F.col("at").isNull(), F.col("_row")["n_chars"]).otherwise(F.length("new")).cast(docs.schema[c].dataType).alias(c) if c == n_chars else F.col("new").alias(c) if c == "text" else F.col("_row")[c].alias(c) for c in docs.columns]
     return touched.select(*columns)
