@@ -29,6 +29,8 @@ WEIGHTS, MOST_REPEATS = (1.0, 2.0, 3.0), 3
 #: Least words of a slot, most slots.
 LEAST_SLOT, MOST_SLOTS = 16, 1 << 22
 STRETCHES = 1024
+#: Bytes of the table of sources up to which it is broadcast; a larger one is joined by shuffle.
+BROADCAST_BYTES = 8 << 20
 GOLDEN = (math.sqrt(5) - 1) / 2
 
 
@@ -39,6 +41,11 @@ class Mix:
     slot_words: int
     n_slots: int
     cells: int
+    few: bool  # whether the sources' names and numbers are within BROADCAST_BYTES
+
+    def side(self, table: DataFrame) -> DataFrame:
+        """A table of a row for each source as a join's other side, so that a large source's rows stay where they are."""
+        return F.broadcast(table) if self.few else table
 
 
 def sizes(docs: DataFrame, *, doc_id: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
@@ -72,9 +79,10 @@ def targets(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS) -> DataFrame
 def prepare(docs: DataFrame) -> Mix:
     sized = cut(sizes(docs))
     sources = targets(sized)
-    total, n = sources.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.count("*")).first()
+    names = F.coalesce(F.sum(F.octet_length("source")), F.lit(0))
+    total, n, n_bytes = sources.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.count("*"), names + 64 * F.count("*")).first()
     slot = max(LEAST_SLOT, -(-total // MOST_SLOTS))
-    return Mix(sized, sources, slot, -(-total // slot), 1 << max(10, (4 * n).bit_length()))
+    return Mix(sized, sources, slot, -(-total // slot), 1 << max(10, (4 * n).bit_length()), n_bytes <= BROADCAST_BYTES)
 
 
 def schedule(spark: SparkSession, mix: Mix) -> DataFrame:
@@ -100,7 +108,7 @@ def ranked(slots: DataFrame, span: int = 1 << 16) -> DataFrame:
 def axis(mix: Mix) -> DataFrame:
     """(doc_id, number, source_size, target, size, at): where each document begins on its source's axis."""
     named = mix.sources.select(F.col("source").alias("_source"), "number", "source_size", "target")
-    d = mix.sized.join(named, F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "number", "source_size", "target", "size", F.xxhash64("doc_id").alias("h"))
+    d = mix.sized.join(mix.side(named), F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "number", "source_size", "target", "size", F.xxhash64("doc_id").alias("h"))
     d = d.withColumn("stretch", F.pmod("h", F.lit(STRETCHES)))
     own = F.sum("size").over(Window.partitionBy("number", "stretch").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
     sums = d.groupBy("number", "stretch").agg(F.sum("size").alias("words"))
@@ -117,7 +125,7 @@ def quotas(spark: SparkSession, mix: Mix) -> DataFrame:
 def judge(docs: DataFrame) -> DataFrame:
     """doc_id, size, source_size, target, taken of each document."""
     mix = prepare(docs)
-    q = axis(mix).join(quotas(docs.sparkSession, mix), "number")
+    q = axis(mix).join(mix.side(quotas(docs.sparkSession, mix)), "number")
     rest = F.greatest(F.lit(0), F.least("size", F.expr("quota % source_size") - F.col("at")))
     taken = F.when(F.col("source_size") > 0, F.expr("quota div source_size") * F.col("size") + rest).otherwise(F.lit(0))
     return q.select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), taken.cast("long").alias("taken"))
