@@ -37,22 +37,44 @@ def oldest(det: DataFrame, labels: DataFrame, *, max_n: int | None = None, min_p
 
 
 def curve(det: DataFrame, labels: DataFrame, truth: DataFrame, *, max_n: int | None = None, approach: str | None = None, recluster: bool = False, **score) -> DataFrame:
-    """(n_trips, scores). With `recluster` the sightings that are left are clustered anew, once for each n."""
+    """(n_trips, scores). With `recluster` the sightings that are left are clustered anew, for every n at once."""
     if not recluster:
         return evaluate.score(oldest(det, labels, max_n=max_n), truth, keys=["n_trips"], **score)
     d = labels.where("cluster_id is not null").select("id", "cluster_id").join(det.select("id", "trip_start"), "id")
     ranked = cut(d.withColumn("r", F.dense_rank().over(Window.partitionBy("cluster_id").orderBy("trip_start"))).select("id", "r"))
     most = min(ranked.agg(F.max("r")).first()[0] or 0, max_n or 1 << 30)
+    return evaluate.score(_again(det, ranked, approach, most), truth, keys=["n_trips"], **score)
+
+
+def _again(det: DataFrame, ranked: DataFrame, approach: str, most: int) -> DataFrame:
+    """Predictions (n_trips, cluster_id, ...) of a clustering of each n's sightings.
+
+    The n are told apart by the type, which every approach keeps apart, and by the ids, whose order within an n stays.
+    Ids too large to be told apart so are clustered in a job for each n.
+    """
+    runs = most + 1
+    columns = ["id", "sign_type", "x_mm", "y_mm", "dir"]
+    least, largest = det.agg(F.min("id"), F.max("id")).first()
+    if max(abs(least or 0), abs(largest or 0)) < (1 << 62) // runs:
+        n = F.explode(F.sequence(F.col("r").cast("long"), F.lit(most).cast("long"))).alias("n_trips")
+        each = det.select(*columns).join(ranked.where(F.col("r") <= most), "id").select(*columns, n)
+        each = cut(each.select(*[(F.col(c) * runs + F.col("n_trips")).alias(c) if c in ("id", "sign_type") else F.col(c) for c in columns]))
+        pred = summarize.predict(cut(approaches.run(approach, each)), each)
+        own = [F.expr(f"({c} - pmod({c}, {runs})) div {runs}").alias(c) for c in ("cluster_id", "sign_type")]
+        return pred.select(F.pmod("sign_type", F.lit(runs)).cast("long").alias("n_trips"), *own, "x_mm", "y_mm", "dir", "n_points")
     out = None
-    for n in range(1, most + 1):
-        kept = cut(det.join(ranked.where(F.col("r") <= n), "id", "left_semi"))
-        again = cut(approaches.run(approach, kept))
-        row = evaluate.score(summarize.predict(again, kept), truth, **score).withColumn("n_trips", F.lit(n).cast("long"))
+    for k in range(1, runs):
+        kept = cut(det.join(ranked.where(F.col("r") <= k), "id", "left_semi"))
+        row = summarize.predict(cut(approaches.run(approach, kept)), kept).withColumn("n_trips", F.lit(k).cast("long"))
         out = row if out is None else out.unionByName(row)
-    return out.select("n_trips", *[c for c in out.columns if c != "n_trips"])
+    return out
+
 
+def knee(scores: DataFrame, tolerance: float = 0.01, *, keys: list[str] | None = None) -> DataFrame:
+    """The least number of trips whose F1 is within `tolerance` of the best. A row for each number of trips comes in.
 
-def knee(scores: DataFrame, tolerance: float = 0.01) -> DataFrame:
-    """The least number of trips whose F1 is within `tolerance` of the best. A row for each number of trips comes in."""
-    best = Window.partitionBy(F.lit(1))
-    return scores.withColumn("best", F.max("f1").over(best)).where(F.col("f1") >= F.col("best") - tolerance).agg(F.min("n_trips").alias("n_trips"))
+    With `keys` (say, the approach) one for each of their values.
+    """
+    best = scores.groupBy(*(keys or [])).agg(F.max("f1").alias("best"))
+    met = scores.join(F.broadcast(best), keys) if keys else scores.crossJoin(F.broadcast(best))
+    return met.where(F.col("f1") >= F.col("best") - tolerance).groupBy(*(keys or [])).agg(F.min("n_trips").alias("n_trips"))

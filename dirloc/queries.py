@@ -210,14 +210,19 @@ def trip_summary(spark, sf):
     return n.join(most, "cluster_id").select("cluster_id", "sign_type", "trips", *r6("x_mm", "y_mm", "dir"), "n_points")
 
 
-def trip_curve(spark, sf, recluster=False, max_n=10):
+def trip_curve(spark, sf, recluster=False):
+    """Scores of each approach from the n oldest trips of its clusters, for every n up to the most."""
     d, t = det(spark, sf), cut(fixtures.truths(spark, sf))
-    labels = cut(approaches.run("place_then_circular", d))
-    return _scores(trips.curve(d, labels, t, max_n=max_n, approach="place_then_circular", recluster=recluster))
+    out = None
+    for name in approaches.NAMES:
+        labels = cut(approaches.run(name, d))
+        row = _scores(trips.curve(d, labels, t, approach=name, recluster=recluster)).withColumn("approach", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out.select("approach", *[c for c in out.columns if c != "approach"])
 
 
 def trip_knee(spark, sf):
-    return trips.knee(trip_curve(spark, sf))
+    return trips.knee(cut(trip_curve(spark, sf)), keys=["approach"])
 
 
 def scenario(spark, sf, kind):
@@ -333,7 +338,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "split_violations": split_violations,
     "trip_summary": trip_summary,
     "trip_curve": trip_curve,
-    "trip_curve_recluster": partial(trip_curve, recluster=True, max_n=3),
+    "trip_curve_recluster": partial(trip_curve, recluster=True),
     "trip_knee": trip_knee,
     **{f"scenario_{k}": partial(scenario, kind=k) for k in fixtures.KINDS},
     "centres_at_junction": centres_at_junction,
