@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dirloc.llm import common
-from dirloc.plans.lineage import cut
+from dirloc.plans.lineage import cut, stage
 
 WEIGHTS, MOST_REPEATS = (1.0, 2.0, 3.0), 3
 #: Least words of a slot, most slots.
@@ -31,15 +31,18 @@ LEAST_SLOT, MOST_SLOTS = 16, 1 << 22
 STRETCHES = 1024
 #: Bytes of the table of sources up to which it is broadcast; a larger one is joined by shuffle.
 BROADCAST_BYTES = 8 << 20
+#: Column of the rows' numbers.
+ROW = "_mixing_row"
 GOLDEN = (math.sqrt(5) - 1) / 2
 
 
 @dataclass
 class Mix:
-    sized: DataFrame  # doc_id, source, size
+    sized: DataFrame  # doc_id, source, size, row
     sources: DataFrame  # source, number, source_size, target, low, high
     slot_words: int
     n_slots: int
+    n_sources: int
     cells: int
     few: bool  # whether the sources' names and numbers are within BROADCAST_BYTES
 
@@ -49,7 +52,13 @@ class Mix:
 
 
 def sizes(docs: DataFrame, *, doc_id: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
-    return docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), F.size(common.words(F.col(text))).cast("long").alias("size"))
+    row = F.col(ROW) if ROW in docs.columns else F.monotonically_increasing_id()
+    return docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), F.size(common.words(F.col(text))).cast("long").alias("size"), row.alias("row"))
+
+
+def with_row(docs: DataFrame) -> DataFrame:
+    """With a number for each row, so that rows of one id, and those without one, are told apart; to be staged."""
+    return docs.withColumn(ROW, F.monotonically_increasing_id())
 
 
 def targets(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS) -> DataFrame:
@@ -82,7 +91,7 @@ def prepare(docs: DataFrame) -> Mix:
     names = F.coalesce(F.sum(F.octet_length("source")), F.lit(0))
     total, n, n_bytes = sources.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.count("*"), names + 64 * F.count("*")).first()
     slot = max(LEAST_SLOT, -(-total // MOST_SLOTS))
-    return Mix(sized, sources, slot, -(-total // slot), 1 << max(10, (4 * n).bit_length()), n_bytes <= BROADCAST_BYTES)
+    return Mix(sized, sources, slot, -(-total // slot), n, 1 << max(10, (4 * n).bit_length()), n_bytes <= BROADCAST_BYTES)
 
 
 def schedule(spark: SparkSession, mix: Mix) -> DataFrame:
@@ -106,51 +115,67 @@ def ranked(slots: DataFrame, span: int = 1 << 16) -> DataFrame:
 
 
 def axis(mix: Mix) -> DataFrame:
-    """(doc_id, number, source_size, target, size, at): where each document begins on its source's axis."""
+    """(doc_id, row, number, source_size, target, size, at): where each document begins on its source's axis."""
     named = mix.sources.select(F.col("source").alias("_source"), "number", "source_size", "target")
-    d = mix.sized.join(mix.side(named), F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "number", "source_size", "target", "size", F.xxhash64("doc_id").alias("h"))
+    d = mix.sized.join(mix.side(named), F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "row", "number", "source_size", "target", "size", F.xxhash64("doc_id").alias("h"))
     d = d.withColumn("stretch", F.pmod("h", F.lit(STRETCHES)))
-    own = F.sum("size").over(Window.partitionBy("number", "stretch").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
+    own = F.sum("size").over(Window.partitionBy("number", "stretch").orderBy("h", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
     sums = d.groupBy("number", "stretch").agg(F.sum("size").alias("words"))
     before = F.coalesce(F.sum("words").over(Window.partitionBy("number").orderBy("stretch").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return d.withColumn("own", own).join(sums.select("number", "stretch", before.alias("before")), ["number", "stretch"]).select("doc_id", "number", "source_size", "target", "size", (F.col("before") + F.col("own")).alias("at"))
+    return d.withColumn("own", own).join(sums.select("number", "stretch", before.alias("before")), ["number", "stretch"]).select("doc_id", "row", "number", "source_size", "target", "size", (F.col("before") + F.col("own")).alias("at"))
 
 
-def quotas(spark: SparkSession, mix: Mix) -> DataFrame:
+def quotas(mix: Mix) -> DataFrame:
     """(number, quota): the words of a source's slots, at most three times its own."""
-    won = schedule(spark, mix).groupBy("number").agg((F.count("*") * mix.slot_words).alias("won"))
+    won = schedule(mix.sources.sparkSession, mix).groupBy("number").agg((F.count("*") * mix.slot_words).alias("won"))
     return mix.sources.join(won, "number", "left").select("number", F.least(F.coalesce("won", F.lit(0)), MOST_REPEATS * F.col("source_size")).alias("quota"))
 
 
+def seats(spark: SparkSession, mix: Mix) -> DataFrame:
+    """(slot, number, rank): the slot of each block."""
+    return ranked(schedule(spark, mix))
+
+
+def blocks(mix: Mix, place: DataFrame) -> DataFrame:
+    """(doc_id, row, number, turn, rank, first, end) of a table as of axis(): which words of a document each block has."""
+    b = mix.slot_words
+    turn = F.explode(F.sequence(F.lit(0), F.lit(MOST_REPEATS - 1))).alias("turn")
+    there = place.where("size > 0").join(mix.side(quotas(mix)), "number").select("*", turn).withColumn("at", F.col("at") + F.col("turn") * F.col("source_size"))
+    there = there.withColumn("size", F.least("size", F.col("quota") - F.col("at"))).where("size > 0")
+    parts = there.select("doc_id", "row", "number", "turn", "at", "size", F.explode(F.sequence(F.floor(F.col("at") / b), F.floor((F.col("at") + F.col("size") - 1) / b))).alias("rank"))
+    first = F.greatest(F.lit(0), F.col("rank") * b - F.col("at"))
+    end = F.least("size", (F.col("rank") + 1) * b - F.col("at"))
+    return parts.select("doc_id", "row", "number", "turn", "rank", first.alias("first"), end.alias("end"))
+
+
+def seated(spark: SparkSession, mix: Mix, place: DataFrame) -> DataFrame:
+    """(slot, number, rank, doc_id, row, turn, first, end): the words of documents that each slot takes."""
+    return seats(spark, mix).join(blocks(mix, place), ["number", "rank"]).select("slot", "number", "rank", "doc_id", "row", "turn", "first", "end")
+
+
 def judge(docs: DataFrame) -> DataFrame:
-    """doc_id, size, source_size, target, taken of each document."""
+    """doc_id, size, source_size, target, taken of each document; taken adds up what the slots take of it."""
     mix = prepare(docs)
-    q = axis(mix).join(mix.side(quotas(docs.sparkSession, mix)), "number")
-    rest = F.greatest(F.lit(0), F.least("size", F.expr("quota % source_size") - F.col("at")))
-    taken = F.when(F.col("source_size") > 0, F.expr("quota div source_size") * F.col("size") + rest).otherwise(F.lit(0))
-    return q.select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), taken.cast("long").alias("taken"))
+    place = cut(axis(mix))
+    took = seated(docs.sparkSession, mix, place).groupBy("row").agg(F.sum(F.col("end") - F.col("first")).alias("taken"))
+    return place.join(took, "row", "left").select("doc_id", "size", "source_size", F.col("target").cast("double").alias("target"), F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
 
 def assemble(docs: DataFrame) -> DataFrame:
     """(slot, number, rank, doc_id, first, end): the words of documents that each slot takes, in the schedule's order."""
     mix = prepare(docs)
-    b = mix.slot_words
-    place = axis(mix).where("size > 0")
-    turn = F.explode(F.sequence(F.lit(0), F.lit(MOST_REPEATS - 1))).alias("turn")
-    there = place.select("*", turn).withColumn("at", F.col("at") + F.col("turn") * F.col("source_size"))
-    parts = there.select("doc_id", "number", "at", "size", F.explode(F.sequence(F.floor(F.col("at") / b), F.floor((F.col("at") + F.col("size") - 1) / b))).alias("rank"))
-    first = F.greatest(F.lit(0), F.col("rank") * b - F.col("at"))
-    end = F.least("size", (F.col("rank") + 1) * b - F.col("at"))
-    return ranked(schedule(docs.sparkSession, mix)).join(parts, ["number", "rank"]).select("slot", "number", "rank", "doc_id", first.alias("first"), end.alias("end"))
+    return seated(docs.sparkSession, mix, cut(axis(mix))).select("slot", "number", "rank", "doc_id", "first", "end")
 
 
 def mixed(docs: DataFrame) -> DataFrame:
     """The documents with their own columns, each as often as the mix takes it, rounded to whole documents.
 
-    Rows with the same id are taken equally often. Documents that the mix takes less than half of stay out.
+    Rows come in the order of the slots in which they begin, so that the repeats of a document lie apart. Documents that
+    the mix takes less than half of stay out.
     """
-    whole = F.expr("taken div size") + F.when(2 * F.expr("taken % size") >= F.col("size"), 1).otherwise(0)
-    copies = judge(docs).where("size > 0").groupBy(F.col("doc_id").alias("_id")).agg(F.max(whole).cast("int").alias("_copies")).where("_copies > 0")
-    columns = docs.columns
-    out = docs.join(copies, F.col("doc_id") == F.col("_id"))
-    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*columns)
+    keyed = stage(with_row(docs), "mix")
+    mix = prepare(keyed)
+    place = cut(axis(mix))
+    turns = seated(docs.sparkSession, mix, place).groupBy("row", "turn").agg(F.sum(F.col("end") - F.col("first")).alias("taken"), F.min("slot").alias("slot"))
+    whole = turns.join(place.select("row", "size"), "row").where(2 * F.col("taken") >= F.col("size")).select(F.col("row").alias("_at"), F.col("slot").alias("_slot"))
+    return keyed.join(whole, F.col(ROW) == F.col("_at")).orderBy("_slot", ROW).select(*docs.columns)
