@@ -5,10 +5,12 @@ out again by weight. The schedule has equal slots. Slot n stands at the fraction
 and the source whose stretch of the cumulated targets holds that point gets the slot, so after any number of slots
 every source has its share to within a few slots. A source's documents, in the order of hashes of their ids, lie end
 to end on an axis of words cut into blocks of a slot's size; the source's r-th slot takes block r of the axis, which
-begins again when it ends, up to three times.
+begins again when it ends, up to three times. The axis ends at the source's target, rounded to a word: the last block
+is short, slots beyond it stay empty, and blocks that the schedule has no slot for get slots after the last, in turns.
 
 A source may hold most rows: its axis is laid in 1024 stretches by hash, each summed by itself, then the stretches in
-order. The number of slots is bounded (their size grows instead), so the schedule costs the same for any input.
+order. The number of slots is bounded (their size grows instead), so the schedule costs the same for any input; that
+bears on the order only, not on how many words a source gets.
 
 Defined results: null and blank texts have size 0 and take 0 words; null sources are one source, the last; repeated
 rows each have their own place on the axis; sources without words have target 0; an empty table gives an empty result.
@@ -126,14 +128,18 @@ def axis(mix: Mix) -> DataFrame:
 
 
 def quotas(mix: Mix) -> DataFrame:
-    """(number, quota): the words of a source's slots, at most three times its own."""
-    won = schedule(mix.sources.sparkSession, mix).groupBy("number").agg((F.count("*") * mix.slot_words).alias("won"))
-    return mix.sources.join(won, "number", "left").select("number", F.least(F.coalesce("won", F.lit(0)), MOST_REPEATS * F.col("source_size")).alias("quota"))
+    """(number, quota): the words of a source's blocks: its target, rounded, at most three times its own."""
+    return mix.sources.select("number", F.least(F.round("target").cast("long"), MOST_REPEATS * F.col("source_size")).alias("quota"))
 
 
 def seats(spark: SparkSession, mix: Mix) -> DataFrame:
-    """(slot, number, rank): the slot of each block."""
-    return ranked(schedule(spark, mix))
+    """(slot, number, rank): the slot of each block; blocks without one come after the last slot, a source at a time."""
+    won = cut(ranked(schedule(spark, mix)))
+    have = won.groupBy("number").agg(F.count("*").alias("have"))
+    lack = quotas(mix).join(have, "number", "left").select("number", F.coalesce("have", F.lit(0)).alias("have"), F.expr(f"(quota + {mix.slot_words - 1}) div {mix.slot_words}").alias("blocks")).where("have < blocks")
+    more = lack.select("number", "have", F.explode(F.sequence("have", F.col("blocks") - 1)).alias("rank"))
+    late = F.lit(mix.n_slots) + (F.col("rank") - F.col("have")) * mix.n_sources + F.col("number") - 1
+    return won.unionByName(more.select(late.alias("slot"), "number", "rank"))
 
 
 def blocks(mix: Mix, place: DataFrame) -> DataFrame:

@@ -1,4 +1,4 @@
-"""The mix on small tables: the order of rows, rows without an id."""
+"""The mix on small tables: exact words of small sources, the order of rows, rows without an id."""
 
 from pyspark.sql import functions as F
 
@@ -12,6 +12,15 @@ def made(spark, per_source, words=20):
     return spark.createDataFrame(rows, SCHEMA).repartition(3)
 
 
+def test_small_sources_meet_their_targets_at_any_slot_size(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "MOST_SLOTS", 16)
+    docs = made(spark, {"a": 200, "b": 2, "c": 40, "d": 1})
+    got = mixing.judge(docs).groupBy("source_size", "target").agg(F.sum("taken").alias("taken")).collect()
+    assert len(got) == 4 and all(abs(r.taken - r.target) <= 0.5 for r in got)
+    slots = mixing.assemble(docs)
+    assert slots.agg(F.sum(F.col("end") - F.col("first"))).first()[0] == sum(r.taken for r in got)
+
+
 def test_repeats_lie_apart(spark):
     docs = made(spark, {"a": 60, "b": 10})
     ids = [r.doc_id for r in mixing.mixed(docs).collect()]
