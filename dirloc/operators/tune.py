@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dirloc.operators import local
+from dirloc.plans.lineage import cut
 
 #: name: (low, high) of real, or (low, high, int) of whole parameters.
 _EPS, _ANGLE = (1.0, 25.0), (2.0, 120.0)
@@ -90,19 +91,20 @@ def propose(history: list[tuple[dict, float]], bounds: dict[str, tuple], rng: np
     return out
 
 
-def tpe(spark: SparkSession, evaluate: Callable[[list[dict]], list[tuple[float, float]]], bounds: dict[str, tuple], *, max_trials: int, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
+def tpe(spark: SparkSession, evaluate: Callable[[list[dict]], list[tuple[float, float]]], bounds: dict[str, tuple], *, max_trials: int | None, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
     """History rows (trial, params, train_f1, validation_f1), the best by validation marked.
 
     `evaluate` gives (training F1, validation F1) of a batch. Proposals follow training; the search ends after
-    `patience` trials without a gain in validation. A batch of 1 is the sequential method; a larger one proposes all its
+    `patience` trials without a gain in validation, or at `max_trials` if that is given. A batch of 1 is the sequential method; a larger one proposes all its
     trials from the same history.
     """
     rng = np.random.default_rng(seed)
     history: list[dict] = []
     best, since = -1.0, 0
-    while len(history) < max_trials and since < patience:
+    most = math.inf if max_trials is None else max_trials
+    while len(history) < most and since < patience:
         known = [(h["params"], h["train_f1"]) for h in history]
-        trials = [propose(known, bounds, rng) for _ in range(min(batch, max_trials - len(history)))]
+        trials = [propose(known, bounds, rng) for _ in range(int(min(batch, most - len(history))))]
         for p, (train, validation) in zip(trials, evaluate(trials), strict=True):
             history.append({"trial": len(history), "params": p, "train_f1": train, "validation_f1": validation})
             since = 0 if validation > best else since + 1
@@ -124,15 +126,24 @@ def grid(bounds: dict[str, tuple], steps: int) -> list[dict]:
     return out
 
 
-def search(det: DataFrame, truth: DataFrame, splits: DataFrame, name: str, *, max_trials: int = 64, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
+def _parts(det: DataFrame, truth: DataFrame, splits: DataFrame, parts: list[str]) -> tuple[DataFrame, DataFrame]:
+    s = splits.where(F.col("split").isin(parts))
+    return det.join(s.where("not is_truth").select("id", "split"), "id"), truth.join(s.where("is_truth").select(F.col("id").alias("sign_id"), "split"), "sign_id")
+
+
+def search(det: DataFrame, truth: DataFrame, splits: DataFrame, name: str, *, max_trials: int | None = 64, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
     """tpe() on the training and validation parts of `splits` (see split.by_separation)."""
-    d = det.join(splits.where("not is_truth").select("id", "split"), "id")
-    t = truth.join(splits.where("is_truth").select(F.col("id").alias("sign_id"), "split"), "sign_id")
     parts = ["train", "validation"]
-    d, t = d.where(F.col("split").isin(parts)), t.where(F.col("split").isin(parts))
+    d, t = map(cut, _parts(det, truth, splits, parts))
 
     def evaluate(trials: list[dict]) -> list[tuple[float, float]]:
         got = {(r["trial"], r["split"]): r["f1"] for r in evaluate_batch(d, t, name, trials, split="split").collect()}
         return [tuple(got.get((i, p), 0.0) for p in parts) for i in range(len(trials))]
 
     return tpe(det.sparkSession, evaluate, space(name), max_trials=max_trials, patience=patience, batch=batch, seed=seed)
+
+
+def report(det: DataFrame, truth: DataFrame, splits: DataFrame, name: str, params: dict) -> DataFrame:
+    """(trial, split, tp, fp, fn, precision, recall, f1) of tuned parameters on the test part, which no trial saw."""
+    d, t = _parts(det, truth, splits, ["test"])
+    return evaluate_batch(d, t, name, [params], split="split")

@@ -261,10 +261,19 @@ def agreement(spark, sf):
     return out.select("approach", "n", *r6("rand", "adjusted_rand"))
 
 
-def tuned(spark, sf, name="place_then_circular"):
-    """A short search on the training part, best trial by validation."""
-    history = tune.search(det(spark, sf), cut(fixtures.truths(spark, sf)), splits(spark, sf), name, max_trials=32)
-    return spark.createDataFrame([(h["trial"], {k: float(v) for k, v in h["params"].items()}, h["train_f1"], h["validation_f1"], h["best"]) for h in history], "trial long, params map<string, double>, train_f1 double, validation_f1 double, best boolean")
+def tuned(spark, sf, patience=1000):
+    """The search of each approach on the training part until `patience` trials bring no gain in validation.
+
+    The best trial by validation is scored on the test part, too.
+    """
+    d, t, s = det(spark, sf), cut(fixtures.truths(spark, sf)), splits(spark, sf)
+    rows = []
+    for name in approaches.NAMES:
+        history = tune.search(d, t, s, name, max_trials=None, patience=patience)
+        for h in history:
+            test = tune.report(d, t, s, name, h["params"]).first() if h["best"] else None
+            rows.append((name, h["trial"], {k: float(v) for k, v in h["params"].items()}, h["train_f1"], h["validation_f1"], h["best"], test["f1"] if test else None))
+    return spark.createDataFrame(rows, "approach string, trial long, params map<string, double>, train_f1 double, validation_f1 double, best boolean, test_f1 double")
 
 
 def tuned_plain(spark, sf, how="random"):
