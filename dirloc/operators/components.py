@@ -1,9 +1,10 @@
 """Connected components of a graph whose edges are rows: every vertex gets the least vertex that it reaches.
 
 Each round joins a vertex's least neighbour back and contracts the graph, so the edges left shrink fast; two rounds'
-work on rows of two numbers is all that is shuffled, nothing gathers a component in one place, and a vertex with very
-many neighbours is aggregated in part before the shuffle. Before the first round each task contracts the edges that it
-already holds.
+work on rows of two numbers is all that is shuffled, nothing gathers a component in one place, a vertex with very many
+neighbours is aggregated in part before the shuffle and its moves are broadcast. Before the first round each task
+contracts the edges that it already holds; once a bounded number of edges is left, one task contracts them. Every
+round's result is cut, so plans do not grow.
 """
 
 from __future__ import annotations
@@ -20,6 +21,8 @@ from dirloc.plans.lineage import cut
 #: A task contracts so many edges at a time.
 BLOCK = 500_000
 ROUNDS = 60
+#: A vertex of more rows than this is joined by broadcast; there are at most so many of them.
+HEAVY, MOST_HEAVY = 20_000, 100_000
 
 
 def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -34,10 +37,13 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         moved = label != np.arange(len(names))
         return pa.RecordBatch.from_arrays([pa.array(names[moved]), pa.array(names[label[moved]])], names=["a", "b"])
 
+    rows = 0
     for batch in batches:
         held.append(batch)
-        if sum(b.num_rows for b in held) >= BLOCK:
+        rows += batch.num_rows
+        if rows > BLOCK:
             yield out()
+            rows = 0
     if held:
         yield out()
 
@@ -57,43 +63,60 @@ def least_label(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         label = new
 
 
-def label(edges: DataFrame, a: str = "a", b: str = "b", *, local: bool = True) -> DataFrame:
+def _follow(rows: DataFrame, column: str, moves: DataFrame, n: int) -> DataFrame:
+    """`rows` (a, b), at most `n`, with `column` moved on by `moves` (a, b) where they tell of it.
+
+    Vertices of very many rows are few; their moves are broadcast, so that no task gets all rows of one vertex.
+    """
+    limit = max(HEAVY, n // MOST_HEAVY)
+    to = moves.select(F.col("a").alias("x"), F.col("b").alias("y"))
+    moved = lambda df, y: df.select(*[F.coalesce(y, c).alias(c) if c == column else c for c in ("a", "b")])
+    heavy = rows.groupBy(F.col(column).alias("v")).agg(F.count("*").alias("k")).where(F.col("k") > limit)
+    heavy = cut(heavy.join(to, F.col("v") == F.col("x"), "left").select("v", F.coalesce("y", "v").alias("z"))) if n > limit else None
+    if heavy is None or heavy.isEmpty():
+        return moved(rows.join(to, F.col(column) == F.col("x"), "left"), "y")
+    told = rows.join(F.broadcast(heavy), F.col(column) == F.col("v"), "left")
+    rest = told.where("z is null").select("a", "b").join(to, F.col(column) == F.col("x"), "left")
+    return moved(told.where("z is not null"), "z").unionByName(moved(rest, "y"))
+
+
+def label(edges: DataFrame, a: str = "a", b: str = "b", *, local: bool = True, small: int = BLOCK) -> DataFrame:
     """(vertex, component) of each vertex that has an edge to another; `a` and `b` are longs.
 
     Edges with a null end are left out. An empty input gives an empty result. `local` contracts blocks of edges in
-    Python first; without it only built-in functions run.
+    Python first, and at most `small` edges (a few megabytes) in one task; without it only built-in functions run.
     """
     e = edges.select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b")).where("a is not null and b is not null and a != b")
+    down = lambda df: df.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a != b").distinct()
     if local:
         e = e.mapInArrow(_contract, "a long, b long")
-    e = cut(e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    if e.isEmpty():
-        return e.select(F.col("a").alias("vertex"), F.col("b").alias("component"))
-    moves: list[DataFrame] = []
+    e = cut(down(e))
+    moves: list[tuple[DataFrame, int]] = []
     for _ in range(ROUNDS):
+        n = e.count()
+        if not n:
+            break
+        if local and n <= min(small, BLOCK):
+            moves.append((cut(e.coalesce(1).mapInArrow(_contract, "a long, b long")), n))
+            break
         # every vertex points at its least neighbour, if that is less than itself
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("b")).where("b < a")
+        least = cut(both.groupBy("a").agg(F.min("b").alias("b")).where("b < a"))
         # one hop more, so that chains halve
-        up = least.select(F.col("a").alias("b"), F.col("b").alias("c"))
-        move = cut(least.join(up, "b", "left").select("a", F.coalesce("c", "b").alias("b")))
-        moves.append(move)
+        move = cut(_follow(least, "b", least, n))
+        moves.append((move, n))
         # the edges, between what their ends have moved to
-        to = move.select(F.col("a").alias("x"), F.col("b").alias("y"))
-        e = e.join(to, F.col("a") == F.col("x"), "left").select(F.coalesce("y", "a").alias("a"), "b")
-        e = e.join(to, F.col("b") == F.col("x"), "left").select("a", F.coalesce("y", "b").alias("b")).where("a != b")
-        e = e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+        e = down(_follow(_follow(e, "a", move, n), "b", move, n))
         if local:
-            e = e.mapInArrow(_contract, "a long, b long").select("a", "b").distinct()
+            e = down(e.mapInArrow(_contract, "a long, b long"))
         e = cut(e)
-        if e.isEmpty():
-            break
     else:
         raise RuntimeError("components did not settle")
-    # a vertex moves in one round after another: what moved last is nearest the root
-    out = moves[-1]
-    for move in reversed(moves[:-1]):
-        later = out.select(F.col("a").alias("x"), F.col("b").alias("y"))
-        out = move.join(later, F.col("b") == F.col("x"), "left").select("a", F.coalesce("y", "b").alias("b")).unionByName(out).groupBy("a").agg(F.min("b").alias("b"))
+    if not moves:
+        return e.select(F.col("a").alias("vertex"), F.col("b").alias("component"))
+    # a vertex moves in one round after another: what moved last is nearest the root; a join for each round
+    out = moves[-1][0]
+    for move, n in reversed(moves[:-1]):
+        out = cut(_follow(move, "b", out, n).unionByName(out).groupBy("a").agg(F.min("b").alias("b")))
     roots = out.select(F.col("b").alias("a"), "b").distinct()
     return out.unionByName(roots).groupBy("a").agg(F.min("b").alias("component")).withColumnRenamed("a", "vertex")

@@ -24,6 +24,20 @@ def test_components(spark, local):
     assert got == {v: name[v] for v in linked}
 
 
+@pytest.mark.parametrize("local", [True, False])
+def test_plan_of_a_long_chain_stays_small(spark, local, monkeypatch):
+    """Chains, stars and a hub, through rounds of joins: one result, whose plan has few joins."""
+    monkeypatch.setattr(components, "HEAVY", 20)
+    rng = np.random.default_rng(4)
+    chain = rng.permutation(200)
+    e = [(int(a), int(b)) for a, b in zip(chain, chain[1:], strict=False)]
+    e += [(1000, 1000 + i) for i in range(1, 90)] + [(2000 + i, 1500) for i in range(90)] + [(1500, 1003)]
+    df = components.label(spark.createDataFrame(e, "a long, b long").repartition(3), local=local, small=10)
+    got = {r.vertex: r.component for r in df.collect()}
+    assert got == {v: 0 if v < 200 else 1000 for a, b in e for v in (a, b)}
+    assert df._jdf.queryExecution().optimizedPlan().toString().count("Join") == 0
+
+
 def test_no_edges(spark):
     assert components.label(spark.createDataFrame([], "a long, b long")).count() == 0
 
