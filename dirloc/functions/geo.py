@@ -40,19 +40,21 @@ def heading(fixes: DataFrame, *, trip: str = "trip_id", order: str = "ts", x: st
     """With `heading`: the direction from a trip's fix before to this one.
 
     A trip's first fix has none, or with first="lead" that of the next step. A camera that has not moved has none, or
-    with still="carry" the last that it had. Fixes over `max_gap_s` apart make no step.
+    with still="carry" the last that it had. Fixes over `max_gap_s` apart make no step and carry nothing: what follows
+    begins anew, like a trip.
     """
     w = Window.partitionBy(trip).orderBy(order)
-    step = bearing(F.col(x) - F.lag(x).over(w), F.col(y) - F.lag(y).over(w))
     if max_gap_s is not None:
         seconds = F.unix_micros(F.col(order).cast("timestamp")) / 1e6
-        step = F.when(seconds - F.lag(seconds).over(w) <= max_gap_s, step)
-    out = fixes.withColumn("heading", step)
+        fixes = fixes.withColumn("_pause", F.coalesce((seconds - F.lag(seconds).over(w) > max_gap_s).cast("int"), F.lit(0)))
+        fixes = fixes.withColumn("_part", F.sum("_pause").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+        w = Window.partitionBy(trip, "_part").orderBy(order)
+    out = fixes.withColumn("heading", bearing(F.col(x) - F.lag(x).over(w), F.col(y) - F.lag(y).over(w)))
     if still == "carry":
         out = out.withColumn("heading", F.coalesce("heading", F.last("heading", ignorenulls=True).over(w.rowsBetween(Window.unboundedPreceding, 0))))
     if first == "lead":
         out = out.withColumn("heading", F.when(F.row_number().over(w) == 1, F.lead("heading").over(w)).otherwise(F.col("heading")))
-    return out
+    return out.drop("_pause", "_part")
 
 
 def lens_distance(f35_mm: Column, img_w: Column, box_h_px: Column, real_h_m: float) -> Column:
@@ -70,10 +72,13 @@ def pixel_error(dist_m: Column, error_px: Column, k: float) -> Column:
     return dist_m * error_px / (k / dist_m - error_px)
 
 
-def asof_fix(detections: DataFrame, fixes: DataFrame, *, trip: str = "trip_id", ts: str = "ts", take: tuple[str, ...] = ("cam_x_mm", "cam_y_mm")) -> DataFrame:
-    """Detections with the values of their trip's latest fix at or before them, as `fix_<name>`."""
+def asof_fix(detections: DataFrame, fixes: DataFrame, *, trip: str = "trip_id", ts: str = "ts", take: tuple[str, ...] = ("cam_x_mm", "cam_y_mm"), earlier: bool = False) -> DataFrame:
+    """Detections with the values of their trip's latest fix at or before them, or with `earlier` before them, as `fix_<name>`."""
     a = detections.select(trip, ts, F.struct("*").alias("_d"), F.lit(None).cast(fixes.select(F.struct(*take)).schema[0].dataType).alias("_f"), F.lit(1).alias("_late"))
     b = fixes.select(trip, ts, F.lit(None).cast(a.schema["_d"].dataType).alias("_d"), F.struct(*take).alias("_f"), F.lit(0).alias("_late"))
-    w = Window.partitionBy(trip).orderBy(ts, "_late").rowsBetween(Window.unboundedPreceding, 0)
+    if earlier:
+        w = Window.partitionBy(trip).orderBy(F.unix_micros(F.col(ts).cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)
+    else:
+        w = Window.partitionBy(trip).orderBy(ts, "_late").rowsBetween(Window.unboundedPreceding, 0)
     met = a.unionByName(b).withColumn("_f", F.last("_f", ignorenulls=True).over(w)).where("_d is not null")
     return met.select("_d.*", *[F.col("_f")[c].alias(f"fix_{c}") for c in take])

@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.functions import angles
-from dirloc.operators import arcs, density, fuzzy, grid
+from dirloc.operators import arcs, density, fuzzy
 from dirloc.plans.lineage import cut
+from dirloc.plans.metrics import Metrics
 
 PLACE = ["x_mm", "y_mm"]
 
@@ -22,55 +23,55 @@ PUBLISHED: dict[str, dict] = {
 NAMES = list(PUBLISHED)
 
 
-def place_only(det: DataFrame, eps: float = 3.9, min_pts: int = 2) -> DataFrame:
+def place_only(det: DataFrame, eps: float = 3.9, min_pts: int = 2, metrics: Metrics | None = None) -> DataFrame:
     """The baseline: place alone."""
-    return density.dbscan(det, PLACE, eps * 1000, min_pts).select("id", "sign_type", "cluster_id")
+    return density.dbscan(det, PLACE, eps * 1000, min_pts, metrics=metrics).select("id", "sign_type", "cluster_id")
 
 
-def two_step(det: DataFrame, eps: float, min_pts: int, max_angle: float, gap: str = "circular", order: str = "place_first") -> DataFrame:
+def two_step(det: DataFrame, eps: float, min_pts: int, max_angle: float, gap: str = "circular", order: str = "place_first", metrics: Metrics | None = None) -> DataFrame:
     """Place, then direction within each place; or the other way round. Noise of either step is noise."""
     if order == "angle_first":
         arc = cut(arcs.islands(det, ["sign_type"], radius=max_angle, min_pts=min_pts, circular=gap == "circular").where("arc_id is not null").select("id", "arc_id"))
         placed = density.dbscan(det.select("id", "sign_type", *PLACE).join(arc, "id"), PLACE, eps * 1000, min_pts, keys=["sign_type", "arc_id"])
         found = placed.select("id", "cluster_id")
     else:
-        spot = density.dbscan(det, PLACE, eps * 1000, min_pts).where("cluster_id is not null").select("id", F.col("cluster_id").alias("spot"))
-        facing = det.select("id", "dir").join(spot, "id")
+        facing = _facing(det, eps, min_pts, metrics)
         found = arcs.islands(facing, ["spot"], radius=max_angle, min_pts=min_pts, circular=gap == "circular").select("id", F.col("arc_id").alias("cluster_id"))
     return det.select("id", "sign_type").join(found, "id", "left")
 
 
-def place_then_linear(det: DataFrame, eps: float = 13.5, min_pts: int = 2, max_angle: float = 34.2) -> DataFrame:
+def _facing(det: DataFrame, eps: float, min_pts: int, metrics: Metrics | None) -> DataFrame:
+    """(id, dir, spot) of the sightings that the first step, by place, puts in a spot; what the second pass reads."""
+    spot = density.dbscan(det, PLACE, eps * 1000, min_pts, metrics=metrics).where("cluster_id is not null").select("id", F.col("cluster_id").alias("spot"))
+    facing = det.select("id", "dir").join(spot, "id")
+    if metrics:
+        facing = cut(facing)
+        metrics.count(rows=facing)
+    return facing
+
+
+def place_then_linear(det: DataFrame, eps: float = 13.5, min_pts: int = 2, max_angle: float = 34.2, metrics: Metrics | None = None) -> DataFrame:
     """Directions on a line: an object that faces north is torn in two."""
-    return two_step(det, eps, min_pts, max_angle, "linear")
+    return two_step(det, eps, min_pts, max_angle, "linear", metrics=metrics)
 
 
-def place_then_circular(det: DataFrame, eps: float = 10.7, min_pts: int = 2, max_angle: float = 27.5) -> DataFrame:
-    return two_step(det, eps, min_pts, max_angle, "circular")
+def place_then_circular(det: DataFrame, eps: float = 10.7, min_pts: int = 2, max_angle: float = 27.5, metrics: Metrics | None = None) -> DataFrame:
+    return two_step(det, eps, min_pts, max_angle, "circular", metrics=metrics)
 
 
-def place_then_fuzzy(det: DataFrame, eps: float = 10.5, min_pts: int = 2, c: int = 2, m: float = 8.3, max_iter: int = 180, min_impr: float = 0.4820, unit: str = "rad", init: str = "even") -> DataFrame:
-    spot = density.dbscan(det, PLACE, eps * 1000, min_pts).where("cluster_id is not null").select("id", F.col("cluster_id").alias("spot"))
-    facing = det.select("id", "dir").join(spot, "id")
+def place_then_fuzzy(det: DataFrame, eps: float = 10.5, min_pts: int = 2, c: int = 2, m: float = 8.3, max_iter: int = 180, min_impr: float = 0.4820, unit: str = "rad", init: str = "even", metrics: Metrics | None = None) -> DataFrame:
+    facing = _facing(det, eps, min_pts, metrics)
     found = fuzzy.groups(facing, ["spot"], c=c, m=m, max_iter=max_iter, min_impr=min_impr, unit=unit, init=init).select("id", F.col("group_id").alias("cluster_id"))
     return det.select("id", "sign_type").join(found, "id", "left")
 
 
-def joint_chord(det: DataFrame, eps: float = 11.0, min_pts: int = 2, max_angle: float = 40.8, scale: float | None = None) -> DataFrame:
+def joint_chord(det: DataFrame, eps: float = 11.0, min_pts: int = 2, max_angle: float = 40.8, scale: float | None = None, metrics: Metrics | None = None) -> DataFrame:
     """One pass over place and direction together; a direction counts as a point of a circle of radius `scale` metres.
 
-    By default the scale balances the two budgets. Rows within reach are within `eps` and, by the chord, within an
-    angle that the scale gives, so both narrow the join.
+    By default the scale balances the two budgets.
     """
     s = angles.balance(eps, max_angle) if scale is None else scale
-    reach = 180.0 if eps >= 2 * s else max_angle if scale is None else _angle(eps / s)
-    return density.dbscan(det, PLACE, eps * 1000, min_pts, residual=grid.chord_residual(s * 1000), ring=("dir", reach)).select("id", "sign_type", "cluster_id")
-
-
-def _angle(chord: float) -> float:
-    import math
-
-    return math.degrees(2 * math.asin(min(1.0, chord / 2)))
+    return density.dbscan(det, PLACE, eps * 1000, min_pts, circle=("dir", s * 1000), metrics=metrics).select("id", "sign_type", "cluster_id")
 
 
 def run(name: str, det: DataFrame, **params) -> DataFrame:
@@ -78,6 +79,19 @@ def run(name: str, det: DataFrame, **params) -> DataFrame:
     return {f.__name__: f for f in (place_only, place_then_linear, place_then_circular, place_then_fuzzy, joint_chord)}[name](det, **(PUBLISHED[name] | params))
 
 
+def costs(det: DataFrame, names: list[str] = NAMES) -> DataFrame:
+    """(approach, passes, rows, points, cells, links): what each approach reads and meets, as counted in a run of it.
+
+    `rows` are those of all passes, `points` different places, `cells` and `links` the size of the graph of components.
+    """
+    rows = []
+    for name in names:
+        m = Metrics()
+        run(name, det, metrics=m)
+        rows.append((name, *(m.rows()[k] for k in ("passes", "rows", "points", "cells", "links"))))
+    return det.sparkSession.createDataFrame(rows, "approach string, passes long, rows long, points long, cells long, links long")
+
+
 def compare(det: DataFrame, truth: DataFrame, names: list[str] = NAMES, *, eps: float | None = None, **score) -> DataFrame:
     """A row of scores for each approach, at its published reach or at one that all share."""
     from dirloc.operators import evaluate, summarize

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.functions import angles
-from dirloc.operators import components, grid
+from dirloc.operators import grid
 from dirloc.plans.lineage import cut
 
 MAX_DIST = 15.0
@@ -33,43 +36,56 @@ def candidates(pred: DataFrame, truth: DataFrame, max_dist: float = MAX_DIST, *,
     )
 
 
-def _pick(preds: Column, order: str) -> Column:
-    """Folds a component's predictions, in order, into matches; a truth that is taken is passed over."""
-    taken = "array<bigint>"
-    match = "array<struct<cluster_id: bigint, sign_id: bigint, d_ang: double, d_loc_m: double, score: double>>"
-    start = F.struct(F.array().cast(taken).alias("p"), F.array().cast(taken).alias("t"), F.array().cast(match).alias("out"))
+#: So many candidates (a few megabytes) are matched by one task; more by rounds of joins until that is what is left.
+ONE_TASK = 200_000
+
+
+def _loop(keys: list[str]) -> Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]]:
+    """Candidates in their order; each is a match if both its ends are free."""
 
-    def step(s: Column, x: Column) -> Column:
-        free = F.filter(x["cands"], lambda c: ~F.array_contains(s["t"], c["sign_id"]) & ~F.array_contains(s["p"], x["cluster_id"]))
-        best = F.get(free, F.lit(0))
-        won = F.struct(x["cluster_id"].alias("cluster_id"), best["sign_id"].alias("sign_id"), best["d_ang"].alias("d_ang"), best["d_loc_m"].alias("d_loc_m"), best["score"].alias("score"))
-        more = F.struct(F.array_append(s["p"], x["cluster_id"]).alias("p"), F.array_append(s["t"], best["sign_id"]).alias("t"), F.array_append(s["out"], won).alias("out"))
-        return F.when(F.size(free) > 0, more).otherwise(s)
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = [b for b in batches if len(b)]
+        if not held:
+            return
+        c = pd.concat(held).sort_values([*keys, "turn", "score", "cluster_id", "sign_id"], kind="stable").reset_index(drop=True)
+        runs = list(c[keys].itertuples(index=False, name=None)) if keys else [()] * len(c)
+        preds, truths, won = set(), set(), []
+        for i, (k, p, t) in enumerate(zip(runs, c["cluster_id"].tolist(), c["sign_id"].tolist(), strict=True)):
+            if (k, p) not in preds and (k, t) not in truths:
+                preds.add((k, p))
+                truths.add((k, t))
+                won.append(i)
+        yield c.iloc[won]
 
-    return F.aggregate(preds, start, step, lambda s: s["out"])
+    return run
 
 
-def match(pred: DataFrame, truth: DataFrame, max_dist: float = MAX_DIST, *, order: str = "cluster_id", keys: list[str] | None = None) -> DataFrame:
+def match(pred: DataFrame, truth: DataFrame, max_dist: float = MAX_DIST, *, order: str = "cluster_id", keys: list[str] | None = None, one_task: int = ONE_TASK) -> DataFrame:
     """(keys, cluster_id, sign_type, sign_id, d_ang, d_loc_m, score); sign_id is null where no truth was left.
 
     Predictions take turns, by `order`: "cluster_id", "size" (the largest first) or "best" (the best scores first), and
-    take their best truth that is free. Only predictions with a common candidate compete, so each component of the
-    candidate graph is folded by itself, with the same result as one loop over all.
+    take their best truth that is free. All candidates stand in one order, by turn and score. One that comes first among
+    the candidates of its prediction and first among those of its truth is a match whatever becomes of the others, so a
+    round commits all such candidates at once and drops what they rule out; the result is that of one loop over all.
     """
     keys = keys or []
-    c = cut(candidates(pred, truth, max_dist, keys=keys))
-    v = lambda kind, x: F.xxhash64(*keys, F.lit(kind), x)  # noqa: E731  components that a hash would merge match the same
-    named = components.label(c.select(v("p", F.col("cluster_id")).alias("a"), v("t", F.col("sign_id")).alias("b")))
-    c = c.join(named, v("p", F.col("cluster_id")) == F.col("vertex"))
-    cand = F.struct("score", "sign_id", "d_ang", "d_loc_m")
-    turn = {"cluster_id": F.struct(F.col("cluster_id").cast("double").alias("o"), "cluster_id"), "size": F.struct((-F.col("n_points")).cast("double").alias("o"), "cluster_id")}
-    if order == "best":
-        each = c.select(*keys, "component", F.struct(F.col("score").alias("o"), "cluster_id", "sign_id").alias("turn"), "cluster_id", F.array(cand).alias("cands"))
-    else:
-        each = c.groupBy(*keys, "component", "cluster_id", "n_points").agg(F.sort_array(F.collect_list(cand)).alias("cands")).select(*keys, "component", turn[order].alias("turn"), "cluster_id", "cands")
-    fold = each.groupBy(*keys, "component").agg(F.sort_array(F.collect_list(F.struct("turn", "cluster_id", "cands"))).alias("preds"))
-    won = fold.select(*keys, F.explode(_pick(F.col("preds"), order)).alias("m")).select(*[F.col(k).alias(f"_{k}") for k in keys], F.col("m.cluster_id").alias("_c"), "m.sign_id", "m.d_ang", "m.d_loc_m", "m.score")
-    on = (F.col("cluster_id") == F.col("_c"))
+    c = candidates(pred, truth, max_dist, keys=keys)
+    turn = {"cluster_id": F.col("cluster_id").cast("long"), "size": -F.col("n_points").cast("long"), "best": F.lit(0).cast("long")}[order]
+    columns = [*keys, "cluster_id", "sign_id", "d_ang", "d_loc_m", "score"]
+    left = cut(c.select(*columns, turn.alias("turn")))
+    won = None
+    first = F.min(F.struct("turn", "score", "cluster_id", "sign_id"))
+    while (n := left.count()) > one_task:
+        by_pred = left.groupBy(*keys, "cluster_id").agg(first.alias("f")).select(*keys, "f.*")
+        by_truth = left.groupBy(*keys, "sign_id").agg(first.alias("f")).select(*keys, "f.*")
+        sure = cut(left.join(by_pred.intersect(by_truth).select(*keys, "cluster_id", "sign_id"), [*keys, "cluster_id", "sign_id"], "left_semi"))
+        won = sure if won is None else won.unionByName(sure)
+        left = cut(left.join(sure.select(*keys, "cluster_id"), [*keys, "cluster_id"], "left_anti").join(sure.select(*keys, "sign_id"), [*keys, "sign_id"], "left_anti"))
+    if n:
+        last = left.coalesce(1).mapInPandas(_loop(keys), left.schema)
+        won = last if won is None else won.unionByName(last)
+    won = (left if won is None else won).select(*[F.col(k).alias(f"_{k}") for k in keys], F.col("cluster_id").alias("_c"), "sign_id", "d_ang", "d_loc_m", "score")
+    on = F.col("cluster_id") == F.col("_c")
     for k in keys:
         on = on & (F.col(k) == F.col(f"_{k}"))
     return pred.select(*keys, "cluster_id", "sign_type").join(won, on, "left").select(*keys, "cluster_id", "sign_type", "sign_id", "d_ang", "d_loc_m", "score")
@@ -109,12 +125,10 @@ def outcomes(matches: DataFrame, truth: DataFrame, *, truth_scope: str = "all",
 
 
 def _each(runs: DataFrame, truth: DataFrame) -> DataFrame:
-    """The truths once for each run; runs are few (trial or trip numbers) and packed into an array first."""
-    packed = runs.agg(F.collect_list(F.struct(*runs.columns)).alias("_r"))
-    held = packed.first()["_r"]
-    names = runs.columns
-    rows = F.array(*[F.struct(*[F.lit(r[n]).alias(n) for n in names]) for r in held]) if held else F.array().cast(packed.schema["_r"].dataType)
-    return truth.select("*", F.explode(rows).alias("_run")).select(*[F.col("_run")[n].alias(n) for n in names], *truth.columns)
+    """The truths once for each run; runs are few (trial or trip numbers) and their rows broadcast."""
+    packed = runs.agg(F.collect_list(F.struct(*runs.columns)).alias("_runs"), F.lit(1).alias("_one"))
+    met = truth.withColumn("_one", F.lit(1)).join(F.broadcast(packed), "_one").select(*truth.columns, F.explode("_runs").alias("_run"))
+    return met.select(*[F.col("_run")[n].alias(n) for n in runs.columns], *truth.columns)
 
 
 def score(pred: DataFrame, truth: DataFrame, *, max_dist: float = MAX_DIST, order: str = "cluster_id", truth_scope: str = "all", by: str | None = None, keys: list[str] | None = None) -> DataFrame:
@@ -125,13 +139,20 @@ def score(pred: DataFrame, truth: DataFrame, *, max_dist: float = MAX_DIST, orde
     return rows.groupBy(*(keys or [])).agg(*measures())
 
 
-def angle_percentiles(matches: DataFrame, percents: list[int], *, exact: bool = True) -> DataFrame:
-    """(percent, d_ang) over matched pairs; exact=False sketches them, for many."""
-    m = matches.where("sign_id is not null")
+def outliers(matches: DataFrame, *, over: float = 30.0, keys: list[str] | None = None) -> DataFrame:
+    """(keys, matched, outliers, share, mae_ang, median): matched pairs whose angle is off by more than `over` degrees."""
+    m = matches.where("sign_id is not null").groupBy(*(keys or []))
+    return m.agg(F.count("*").alias("matched"), F.count_if(F.col("d_ang") > over).alias("outliers"), F.avg((F.col("d_ang") > over).cast("double")).alias("share"), F.avg("d_ang").alias("mae_ang"), F.percentile("d_ang", 0.5).alias("median"))
+
+
+def angle_percentiles(matches: DataFrame, percents: list[int], *, exact: bool = True, keys: list[str] | None = None) -> DataFrame:
+    """(keys, percent, d_ang) over matched pairs; exact=False sketches them, for many."""
+    keys = keys or []
+    m = matches.where("sign_id is not null").groupBy(*keys)
     shares = [p / 100 for p in percents]
     q = F.percentile("d_ang", shares) if exact else F.percentile_approx("d_ang", shares, 10000)
     packed = m.agg(q.alias("q"))
-    return packed.select(F.posexplode("q").alias("i", "d_ang")).select(F.get(F.array(*map(F.lit, percents)), F.col("i")).cast("long").alias("percent"), "d_ang")
+    return packed.select(*keys, F.posexplode("q").alias("i", "d_ang")).select(*keys, F.get(F.array(*map(F.lit, percents)), F.col("i")).cast("long").alias("percent"), "d_ang")
 
 
 def leaderboard(scores: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from __future__ import annotations
 import numpy as np
 
 from dirloc.functions import angles
-from dirloc.operators import fuzzy
+from dirloc.operators import components, fuzzy
 
 
 def circ(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -87,3 +87,90 @@ def match(pred: list[tuple[int, float, float, float]], truth: np.ndarray, max_di
             free[k] = False
             out.append((c, k, float(ang[k]), float(m[k])))
     return out
+
+
+class Region:
+    """Detections and truths of a region, for many trials: pairs that any trial's reach can hold are listed once."""
+
+    #: Metres up to which pairs are listed; rows whose distances are taken at a time.
+    REACH, ROWS = 25.0, 2048
+
+    def __init__(self, ids: np.ndarray, xy: np.ndarray, dir: np.ndarray, truth: np.ndarray):
+        self.ids, self.xy, self.dir, self.truth = ids, xy, dir, truth
+        a, b, d2 = [], [], []
+        order = np.argsort(xy[:, 0], kind="stable")
+        x = xy[order, 0]
+        for start in range(0, len(ids), self.ROWS):
+            rows = order[start : start + self.ROWS]
+            near = order[start : np.searchsorted(x, x[min(start + self.ROWS, len(x)) - 1] + self.REACH * 1000, "right")]
+            square = ((xy[rows, None] - xy[None, near]) ** 2).sum(2)
+            i, j = np.nonzero(np.triu(square <= (self.REACH * 1000) ** 2, 1))
+            a.append(rows[i])
+            b.append(near[j])
+            d2.append(square[i, j])
+        self.a, self.b, self.d2 = (np.concatenate(c) if c else np.zeros(0, int) for c in (a, b, d2))
+        self.gap = circ(dir[self.a], dir[self.b])
+
+    def _parts(self, near: np.ndarray) -> np.ndarray:
+        """A number for each detection's component; -1 for those near no other."""
+        a, b = self.a[near], self.b[near]
+        label = components.least_label(len(self.ids), a, b)
+        alone = np.ones(len(self.ids), bool)
+        alone[a] = alone[b] = False
+        label[alone] = -1
+        return label
+
+    def _arcs(self, spot: np.ndarray, radius: float, circular: bool) -> np.ndarray:
+        """Islands of directions within each spot."""
+        at = np.flatnonzero(spot >= 0)
+        at = at[np.lexsort((self.dir[at], spot[at]))]
+        out = np.full(len(spot), -1)
+        if not len(at):
+            return out
+        s, d = spot[at], self.dir[at]
+        first = np.concatenate([[True], s[1:] != s[:-1]])
+        island = np.cumsum(first | np.concatenate([[True], np.diff(d) > radius])) - 1
+        if circular:
+            begin = np.flatnonzero(first)
+            end = np.append(begin[1:], len(s)) - 1
+            round_ = d[begin] + 360 - d[end] <= radius
+            names = np.arange(island[-1] + 1)
+            names[island[end[round_]]] = island[begin[round_]]
+            island = names[island]
+        out[at] = np.where(np.bincount(island)[island] >= 2, island, -1)
+        return out
+
+    def cluster(self, name: str, *, eps: float, max_angle: float | None = None, **fcm) -> np.ndarray:
+        """A number for each detection's cluster, -1 for noise; two sightings make a cluster."""
+        e2 = (eps * 1000) ** 2
+        if name == "joint_chord":
+            s = 1000 * angles.balance(eps, max_angle)
+            return self._parts(self.d2 + (s * 2 * np.sin(np.radians(self.gap) / 2)) ** 2 <= e2)
+        spot = self._parts(self.d2 <= e2)
+        if name == "place_only":
+            return spot
+        if name != "place_then_fuzzy":
+            return self._arcs(spot, max_angle, name == "place_then_circular")
+        out = np.full(len(spot), -1)
+        for k in np.unique(spot[spot >= 0]):
+            at = np.flatnonzero(spot == k)
+            out[at] = k * fcm["c"] + fuzzy.fit(self.dir[at], np.ones(len(at)), **fcm)
+        return out
+
+    def trial(self, name: str, max_dist: float, **params) -> tuple[int, int, int]:
+        """Hits, extra predictions and missed truths."""
+        label = self.cluster(name, **params)
+        kept = label >= 0
+        if not kept.any():
+            return 0, 0, len(self.truth)
+        _, at, n = np.unique(label[kept], return_inverse=True, return_counts=True)
+        least = np.full(len(n), np.iinfo(np.int64).max)
+        np.minimum.at(least, at, self.ids[kept])
+        x, y = (np.bincount(at, self.xy[kept, k]) / n for k in (0, 1))
+        w = 360 / angles.SECTORS
+        sector = np.zeros((len(n), angles.SECTORS), int)
+        np.add.at(sector, (at, (((self.dir[kept] + w / 2) % 360) // w).astype(int)), 1)
+        d = sector.argmax(1) * w
+        order = np.argsort(least)
+        hits = len(match([(0, x[i], y[i], d[i]) for i in order], self.truth, max_dist)) if len(self.truth) else 0
+        return hits, len(n) - hits, len(self.truth) - hits

@@ -10,6 +10,10 @@ from dirloc.operators import approaches, evaluate, summarize
 from dirloc.plans.lineage import cut
 
 
+#: What makes a trip.
+TRIP = ("trip_start",)
+
+
 def assign(fixes: DataFrame, gap_s: float, *, camera: str = "trip_id", ts: str = "ts") -> DataFrame:
     """With `trip`: a camera's fixes in a row with no gap over `gap_s` seconds, numbered from 1."""
     w = Window.partitionBy(camera).orderBy(ts)
@@ -17,15 +21,31 @@ def assign(fixes: DataFrame, gap_s: float, *, camera: str = "trip_id", ts: str =
     return fixes.withColumn("trip", F.sum(F.coalesce((seconds - F.lag(seconds).over(w) > gap_s).cast("long"), F.lit(1))).over(w.rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def oldest(det: DataFrame, labels: DataFrame, *, max_n: int | None = None, min_pts: int = 2, n_sectors: int = angles.SECTORS) -> DataFrame:
+def intervals(fixes: DataFrame, gap_s: float, *, camera: str = "trip_id", ts: str = "ts") -> DataFrame:
+    """(camera, trip, start, end) of each trip."""
+    return assign(fixes, gap_s, camera=camera, ts=ts).groupBy(camera, "trip").agg(F.min(ts).alias("start"), F.max(ts).alias("end"))
+
+
+def within(points: DataFrame, spans: DataFrame, *, ts: str = "ts", start: str = "start", end: str = "end", bucket_s: int = 3600) -> DataFrame:
+    """Rows of `points` with every row of `spans` whose time, bounds included, holds theirs; columns must differ.
+
+    An equi-join on buckets of time: a span stands in each bucket that it touches, a point in one, so both meet once.
+    """
+    at = lambda c: F.floor(F.unix_micros(F.col(c).cast("timestamp")) / (bucket_s * 1_000_000))
+    wide = spans.withColumn("_bucket", F.explode(F.sequence(at(start), at(end))))
+    return points.withColumn("_bucket", at(ts)).join(wide, "_bucket").where(F.col(ts).between(F.col(start), F.col(end))).drop("_bucket")
+
+
+def oldest(det: DataFrame, labels: DataFrame, *, max_n: int | None = None, min_pts: int = 2, n_sectors: int = angles.SECTORS, unit: tuple[str, ...] = TRIP) -> DataFrame:
     """Predictions (n_trips, cluster_id, ...) from each cluster's n oldest trips, for every n up to the most.
 
+    `unit` is what makes a trip, in order of age: with a camera beside the start, two cameras on one drive are two trips.
     Counts by cluster, trip rank and sector are repeated for each larger n, not the detections. Clusters with fewer
     than `min_pts` detections left are not predicted.
     """
-    d = labels.where("cluster_id is not null").select("id", "cluster_id").join(det.select("id", "sign_type", "trip_start", "x_mm", "y_mm", "dir"), "id")
-    trip = d.groupBy("cluster_id", "sign_type", "trip_start", angles.sector("dir", n_sectors).cast("long").alias("sector")).agg(F.count("*").alias("k"), F.sum("x_mm").alias("sx"), F.sum("y_mm").alias("sy"))
-    ranked = cut(trip.withColumn("r", F.dense_rank().over(Window.partitionBy("cluster_id").orderBy("trip_start"))))
+    d = labels.where("cluster_id is not null").select("id", "cluster_id").join(det.select("id", "sign_type", *unit, "x_mm", "y_mm", "dir"), "id")
+    trip = d.groupBy("cluster_id", "sign_type", *unit, angles.sector("dir", n_sectors).cast("long").alias("sector")).agg(F.count("*").alias("k"), F.sum("x_mm").alias("sx"), F.sum("y_mm").alias("sy"))
+    ranked = cut(trip.withColumn("r", F.dense_rank().over(Window.partitionBy("cluster_id").orderBy(*unit))))
     most = ranked.agg(F.max("r")).first()[0] or 0
     most = min(most, max_n or most)
     if not most:
@@ -36,12 +56,12 @@ def oldest(det: DataFrame, labels: DataFrame, *, max_n: int | None = None, min_p
     return whole.where(F.col("n_points") >= min_pts).select("n_trips", "cluster_id", "sign_type", "x_mm", "y_mm", angles.sector_mid(F.col("sector"), n_sectors).cast("double").alias("dir"), "n_points")
 
 
-def curve(det: DataFrame, labels: DataFrame, truth: DataFrame, *, max_n: int | None = None, approach: str | None = None, recluster: bool = False, **score) -> DataFrame:
+def curve(det: DataFrame, labels: DataFrame, truth: DataFrame, *, max_n: int | None = None, approach: str | None = None, recluster: bool = False, unit: tuple[str, ...] = TRIP, **score) -> DataFrame:
     """(n_trips, scores). With `recluster` the sightings that are left are clustered anew, for every n at once."""
     if not recluster:
-        return evaluate.score(oldest(det, labels, max_n=max_n), truth, keys=["n_trips"], **score)
-    d = labels.where("cluster_id is not null").select("id", "cluster_id").join(det.select("id", "trip_start"), "id")
-    ranked = cut(d.withColumn("r", F.dense_rank().over(Window.partitionBy("cluster_id").orderBy("trip_start"))).select("id", "r"))
+        return evaluate.score(oldest(det, labels, max_n=max_n, unit=unit), truth, keys=["n_trips"], **score)
+    d = labels.where("cluster_id is not null").select("id", "cluster_id").join(det.select("id", *unit), "id")
+    ranked = cut(d.withColumn("r", F.dense_rank().over(Window.partitionBy("cluster_id").orderBy(*unit))).select("id", "r"))
     most = min(ranked.agg(F.max("r")).first()[0] or 0, max_n or 1 << 30)
     return evaluate.score(_again(det, ranked, approach, most), truth, keys=["n_trips"], **score)
 

@@ -1,23 +1,25 @@
 """Search for parameters: a tree-structured Parzen estimator, with random and grid search beside it.
 
-A batch of trials is one job: each task gets a trial and a type's training detections, clusters them in memory and
-counts hits and misses; the driver keeps the history and proposes the next batch. Training parts are small by nature;
-whole components are drawn for them, since drawing points would change the density.
+A batch of trials is one job over the regions of the training and validation parts, which are packed once: a task
+clusters its regions under each trial's parameters and counts hits and misses; the driver keeps the history and proposes
+the next batch. Regions lie apart by more than any reach that is tried, so nothing is lost between them.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.operators import local
 from dirloc.plans.lineage import cut
 
+#: Trials of a job.
+BATCH = 64
 #: name: (low, high) of real, or (low, high, int) of whole parameters.
 _EPS, _ANGLE = (1.0, 25.0), (2.0, 120.0)
 SPACES: dict[str, dict[str, tuple]] = {
@@ -33,30 +35,45 @@ def space(name: str) -> dict[str, tuple]:
     return SPACES[name]
 
 
-def evaluate_batch(det: DataFrame, truth: DataFrame, name: str, trials: list[dict], *, max_dist: float = 15.0, split: str | None = None) -> DataFrame:
-    """(trial, split, tp, fp, fn, precision, recall, f1) of each trial, over all types; `split` names a column of both."""
-    spark = det.sparkSession
-    numbers = spark.range(len(trials)).withColumnRenamed("id", "trial")
-    by = ["sign_type", *([split] if split else [])]
-    rows = det.select(*by, F.struct(F.lit(False).alias("t"), F.col("id"), F.col("x_mm").cast("double").alias("x"), F.col("y_mm").cast("double").alias("y"), F.col("dir").cast("double").alias("d")).alias("r"))
-    rows = rows.unionByName(truth.select(*by, F.struct(F.lit(True).alias("t"), F.col("sign_id").alias("id"), F.col("x_mm").cast("double").alias("x"), F.col("y_mm").cast("double").alias("y"), F.col("dir").cast("double").alias("d")).alias("r")))
-    packed = rows.groupBy(*by).agg(F.collect_list("r").alias("rows"))
-    work = packed.select("*", F.explode(F.sequence(F.lit(0), F.lit(len(trials) - 1))).alias("trial")).repartition(min(64, max(1, numbers.count())), "trial", "sign_type")
+def part(det: DataFrame, truth: DataFrame, splits: DataFrame, split: str) -> tuple[DataFrame, DataFrame]:
+    """The detections and the truths of one part of split.by_separation()."""
+    s = splits.where(F.col("split") == split)
+    return det.join(s.where("not is_truth").select("id"), "id", "left_semi"), truth.join(s.where("is_truth").select(F.col("id").alias("sign_id")), "sign_id", "left_semi")
 
-    def run(batches):
+
+def pack(det: DataFrame, truth: DataFrame, splits: DataFrame) -> DataFrame:
+    """(split, sign_type, component, rows) of the regions of split.by_separation(), one row for each.
+
+    A region is what lies within the separation of each other, so no trial's clusters or matches leave it; trials run
+    region by region. Computed once for all trials.
+    """
+    place = [F.col(c).cast("double").alias(c) for c in ("x_mm", "y_mm", "dir")]
+    rows = det.select("id", F.lit(False).alias("is_truth"), *place).unionByName(truth.select(F.col("sign_id").alias("id"), F.lit(True).alias("is_truth"), *place))
+    met = rows.join(splits, ["id", "is_truth"])
+    columns = F.sort_array(F.collect_list(F.struct("is_truth", "id", "x_mm", "y_mm", "dir")))
+    packed = met.groupBy("split", "sign_type", "component").agg(columns.alias("r"))
+    return cut(packed.select("split", "sign_type", "component", *[F.col("r")[c].alias(c) for c in ("is_truth", "id", "x_mm", "y_mm", "dir")]))
+
+
+def evaluate_batch(packed: DataFrame, name: str, trials: list[dict], *, max_dist: float = 15.0, splits: list[str] | None = None) -> DataFrame:
+    """(trial, split, tp, fp, fn, precision, recall, f1) of each trial on each part of a table made by pack()."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts: dict[tuple[int, str], np.ndarray] = {}
         for batch in batches:
-            out = []
-            for r in batch.to_dict("records"):
-                got = pd.DataFrame([x.asDict() if hasattr(x, "asDict") else x for x in r["rows"]])
-                d, t = got[~got.t].sort_values("id"), got[got.t].sort_values("id")
-                xy = d[["x", "y"]].to_numpy()
-                labels = local.cluster(name, d.id.to_numpy(), xy, d.d.to_numpy(), **trials[r["trial"]])
-                pred = local.predict(labels, xy, d.d.to_numpy())
-                hits = local.match(pred, t[["id", "x", "y", "d"]].to_numpy(float), max_dist)
-                out.append((r["trial"], r.get(split) if split else None, len(hits), len(pred) - len(hits), len(t) - len(hits)))
-            yield pd.DataFrame(out, columns=["trial", "split", "tp", "fp", "fn"])
-
-    counts = work.mapInPandas(run, "trial long, split string, tp long, fp long, fn long").groupBy("trial", "split").agg(*[F.sum(c).alias(c) for c in ("tp", "fp", "fn")])
+            names = batch.column(0).to_pylist()
+            rows = [batch.column(k) for k in range(1, 6)]
+            for i, split in enumerate(names):
+                is_truth, ids, x, y, d = (c[i].values.to_numpy(zero_copy_only=False) for c in rows)
+                region = local.Region(ids[~is_truth], np.column_stack([x, y])[~is_truth], d[~is_truth], np.column_stack([ids, x, y, d])[is_truth])
+                for k, trial in enumerate(trials):
+                    counts[k, split] = counts.get((k, split), 0) + np.array(region.trial(name, max_dist, **trial))
+        if counts:
+            cols = [[k for k, _ in counts], [s for _, s in counts], *(list(map(int, c)) for c in zip(*counts.values(), strict=True))]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64(), pa.string(), *[pa.int64()] * 3], strict=True)], names=["trial", "split", "tp", "fp", "fn"])
+
+    rows = packed.where(F.col("split").isin(splits)) if splits else packed
+    counts = rows.select("split", "is_truth", "id", "x_mm", "y_mm", "dir").mapInArrow(run, "trial long, split string, tp long, fp long, fn long").groupBy("trial", "split").agg(*[F.sum(c).alias(c) for c in ("tp", "fp", "fn")])
     p, r = F.col("tp") / F.nullif(F.col("tp") + F.col("fp"), F.lit(0)), F.col("tp") / F.nullif(F.col("tp") + F.col("fn"), F.lit(0))
     return counts.withColumn("precision", p).withColumn("recall", r).withColumn("f1", F.coalesce(2 * F.col("precision") * F.col("recall") / F.nullif(F.col("precision") + F.col("recall"), F.lit(0.0)), F.lit(0.0)))
 
@@ -91,12 +108,12 @@ def propose(history: list[tuple[dict, float]], bounds: dict[str, tuple], rng: np
     return out
 
 
-def tpe(spark: SparkSession, evaluate: Callable[[list[dict]], list[tuple[float, float]]], bounds: dict[str, tuple], *, max_trials: int | None, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
+def tpe(evaluate: Callable[[list[dict]], list[tuple[float, float]]], bounds: dict[str, tuple], *, max_trials: int | None, patience: int = 1000, batch: int = BATCH, seed: int = 0) -> list[dict]:
     """History rows (trial, params, train_f1, validation_f1), the best by validation marked.
 
     `evaluate` gives (training F1, validation F1) of a batch. Proposals follow training; the search ends after
-    `patience` trials without a gain in validation, or at `max_trials` if that is given. A batch of 1 is the sequential method; a larger one proposes all its
-    trials from the same history.
+    `patience` trials without a gain in validation, or at `max_trials` if that is given. A batch of 1 is the sequential
+    method; a larger one proposes all its trials from the same history.
     """
     rng = np.random.default_rng(seed)
     history: list[dict] = []
@@ -126,24 +143,19 @@ def grid(bounds: dict[str, tuple], steps: int) -> list[dict]:
     return out
 
 
-def _parts(det: DataFrame, truth: DataFrame, splits: DataFrame, parts: list[str]) -> tuple[DataFrame, DataFrame]:
-    s = splits.where(F.col("split").isin(parts))
-    return det.join(s.where("not is_truth").select("id", "split"), "id"), truth.join(s.where("is_truth").select(F.col("id").alias("sign_id"), "split"), "sign_id")
-
-
-def search(det: DataFrame, truth: DataFrame, splits: DataFrame, name: str, *, max_trials: int | None = 64, patience: int = 1000, batch: int = 16, seed: int = 0) -> list[dict]:
-    """tpe() on the training and validation parts of `splits` (see split.by_separation)."""
+def search(packed: DataFrame, name: str, *, max_trials: int | None = None, patience: int = 1000, batch: int = BATCH, seed: int = 0) -> list[dict]:
+    """tpe() on the training and validation parts of a table made by pack()."""
     parts = ["train", "validation"]
-    d, t = map(cut, _parts(det, truth, splits, parts))
+    rows = cut(packed.where(F.col("split").isin(parts)).repartition(packed.sparkSession.sparkContext.defaultParallelism))
 
     def evaluate(trials: list[dict]) -> list[tuple[float, float]]:
-        got = {(r["trial"], r["split"]): r["f1"] for r in evaluate_batch(d, t, name, trials, split="split").collect()}
+        got = {(r["trial"], r["split"]): r["f1"] for r in evaluate_batch(rows, name, trials).collect()}
         return [tuple(got.get((i, p), 0.0) for p in parts) for i in range(len(trials))]
 
-    return tpe(det.sparkSession, evaluate, space(name), max_trials=max_trials, patience=patience, batch=batch, seed=seed)
+    return tpe(evaluate, space(name), max_trials=max_trials, patience=patience, batch=batch, seed=seed)
 
 
-def report(det: DataFrame, truth: DataFrame, splits: DataFrame, name: str, params: dict) -> DataFrame:
-    """(trial, split, tp, fp, fn, precision, recall, f1) of tuned parameters on the test part, which no trial saw."""
-    d, t = _parts(det, truth, splits, ["test"])
-    return evaluate_batch(d, t, name, [params], split="split")
+def report(packed: DataFrame, name: str, params: dict) -> float | None:
+    """F1 of tuned parameters on the test part, which no trial saw."""
+    row = evaluate_batch(packed, name, [params], splits=["test"]).first()
+    return row["f1"] if row else None

@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 from dirloc.functions import angles, geo
 from dirloc.operators import approaches, density, evaluate, grid, prep, scenarios, split, summarize, trips, tune
 from dirloc.plans.lineage import cut
-from dirloc.plans.metrics import passes
 from dirloc.sources import fixtures
 from dirloc.sources.tables import table
 from dirloc.streaming import live
@@ -23,6 +22,8 @@ CONFIDENCES = list(range(60, 101, 4))
 DISTANCES = [5, 10, 15, 20, 25, 30, 35, 40, 45, 50]
 PERCENTS = [5, 10, 25, 50, 75, 90, 95, 99, 100]
 COMMON_EPS = 10.7
+SECTOR_NUMBERS = [8, 12, 18, 36, 72]
+OUTLIER_DEGREES = 30.0
 DETECTION = ["id", "sign_type", "planted_sign", "conf_pct", "dist_m", "x_mm", "y_mm", "dir"]
 
 
@@ -73,10 +74,9 @@ def lens_positions(spark, sf):
 
 
 def asof_fix(spark, sf):
-    """Clicks as sightings, other events as fixes: each sighting with its trip's latest fix."""
+    """Every image with its trip's latest fix before it."""
     f = fixtures.image_fixes(spark, sf)
-    asked = f.where(F.col("image_id") % 3 == 0).select("image_id", "trip_id", "ts")
-    return geo.asof_fix(asked, f.where(F.col("image_id") % 3 != 0)).select("image_id", "trip_id", "fix_cam_x_mm", "fix_cam_y_mm")
+    return geo.asof_fix(f.select("image_id", "trip_id", "ts"), f, earlier=True).select("image_id", "trip_id", "fix_cam_x_mm", "fix_cam_y_mm")
 
 
 def pixel_error_curve(spark, sf):
@@ -129,15 +129,14 @@ def predict(spark, sf, name, layout="calm", **how):
 
 
 def sector_sweep(spark, sf):
-    """Mean angle error of the planted signs' own sightings by the number of sectors."""
-    d = det(spark, sf)
-    t = fixtures.truths(spark, sf).select(F.col("sign_id").alias("planted_sign"), F.col("dir").alias("truth"))
-    out = None
-    for n in (8, 12, 18, 36, 72):
-        s = summarize.main_sector(d, ["planted_sign"], n).join(t, "planted_sign")
-        row = s.agg(F.round(F.avg(angles.circ_gap(angles.sector_mid(F.col("sector"), n), F.col("truth").cast("double"))), 6).alias("mae_ang"), F.count("*").alias("signs")).withColumn("n_sectors", F.lit(n).cast("long"))
-        out = row if out is None else out.unionByName(row)
-    return out
+    """Scores of the circular approach by the number of sectors that directions are counted in."""
+    d, t = det(spark, sf), cut(fixtures.truths(spark, sf))
+    labels = cut(approaches.run("place_then_circular", d))
+    pred = None
+    for n in SECTOR_NUMBERS:
+        row = summarize.predict(labels, d, n_sectors=n).withColumn("n_sectors", F.lit(n).cast("long"))
+        pred = row if pred is None else pred.unionByName(row)
+    return _scores(evaluate.score(pred, t, keys=["n_sectors"]))
 
 
 def direction_estimators(spark, sf):
@@ -174,8 +173,11 @@ def scores_all(spark, sf, layout="calm", **how):
 
 def leaderboard(spark, sf):
     b = evaluate.leaderboard(scores_all(spark, sf))
-    cost = F.when(F.col("approach").isin([a for a in approaches.NAMES if passes(a) == 1]), 1).otherwise(2)
-    return b.select("approach", "f1", F.col("rank").cast("long").alias("rank"), cost.cast("long").alias("passes"))
+    return b.select("approach", "f1", F.col("rank").cast("long").alias("rank"))
+
+
+def costs(spark, sf):
+    return approaches.costs(det(spark, sf))
 
 
 def scores_by_type(spark, sf):
@@ -183,10 +185,22 @@ def scores_by_type(spark, sf):
     return _scores(evaluate.score(summarize.predict(cut(approaches.run("place_then_circular", d)), d), cut(fixtures.truths(spark, sf)), by="sign_type"))
 
 
+def _matches(spark, sf, layout="calm") -> DataFrame:
+    """The matched predictions of all approaches, with `approach`; each is clustered by itself, all are matched at once."""
+    d, pred = det(spark, sf, layout), None
+    for name in approaches.NAMES:
+        row = summarize.predict(cut(approaches.run(name, d)), d).withColumn("approach", F.lit(name))
+        pred = row if pred is None else pred.unionByName(row)
+    return evaluate.match(cut(pred), fixtures.truths(spark, sf, layout), keys=["approach"])
+
+
 def angle_error_percentiles(spark, sf):
-    d = det(spark, sf)
-    m = evaluate.match(summarize.predict(cut(approaches.run("place_then_circular", d)), d), fixtures.truths(spark, sf))
-    return evaluate.angle_percentiles(m, PERCENTS).select("percent", *r6("d_ang"))
+    return evaluate.angle_percentiles(_matches(spark, sf), PERCENTS, keys=["approach"]).select("approach", "percent", *r6("d_ang"))
+
+
+def angle_outliers(spark, sf):
+    o = evaluate.outliers(_matches(spark, sf), over=OUTLIER_DEGREES, keys=["approach"])
+    return o.select("approach", "matched", "outliers", *r6("share", "mae_ang", "median"))
 
 
 def splits(spark, sf):
@@ -197,8 +211,19 @@ def split_report(spark, sf):
     return split.report(splits(spark, sf))
 
 
+def split_table(spark, sf):
+    return split.table(splits(spark, sf))
+
+
 def split_violations(spark, sf):
-    return split.violations(splits(spark, sf), det(spark, sf)).select("a", "b")
+    return split.violations(splits(spark, sf), det(spark, sf), fixtures.truths(spark, sf))
+
+
+def split_violations_by_id(spark, sf):
+    """What the checker finds where rows are dealt to parts by their ids alone."""
+    s = splits(spark, sf)
+    by_id = s.withColumn("split", F.get(F.array(*map(F.lit, split.SPLITS)), (F.col("id") % 3).cast("int")))
+    return split.violations(by_id, det(spark, sf), fixtures.truths(spark, sf))
 
 
 def trip_summary(spark, sf):
@@ -210,13 +235,18 @@ def trip_summary(spark, sf):
     return n.join(most, "cluster_id").select("cluster_id", "sign_type", "trips", *r6("x_mm", "y_mm", "dir"), "n_points")
 
 
-def trip_curve(spark, sf, recluster=False):
-    """Scores of each approach from the n oldest trips of its clusters, for every n up to the most."""
+def trip_curve(spark, sf, recluster=False, cameras=False):
+    """Scores of each approach from the n oldest trips of its clusters, for every n up to the most.
+
+    With `cameras`, two cameras (told by the ids) on one drive are two trips.
+    """
     d, t = det(spark, sf), cut(fixtures.truths(spark, sf))
+    d = d.withColumn("camera", F.col("id") % 2) if cameras else d
     out = None
     for name in approaches.NAMES:
         labels = cut(approaches.run(name, d))
-        row = _scores(trips.curve(d, labels, t, approach=name, recluster=recluster)).withColumn("approach", F.lit(name))
+        row = trips.curve(d, labels, t, approach=name, recluster=recluster, unit=(*trips.TRIP, "camera") if cameras else trips.TRIP)
+        row = cut(_scores(row)).withColumn("approach", F.lit(name))
         out = row if out is None else out.unionByName(row)
     return out.select("approach", *[c for c in out.columns if c != "approach"])
 
@@ -226,25 +256,45 @@ def trip_knee(spark, sf):
 
 
 def scenario(spark, sf, kind):
-    """Clusters and predictions of the five approaches at one kind of junction."""
+    """The five approaches at one kind of junction: their clusters, and what of the signs there they find, add and miss."""
     d, t = scenarios.pick(det(spark, sf), fixtures.truths(spark, sf), kind)
     d, t = cut(d), cut(t)
     out = None
     for name in approaches.NAMES:
         labels = cut(approaches.run(name, d))
         row = labels.agg(F.countDistinct("cluster_id").alias("clusters"), F.count("cluster_id").alias("clustered"), F.count("*").alias("detections")).withColumn("approach", F.lit(name))
+        row = row.join(evaluate.score(summarize.predict(labels, d), t).select(F.col("tp").alias("found"), F.col("fp").alias("extra"), F.col("fn").alias("missed"), *r6("mae_ang", "mae_loc_m")))  # two single rows
         out = row if out is None else out.unionByName(row)
-    return out.select("approach", "clusters", "clustered", "detections")
+    return out.select("approach", "clusters", "clustered", "detections", "found", "extra", "missed", "mae_ang", "mae_loc_m")
 
 
 def centres_at_junction(spark, sf):
-    """The five approaches' predictions at the first roundabout, one below the other."""
-    d, t = scenarios.pick(fixtures.detections(spark, sf), fixtures.truths(spark, sf).where("sign_id between 48 and 95"), "roundabout")
-    d, out = cut(d), None
+    """The five approaches' predictions, one below the other, by the junction that a cluster's first sighting is of."""
+    d, out = det(spark, sf), None
     for name in approaches.NAMES:
         p = summarize.predict(cut(approaches.run(name, d)), d).withColumn("approach", F.lit(name))
         out = p if out is None else out.unionByName(p)
-    return out.select("approach", "cluster_id", "sign_type", *r6("x_mm", "y_mm", "dir"), "n_points")
+    of = d.select(F.col("id").alias("cluster_id"), F.expr("planted_sign div 48").alias("junction"))
+    return out.join(of, "cluster_id").select("approach", "junction", "cluster_id", "sign_type", *r6("x_mm", "y_mm", "dir"), "n_points")
+
+
+def approaches_differ(spark, sf):
+    """Sightings that two approaches put in clusters of the same name, and that only one does."""
+    d = det(spark, sf)
+    a, b = (cut(approaches.run(n, d).where("cluster_id is not null").select("id", "cluster_id")) for n in ("place_then_circular", "joint_chord"))
+    parts = {"both": a.intersect(b), "only_place_then_circular": a.exceptAll(b), "only_joint_chord": b.exceptAll(a)}
+    out = None
+    for name, rows in parts.items():
+        row = rows.agg(F.count("*").alias("n")).select(F.lit(name).alias("which"), "n")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def top_signs(spark, sf):
+    """The ten clusters that were seen most often; ties to the lower name."""
+    d = det(spark, sf)
+    p = summarize.predict(cut(approaches.run("place_then_circular", d)), d)
+    return p.orderBy(F.desc("n_points"), "cluster_id").limit(10).select("cluster_id", "sign_type", *r6("x_mm", "y_mm", "dir"), "n_points")
 
 
 def embed_density(spark, sf):
@@ -267,20 +317,44 @@ def tuned(spark, sf, patience=1000):
     The best trial by validation is scored on the test part, too.
     """
     d, t, s = det(spark, sf), cut(fixtures.truths(spark, sf)), splits(spark, sf)
-    rows = []
+    packed, rows = tune.pack(d, t, s), []
     for name in approaches.NAMES:
-        history = tune.search(d, t, s, name, max_trials=None, patience=patience)
-        for h in history:
-            test = tune.report(d, t, s, name, h["params"]).first() if h["best"] else None
-            rows.append((name, h["trial"], {k: float(v) for k, v in h["params"].items()}, h["train_f1"], h["validation_f1"], h["best"], test["f1"] if test else None))
+        for h in tune.search(packed, name, patience=patience):
+            rows.append((name, h["trial"], {k: float(v) for k, v in h["params"].items()}, h["train_f1"], h["validation_f1"], h["best"], tune.report(packed, name, h["params"]) if h["best"] else None))
     return spark.createDataFrame(rows, "approach string, trial long, params map<string, double>, train_f1 double, validation_f1 double, best boolean, test_f1 double")
 
 
+def tuned_scores(spark, sf, patience=100):
+    """The five approaches with the parameters that a search finds, scored on the test part by the DataFrame operators."""
+    d, t, s = det(spark, sf), cut(fixtures.truths(spark, sf)), splits(spark, sf)
+    packed, pred = tune.pack(d, t, s), None
+    test, truths = tune.part(d, t, s, "test")
+    test, truths = cut(test), cut(truths)
+    for name in approaches.NAMES:
+        best = next(h["params"] for h in tune.search(packed, name, patience=patience) if h["best"])
+        row = summarize.predict(cut(approaches.run(name, test, **best)), test).withColumn("approach", F.lit(name))
+        pred = row if pred is None else pred.unionByName(row)
+    return _scores(evaluate.score(cut(pred), truths, keys=["approach"]))
+
+
+def scores_test(spark, sf):
+    """The five approaches with their published parameters on the test part."""
+    test, truths = tune.part(det(spark, sf), fixtures.truths(spark, sf), splits(spark, sf), "test")
+    return _scores(approaches.compare(cut(test), cut(truths)))
+
+
+def plain_trials(how: str) -> list[tuple[str, dict]]:
+    """Trials of all approaches without a search: random ones, or a grid."""
+    return [(name, p) for name in approaches.NAMES for p in (tune.random(tune.space(name), 32) if how == "random" else tune.grid(tune.space(name), {1: 32, 2: 6}.get(len(tune.space(name)), 2)))]
+
+
 def tuned_plain(spark, sf, how="random"):
-    """Random or grid trials of the joint approach on all signs, in one job."""
-    space = tune.space("joint_chord")
-    trials = tune.random(space, 16) if how == "random" else tune.grid(space, 4)
-    return _scores(tune.evaluate_batch(det(spark, sf), cut(fixtures.truths(spark, sf)), "joint_chord", trials).drop("split"))
+    """Random or grid trials of each approach on the training, validation and test parts."""
+    packed, out = tune.pack(det(spark, sf), cut(fixtures.truths(spark, sf)), splits(spark, sf)), None
+    for name in approaches.NAMES:
+        row = tune.evaluate_batch(packed, name, [p for n, p in plain_trials(how) if n == name]).withColumn("approach", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return _scores(out.select("approach", *[c for c in out.columns if c != "approach"]))
 
 
 def trip_sessions(spark, sf):
@@ -299,6 +373,14 @@ def trips_by_gap(spark, sf):
     return t.groupBy("trip_id").agg(F.max("trip").alias("trips"), F.count("*").alias("fixes"))
 
 
+def images_during_trips(spark, sf):
+    """How many images of all cameras fall into each trip's time, by their types' number."""
+    f = fixtures.image_fixes(spark, sf)
+    spans = trips.intervals(f.select("trip_id", "ts"), 6 * 3600)
+    met = trips.within(f.select("ts", F.col("sign_type").alias("kind")), spans)
+    return met.groupBy("trip_id", "trip").agg(F.count("*").alias("n"), F.countDistinct("kind").alias("kinds"))
+
+
 def flagship(spark: SparkSession, sf: str) -> DataFrame:
     """Predictions of the wrap-aware two-step approach, matched to truth."""
     return match(spark, sf)
@@ -340,24 +422,34 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "scores_all_rough": partial(scores_all, layout="rough"),
     "scores_common_eps": partial(scores_all, eps=COMMON_EPS),
     "scores_detectable": partial(scores_all, truth_scope="detectable"),
+    "scores_test": scores_test,
     "leaderboard": leaderboard,
+    "costs": costs,
     "scores_by_type": scores_by_type,
     "angle_error_percentiles": angle_error_percentiles,
+    "angle_outliers": angle_outliers,
     "split_report": split_report,
+    "split_table": split_table,
     "split_violations": split_violations,
+    "split_violations_by_id": split_violations_by_id,
     "trip_summary": trip_summary,
     "trip_curve": trip_curve,
+    "trip_curve_cameras": partial(trip_curve, cameras=True),
     "trip_curve_recluster": partial(trip_curve, recluster=True),
     "trip_knee": trip_knee,
     **{f"scenario_{k}": partial(scenario, kind=k) for k in fixtures.KINDS},
     "centres_at_junction": centres_at_junction,
     "embed_density": embed_density,
     "agreement": agreement,
+    "approaches_differ": approaches_differ,
+    "top_signs": top_signs,
     "tuned_tpe": tuned,
+    "tuned_scores": tuned_scores,
     "tuned_random": tuned_plain,
     "tuned_grid": partial(tuned_plain, how="grid"),
     "trip_sessions": trip_sessions,
     "events_per_type_window": events_per_type_window,
     "events_per_type_sliding": partial(events_per_type_window, slide="6 hours"),
     "trips_by_gap": trips_by_gap,
+    "images_during_trips": images_during_trips,
 }

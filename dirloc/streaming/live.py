@@ -79,7 +79,12 @@ class Clusters:
         return at.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(at)
 
     def table(self, batch: int) -> DataFrame:
-        return self.spark.read.schema(self.SCHEMA).parquet(self._at(batch)) if batch >= 0 and self._exists(self._at(batch)) else self.spark.createDataFrame([], self.SCHEMA)
+        """The version that a batch wrote; before batch 0 there is none. A version that should be there and is not raises."""
+        if batch < 0:
+            return self.spark.createDataFrame([], self.SCHEMA)
+        if not self._exists(self._at(batch)):
+            raise FileNotFoundError(f"{self._at(batch)}: no version of that batch; batches are added one after another from 0")
+        return self.spark.read.schema(self.SCHEMA).parquet(self._at(batch))
 
     def labels(self, batch: int) -> DataFrame:
         return self.table(batch).select("id", "sign_type", F.when(~F.col("alone"), F.col("cluster_id")).alias("cluster_id"))
@@ -102,3 +107,5 @@ class Clusters:
         out = before.unionByName(new).join(joined, "cluster_id", "left").join(met, "cluster_id", "left")
         out = out.select("id", "sign_type", "x_mm", "y_mm", "dir", F.coalesce("component", "cluster_id").alias("cluster_id"), (F.col("alone") & F.coalesce("met", F.lit(True))).alias("alone"))
         out.write.mode("overwrite").parquet(self._at(batch))
+        if batch > 1 and self._exists(self._at(batch - 2)):  # the version before stays, for a batch that runs again
+            lineage.delete(self.spark, self._at(batch - 2))

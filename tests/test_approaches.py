@@ -4,7 +4,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from dirloc.operators import approaches, arcs, density, evaluate, local, prep, split, summarize, trips, tune
+from dirloc.operators import approaches, arcs, cells, density, evaluate, local, prep, split, summarize, trips, tune
+from dirloc.plans import metrics
 from dirloc.plans.lineage import cut
 from dirloc.sources import fixtures
 from dirloc.sources.tables import validate
@@ -86,6 +87,26 @@ def test_opposite_signs_at_one_spot(spark):
         assert len(set(labels(approaches.run(name, det)).values())) == 2, name
 
 
+def test_a_crowd_at_one_sign_makes_few_edges(spark, monkeypatch):
+    """Pairs of cells, not of sightings: 10^5 sightings of one sign, and a crowd just out of its reach."""
+    monkeypatch.setattr(cells, "DIRECT", 16)
+    i = F.col("id")
+    far = spark.range(2 * 251 * 200).select("id", F.lit(0).cast("long").alias("sign_type"), (16 * (i % 251) + 7901 * (i % 2)).alias("x_mm"), (20 * (F.floor(i / 502))).alias("y_mm"), (i % 30).alias("dir"))
+    for eps, found in ((3.9, 2), (3.901, 1)):  # the crowds are 3.901 m apart
+        m = metrics.Metrics()
+        got = density.dbscan(far, ["x_mm", "y_mm"], eps * 1000, 2, metrics=m)
+        assert got.agg(F.countDistinct("cluster_id")).first()[0] == found
+        assert m.rows()["points"] > 90_000 and m.rows()["cell_pairs"] < 100 and m.rows()["links"] < 100
+
+
+@pytest.mark.parametrize("min_pts", [2, 4])
+def test_halving_finds_what_trying_all_finds(world, monkeypatch, min_pts):
+    _, det, _ = world
+    want = [labels(approaches.joint_chord(det, 11.0, min_pts, 40.8)), labels(approaches.place_only(det, 3.9, min_pts))]
+    monkeypatch.setattr(cells, "DIRECT", 0)
+    assert [labels(approaches.joint_chord(det, 11.0, min_pts, 40.8)), labels(approaches.place_only(det, 3.9, min_pts))] == want
+
+
 def test_reach_includes_its_bound_and_noise_is_null(spark):
     det = spark.createDataFrame([(1, 0, 0, 0, 0), (2, 0, 3900, 0, 0), (3, 0, 7801, 0, 0), (4, 1, 0, 0, 0)], SCHEMA)
     assert labels(approaches.place_only(det)) == {1: 1, 2: 1, 3: None, 4: None}
