@@ -32,17 +32,18 @@ def words(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), SEPARATORS, -1), "")
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held: int, most: int, max_chars: int) -> list[tuple[str, int]]:
-    """At most `most` labelled training texts as (text, label), cut to `max_chars` characters, in a fixed random order.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held: int, most: int) -> list[tuple[str, int]]:
+    """At most `most` labelled training rows as (whole text, label), in a fixed random order.
 
-    The rows with the least hashes of their ids are drawn, never those of the held-out remainder; `most` bounds what is
-    broadcast and what reaches the driver. Rows with a null text or label are left out; of repeated labels the larger
-    counts.
+    The rows with the least hashes of their ids are drawn, never those of the held-out remainder; `most` bounds the rows
+    that are broadcast and those that reach the driver. Rows with a null text or label are left out; of repeated labels
+    the larger counts; of rows that share an id those with the least hashes of their texts come first.
     """
     usable = labels.where(F.col(label).isin(0, 1) & (remainder("doc_id", modulus) != held)).groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.col(label).cast("int")).alias("_y"))
     drawn = usable.orderBy(F.xxhash64("_id"), "_id").limit(most)
-    texts = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").alias("_id"), F.substring("text", 1, max_chars).alias("_text"))
-    got = texts.join(F.broadcast(drawn), "_id").select(F.xxhash64("_id").alias("_h"), "_text", "_y").toPandas().sort_values(["_h", "_text"])
+    texts = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").alias("_id"), F.col("text").alias("_text"))
+    met = texts.join(F.broadcast(drawn), "_id").select(F.xxhash64("_id").alias("_h"), F.xxhash64("_text").alias("_t"), "_text", "_y")
+    got = met.orderBy("_h", "_t").limit(most).select("_text", "_y").toPandas()
     return list(zip(got["_text"], got["_y"].astype(int), strict=True))
 
 

@@ -4,11 +4,14 @@ Labels are of documents, so the tags of the training words are derived from them
 tagged toxic if its occurrences lean to toxic documents beyond chance, by a likelihood-ratio test over all words. One
 occurrence counts for each different word before it, so copies of a document count once. The field has a weight for
 each frequent word, hashed prefix and suffix, for symbols and capitals, and for each change of tag; it is fitted by
-gradient ascent on the likelihood of whole tag sequences. Forward and backward messages give each word's probability
+gradient ascent on the likelihood of tag sequences that together are the whole texts. Forward and backward messages give each word's probability
 of the toxic tag; their maximum and their sum go through a logistic curve to the document's score.
 
-Defined results: a null or empty text has no words: its maximum and sum are 0; without toxic and other documents among
-the labelled rows every score is the share of label 1 (0 without labels); repeated rows score alike.
+Defined results: a null or empty text has no words: its log odds are -10 and its sum is 0; very long texts count whole;
+without toxic and other documents among the labelled rows every score is the share of label 1 (0 without labels); words
+that lean to neither side are not toxic; repeated rows score alike, each with its row; an empty table gives an empty
+result; only id and text are read, so further columns, whatever their names, do not matter; ids are whole numbers
+(others fail in the cast); a null id is kept.
 """
 
 from __future__ import annotations
@@ -16,7 +19,6 @@ from __future__ import annotations
 import math
 import re
 import zlib
-from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -27,13 +29,14 @@ from pyspark.sql import functions as F
 
 from dirloc.llm import common
 
-#: At most so many labelled rows are learned from, so many characters of each, and so many words in a training sequence.
-SAMPLE_ROWS, SAMPLE_CHARS, TRAIN_WORDS, TRAIN_DOCS = 6000, 8000, 300, 1200
+#: At most so many labelled rows are learned from, whole. A longer text is several training sequences of so many words.
+SAMPLE_ROWS, SEQUENCE = 6000, 512
 AFFIXES = 1 << 12
-ROUNDS, RATE, RIDGE = 60, 0.3, 1e-4
+ROUNDS, RATE, RIDGE = 60, 0.3, 0.12
 #: Words whose weight a task keeps at hand.
 CACHE = 300_000
 _EDGE = re.compile(r"^\W+|\W+$")
+_WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
 
 @dataclass
@@ -55,23 +58,43 @@ class Model:
         return len(self.words) + 2 * AFFIXES + 3
 
 
-def _lean(rows: list[tuple[list[str], int]]) -> set[str]:
-    """Words that lean to toxic documents beyond chance."""
-    before: dict[int, dict[str, set[str]]] = {0: defaultdict(set), 1: defaultdict(set)}
-    for words, y in rows:
-        for a, w in zip(["", *words], words, strict=False):
-            before[y][w].add(a)
-    n = {y: sum(map(len, b.values())) for y, b in before.items()}
-    p = n[1] / max(1, n[0] + n[1])
-    least = 2 * math.log(max(2, len(before[1]))) + 4
-    found = set()
-    for w, b in before[1].items():
-        k, other = len(b), len(before[0].get(w, ()))
-        share = k / (k + other)
-        if w and share > max(0.5, p):
-            g = 2 * (k * math.log(share / p) + (other and other * math.log((1 - share) / (1 - p))))
-            if g > least:
-                found.add(w)
+@dataclass
+class Coded:
+    """Texts as numbers of their words, end to end."""
+
+    raw: list[str]  # different words as they stand
+    clean: list[str]  # different words in lower case without signs at their ends
+    clean_of: np.ndarray  # of each raw word
+    flat: np.ndarray  # raw words of all texts
+    lengths: np.ndarray
+
+    @staticmethod
+    def of(texts: list[str]) -> Coded:
+        known: dict[bytes, int] = {}
+        parts = [np.fromiter((known.setdefault(w, len(known)) for w in t.encode().split()), np.int32) for t in texts]
+        raw = [w.decode() for w in known]
+        names: dict[str, int] = {}
+        clean_of = np.fromiter((names.setdefault(_EDGE.sub("", w).lower(), len(names)) for w in raw), np.int64, len(raw))
+        return Coded(raw, list(names), clean_of, np.concatenate(parts) if parts else np.zeros(0, np.int32), np.array([len(p) for p in parts], np.int64))
+
+
+def _lean(coded: Coded, y: np.ndarray) -> np.ndarray:
+    """Which clean words lean to toxic documents beyond chance."""
+    n = len(coded.clean)
+    word, of = coded.clean_of[coded.flat], np.repeat(y, coded.lengths)
+    before = np.concatenate([[n], word[:-1]])[: len(word)]
+    before[(np.cumsum(coded.lengths) - coded.lengths)[coded.lengths > 0]] = n  # nothing stands before a text's first word
+    count = [np.bincount(np.unique(before[of == k] * n + word[of == k]) % n, minlength=n) for k in (0, 1)]
+    total = [int(c.sum()) for c in count]
+    p = total[1] / max(1, sum(total))
+    least = 2 * math.log(max(2, np.count_nonzero(count[1]))) + 4
+    k, other = count[1].astype(float), count[0].astype(float)
+    share = k / np.maximum(1, k + other)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        g = 2 * (k * np.log(share / p) + np.where(other > 0, other * np.log((1 - share) / (1 - p)), 0))
+    found = (k > 0) & (share > max(0.5, p)) & (np.nan_to_num(g) > least)
+    if "" in coded.clean:
+        found[coded.clean.index("")] = False
     return found
 
 
@@ -105,35 +128,35 @@ def messages(e: np.ndarray, lengths: np.ndarray, change: np.ndarray) -> np.ndarr
     return (forward + backward)[at]
 
 
-def _fit_field(model: Model, texts: list[list[str]], tags: list[np.ndarray]) -> None:
-    """Gradient ascent on the likelihood of the tag sequences."""
-    lengths = np.array([len(t) for t in texts], np.int64)
-    memo: dict[str, list[int]] = {}
-    f = np.array([memo.get(w) or memo.setdefault(w, model.features(w)) for t in texts for w in t])
-    y = np.concatenate(tags).astype(float)
+def _sequences(lengths: np.ndarray) -> np.ndarray:
+    """Lengths of training sequences that texts of such lengths make, end to end."""
+    out = [np.append(np.full(n // SEQUENCE, SEQUENCE), n % SEQUENCE) for n in lengths.tolist()]
+    return np.concatenate([o[o > 0] for o in out]) if out else np.zeros(0, np.int64)
+
+
+def _fit_field(model: Model, f: np.ndarray, flat: np.ndarray, lengths: np.ndarray, y: np.ndarray) -> None:
+    """Gradient ascent on the likelihood of the tag sequences. `f`: the features of each different word."""
     last = np.zeros(len(y), bool)
     last[np.cumsum(lengths) - 1] = True
     w, change = np.zeros(model.size()), np.zeros((2, 2))
     w[0] = -1.0
     squares, squares_c = np.full(len(w), 1e-8), np.full((2, 2), 1e-8)
     seen = np.zeros((2, 2))
-    yi = y.astype(int)
-    np.add.at(seen, (yi[:-1][~last[:-1]], yi[1:][~last[:-1]]), 1)
+    inner = ~last[:-1]
+    np.add.at(seen, (y[:-1][inner], y[1:][inner]), 1)
     for _ in range(ROUNDS):
-        e = w[f].sum(1)
-        p = common.sigmoid(messages(e, lengths, change))
-        d = (y - p) / len(texts)
-        g = np.zeros(len(w))
+        p = common.sigmoid(messages(w[f].sum(1)[flat], lengths, change))
+        by_word = np.bincount(flat, y - p, len(f)) / len(lengths)
+        g = -RIDGE / len(lengths) * w
         for k in range(f.shape[1]):
-            g += np.bincount(f[:, k], d, len(w))
-        g -= RIDGE * w
+            g += np.bincount(f[:, k], by_word, len(w))
         squares += g * g
         w += RATE * g / np.sqrt(squares)
         # changes of tag: expected from the tags' probabilities side by side
-        a, b = p[:-1][~last[:-1]], p[1:][~last[:-1]]
+        a, b = p[:-1][inner], p[1:][inner]
         joint = np.array([[(1 - a) * (1 - b), (1 - a) * b], [a * (1 - b), a * b]]) * np.exp(change)[:, :, None]
         expected = (joint / joint.sum((0, 1))).sum(2)
-        gc = (seen - expected) / len(texts) - RIDGE * change
+        gc = (seen - expected - RIDGE * change) / len(lengths)
         squares_c += gc * gc
         change += RATE * gc / np.sqrt(squares_c)
     model.weights, model.change = w, change - change[0, 0]
@@ -151,39 +174,30 @@ def summary(logits: np.ndarray, lengths: np.ndarray) -> np.ndarray:
 
 
 def fit(rows: list[tuple[str, int]]) -> Model:
-    y = np.array([r[1] for r in rows])
+    y = np.array([r[1] for r in rows], int)
     prior = float(y.mean()) if len(y) else 0.0
-    raw = [(t.split(), label) for t, label in rows]
-    clean = [([_EDGE.sub("", w).lower() for w in t], label) for t, label in raw]
-    toxic = _lean(clean) if 0 < prior < 1 else set()
-    if not toxic:
+    coded = Coded.of([t for t, _ in rows])
+    toxic = _lean(coded, y) if 0 < prior < 1 and len(coded.flat) else np.zeros(0, bool)
+    if not toxic.any():
         return Model(None, None, None, None, prior)
-    counts: dict[str, int] = defaultdict(int)
-    for t, _ in clean:
-        for w in set(t):
-            counts[w] += 1
-    often = sorted(toxic | {w for w, n in counts.items() if n >= 20})
-    model = Model({w: i + 1 for i, w in enumerate(often)} | {"\0": 0}, None, None, None, prior)
-    chosen = [i for k in (1, 0) for i in [j for j in range(len(rows)) if y[j] == k and raw[j][0]][: TRAIN_DOCS // 2]]
-    texts, tags = [], []
-    for i in chosen:
-        tag = np.array([y[i] and w in toxic for w in clean[i][0]], int)
-        first = max(0, int(np.argmax(tag)) - TRAIN_WORDS // 2)
-        texts.append(raw[i][0][first : first + TRAIN_WORDS])
-        tags.append(tag[first : first + TRAIN_WORDS])
-    _fit_field(model, texts, tags)
-    memo: dict[str, float] = {}
-    lengths = np.array([len(t) for t, _ in raw], np.int64)
-    e = np.array([memo[w] if w in memo else memo.setdefault(w, float(model.weights[model.features(w)].sum())) for t, _ in raw for w in t])
-    x = summary(messages(e, lengths, model.change), lengths)
+    n = len(coded.clean)
+    word, doc = coded.clean_of[coded.flat], np.repeat(np.arange(len(y)), coded.lengths)
+    often = np.bincount(np.unique(doc * n + word) % n, minlength=n) >= 20
+    model = Model({w: i + 1 for i, w in enumerate(sorted(coded.clean[k] for k in np.flatnonzero(toxic | often)))} | {"\0": 0}, None, None, None, prior)
+    f = np.array([model.features(w) for w in coded.raw])
+    tags = (toxic[word] & (y[doc] == 1)).astype(int)
+    _fit_field(model, f, coded.flat, _sequences(coded.lengths), tags)
+    e = model.weights[f].sum(1)[coded.flat]
+    x = summary(messages(e, coded.lengths, model.change), coded.lengths)
     model.curve = common.logistic(x, y.astype(float))
     return model
 
 
 def score(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, score, and spans of every document: first and end word of each run of likely toxic words, its probability."""
+    """doc_id, score, and spans of every document: of each run of likely toxic words the first word and the one after
+    the last, the offsets in the text (code points) where it begins and stops, and its greatest probability."""
     held = docs.sparkSession.sparkContext.broadcast(model)
-    kind = pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64()), ("p", pa.float64())]))
+    kind = pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64()), ("begin", pa.int64()), ("stop", pa.int64()), ("p", pa.float64())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
@@ -193,8 +207,8 @@ def score(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str =
             if m.weights is None:
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.full(n, m.prior)), pa.array([[]] * n, kind)], names=["doc_id", "score", "spans"])
                 continue
-            lengths, e = np.zeros(n, np.int64), []
-            for i, t in enumerate(common.utf8(batch.column(1))):
+            lengths, e, texts = np.zeros(n, np.int64), [], common.utf8(batch.column(1))
+            for i, t in enumerate(texts):
                 ws = t.split()
                 lengths[i] = len(ws)
                 for w in ws:
@@ -214,12 +228,16 @@ def score(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str =
                     spans[d][-1] |= {"end": at + 1, "p": max(p, spans[d][-1]["p"])}
                 else:
                     spans[d].append({"first": at, "end": at + 1, "p": p})
+            for d in [d for d in range(n) if spans[d]]:
+                places = [m.span() for m in _WORD.finditer(texts[d].decode())]
+                for x in spans[d]:
+                    x |= {"begin": places[x["first"]][0], "stop": places[x["end"] - 1][1]}
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(s), pa.array(spans, kind)], names=["doc_id", "score", "spans"])
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, score double, spans array<struct<first: long, end: long, p: double>>")
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, score double, spans array<struct<first: long, end: long, begin: long, stop: long, p: double>>")
 
 
 def judge(docs: DataFrame, labels: DataFrame, *, modulus: int = 4, held: int = 2, threshold: float = 0.3, rows: int = SAMPLE_ROWS) -> DataFrame:
     """Learns from labelled rows outside the held-out remainder, scores all: doc_id, held_out, score, predicted, spans."""
-    model = fit(common.labelled_sample(docs, labels, "toxic", modulus, held, rows, SAMPLE_CHARS))
+    model = fit(common.labelled_sample(docs, labels, "toxic", modulus, held, rows))
     return score(docs, model).select("doc_id", (common.remainder("doc_id", modulus) == held).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "spans")
