@@ -4,8 +4,11 @@ Two zstandard dictionaries are trained, on good and on bad labelled text. A text
 difference of the two sizes, over the text's size and over the larger of the two, goes through a logistic curve
 fitted to labelled texts that neither dictionary has seen.
 
-Defined results: null and empty texts have difference 0 and so the curve's value there; without both classes among
-the labelled rows every score is the share of label 1 (0.5 without labels); repeated rows score alike.
+Defined results: null and empty texts have difference 0 and so the curve's value there; very long texts are compressed
+whole, one at a time; without both classes among the labelled rows every score is the share of label 1 (0.5 without
+labels); texts that tie in size with both dictionaries have difference 0; repeated rows score alike, each with its row;
+an empty table gives an empty result; only the id and the text are read, so further columns, whatever their names, do
+not matter; ids are whole numbers (others fail in the cast); a null id is kept.
 """
 
 from __future__ import annotations
@@ -21,8 +24,8 @@ from pyspark.sql import functions as F
 
 from dirloc.llm import common
 
-#: At most so many labelled rows are learned from, and so many characters of each.
-SAMPLE_ROWS, SAMPLE_CHARS = 8000, 4000
+#: At most so many labelled rows are learned from, whole.
+SAMPLE_ROWS = 8000
 DICTIONARY_BYTES, LEVEL = 112_640, 3
 
 
@@ -46,11 +49,10 @@ def features(text: bytes, good: zstandard.ZstdCompressor, bad: zstandard.ZstdCom
 
 def _dictionaries(good: list[bytes], bad: list[bytes]) -> tuple[bytes, bytes, bool]:
     """Trained ones; where the texts are too few for training, their own bytes."""
-    n = min(len(good), len(bad))
     try:
-        return *(zstandard.train_dictionary(DICTIONARY_BYTES, x[:n]).as_bytes() for x in (good, bad)), True
+        return *(zstandard.train_dictionary(DICTIONARY_BYTES, x).as_bytes() for x in (good, bad)), True
     except zstandard.ZstdError:
-        return *(b"\n".join(x[:n])[-DICTIONARY_BYTES:] for x in (good, bad)), False
+        return *(b"\n".join(x)[-DICTIONARY_BYTES:] for x in (good, bad)), False
 
 
 def fit(rows: list[tuple[str, int]]) -> Model:
@@ -89,5 +91,5 @@ def score(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str =
 
 def judge(docs: DataFrame, labels: DataFrame, *, modulus: int = 5, held: int = 0, threshold: float = 0.3, rows: int = SAMPLE_ROWS) -> DataFrame:
     """Learns from labelled rows outside the held-out remainder, scores all: doc_id, held_out, score, predicted."""
-    model = fit(common.labelled_sample(docs, labels, "quality", modulus, held, rows, SAMPLE_CHARS))
+    model = fit(common.labelled_sample(docs, labels, "quality", modulus, held, rows))
     return score(docs, model).select("doc_id", (common.remainder("doc_id", modulus) == held).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
