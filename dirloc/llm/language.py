@@ -6,14 +6,16 @@ follow-the-regularised-leader with an elastic-net penalty, which leaves most of
 texts that the weights have not seen calibrates the probabilities. The score is linear in the words of a text, so a
 task keeps the sums of words that it has met.
 
-Defined results: null texts and texts without a letter are `und` with score 0; without any learned language every
-text is `und`; documents without a language teach nothing; repeated rows are predicted alike.
+Defined results: null texts and texts without a letter (Unicode category L) are `und` with score 0; without any learned
+language every text is `und`; very long texts count whole; ties go to the language that sorts first; documents without
+a language teach nothing; repeated rows are predicted alike, each with its row; an empty table gives an empty result;
+only id, text and lang are read, so further columns, whatever their names, do not matter; ids are whole numbers (others
+fail in the cast); a null id is kept.
 """
 
 from __future__ import annotations
 
 import math
-import re
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -21,17 +23,19 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.llm import common
+from dirloc.plans.lineage import cut
 
-#: About so many documents of each language are learned from, so many characters of each; at most so many languages.
-SAMPLE_ROWS, SAMPLE_CHARS, LANGUAGES = 1000, 2000, 300
+#: About so many documents are learned from, whole, in equal parts of the languages; at least about one of each.
+SAMPLE_ROWS = 4000
 BUCKETS = 1 << 15
 ALPHA, BETA, L1, L2, EPOCHS, SCALE = 0.3, 1.0, 2e-4, 1e-4, 3, 20.0
 CACHE = 300_000
-_LETTERS = re.compile(r"[^\W\d_]+")
+_LETTERS = regex.compile(r"\p{L}+")
 
 
 class _Buckets(dict):
@@ -115,12 +119,18 @@ def fit(rows: list[tuple[str, str]]) -> Model:
     return model
 
 
-def sample(docs: DataFrame, *, modulus: int, held: int, per_language: int = SAMPLE_ROWS) -> list[tuple[str, str]]:
-    """About `per_language` documents of each language, by the hashes of their ids: a share that its count gives."""
+def sample(docs: DataFrame, *, modulus: int, held: int, most: int = SAMPLE_ROWS) -> list[tuple[str, str]]:
+    """About `most` documents, whole: of each language a share, by the hashes of their ids, that its count gives.
+
+    Languages are counted over all documents. A language with fewer documents than its part gives all that it has, and
+    one with any gives at least one, the one with the least hash.
+    """
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (common.remainder("doc_id", modulus) != held))
-    counts = known.groupBy(F.col("lang").alias("_lang")).agg(F.count("*").alias("_n")).orderBy(F.desc("_n"), "_lang").limit(LANGUAGES)
-    drawn = known.select(F.col("lang").alias("_lang"), F.xxhash64("doc_id").alias("_h"), F.substring("text", 1, SAMPLE_CHARS).alias("_text")).join(F.broadcast(counts), "_lang")
-    got = drawn.where(F.pmod("_h", F.lit(1 << 20)) * F.col("_n") < F.lit(1 << 20) * per_language).select("_h", "_text", "_lang").toPandas().sort_values(["_h", "_text"])
+    counts = cut(known.groupBy(F.col("lang").alias("_lang")).agg(F.count("*").alias("_n"), F.min(F.xxhash64("doc_id")).alias("_first")))
+    each = max(1, most // max(1, counts.count()))
+    drawn = known.select(F.col("lang").alias("_lang"), F.xxhash64("doc_id").alias("_h"), F.xxhash64("text").alias("_t"), F.col("text").alias("_text")).join(counts, "_lang")
+    drawn = drawn.where((F.pmod("_h", F.lit(1 << 20)) * F.col("_n") < F.lit((1 << 20) * each)) | (F.col("_h") == F.col("_first")))
+    got = drawn.select("_h", "_t", "_text", "_lang").orderBy("_h", "_t").limit(2 * each * max(1, counts.count())).toPandas()  # repeated ids cannot add more
     return list(zip(got["_text"], got["_lang"], strict=True))
 
 
@@ -180,7 +190,7 @@ def predict(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str
     return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
-def judge(docs: DataFrame, *, modulus: int = 3, held: int = 1, per_language: int = SAMPLE_ROWS) -> DataFrame:
+def judge(docs: DataFrame, *, modulus: int = 3, held: int = 1, most: int = SAMPLE_ROWS) -> DataFrame:
     """Learns from documents outside the held-out remainder, predicts all: doc_id, held_out, lang_pred, score."""
-    model = fit(sample(docs, modulus=modulus, held=held, per_language=per_language))
+    model = fit(sample(docs, modulus=modulus, held=held, most=most))
     return predict(docs, model).select("doc_id", (common.remainder("doc_id", modulus) == held).alias("held_out"), "lang_pred", "score")
