@@ -16,8 +16,10 @@ among its runs of 8 words, which equal windows share. Windows in a row mostly ha
 
 Memory is bounded by a document and by a shard's different repeated windows. No pairs of documents are made.
 
-Defined results: null and blank texts have no words; texts shorter than a window keep all; rows that share an id do not
-take words from each other; rows with a null id lose nothing and count for nothing; an empty table gives an empty result.
+Defined results: null and blank texts have no words; texts shorter than a window keep all; very long texts are taken
+whole; rows that share an id do not take words from each other, and equal rows lose the same words; rows with a null id
+lose nothing and count for nothing; an empty table gives an empty result; further columns, whatever their names, travel
+in a struct and come back as they were; ids are whole numbers (others fail in the cast).
 """
 
 from __future__ import annotations
@@ -33,7 +35,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.llm import common
-from dirloc.plans.lineage import stage
+from dirloc.plans import joins
+from dirloc.plans.lineage import cut, stage
 
 WINDOW, RUN = 50, 8
 #: A shard of more segments has its windows counted first.
@@ -224,28 +227,30 @@ def _seen(parts: DataFrame) -> DataFrame:
 def _trimmed(crowded: DataFrame) -> DataFrame:
     """Segments of crowded shards, cut down to runs of windows that two documents have."""
     w = crowded.select("shard", "doc_id", "row", "first", F.posexplode("marks").alias("pos", "mark"))
-    twice = w.groupBy("shard", "mark").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("shard", "mark")
-    kept = w.join(twice, ["shard", "mark"], "left_semi").groupBy("row", "first").agg(F.sort_array(F.collect_set("pos")).alias("pos"))
+    twice = cut(w.groupBy("shard", "mark").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("shard", "mark"))
+    kept = joins.split(w, twice, ["shard", "mark"], how="left_semi").groupBy("doc_id", "row", "first").agg(F.sort_array(F.collect_set("pos")).alias("pos"))
     starts = F.filter("pos", lambda p, i: (i == 0) | (F.get(F.col("pos"), i - 1) != p - 1))
     ends = F.filter("pos", lambda p, i: F.coalesce(F.get(F.col("pos"), i + 1) != p + 1, F.lit(True)))
-    each = crowded.join(kept, ["row", "first"]).select("shard", "doc_id", "row", "first", F.split("words", " ").alias("ws"), F.explode(F.arrays_zip(starts.alias("a"), ends.alias("b"))).alias("run"))
+    each = crowded.join(kept, ["doc_id", "row", "first"]).select("shard", "doc_id", "row", "first", F.split("words", " ").alias("ws"), F.explode(F.arrays_zip(starts.alias("a"), ends.alias("b"))).alias("run"))
     return each.select("shard", "doc_id", "row", (F.col("first") + F.col("run.a")).cast("int").alias("first"), F.array_join(F.slice("ws", F.col("run.a") + 1, F.col("run.b") - F.col("run.a") + WINDOW), " ").alias("words"))
 
 
 def removals(docs: DataFrame) -> DataFrame:
-    """(row, spans) of a table (doc_id, row, text): which windows, by their first words, cover words that go."""
+    """(doc_id, row, at) of a table (doc_id, row, text): which windows, by their first words, cover words that go."""
     anchors = stage(_anchors(docs), "anchors")
     shards = anchors.groupBy("shard").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("many")).where("lo < hi").select("shard", (F.col("many") > CROWD).alias("crowded"))
-    wanted = anchors.join(shards, "shard").groupBy("row").agg(F.collect_set(F.struct("shard", "first", "n", "crowded")).alias("wanted"))
-    parts = stage(_texts(docs.join(wanted, "row").select("doc_id", "row", "text", "wanted")), "segments")
+    shards = cut(shards)
+    wanted = joins.split(anchors, shards, ["shard"]).groupBy("doc_id", "row").agg(F.collect_set(F.struct("shard", "first", "n", "crowded")).alias("wanted"))
+    parts = stage(_texts(docs.join(wanted, ["doc_id", "row"]).select("doc_id", "row", "text", "wanted")), "segments")
     plain = _seen(parts.where("marks is null"))
     trimmed = stage(_trimmed(parts.where("marks is not null")), "trimmed")
     one = trimmed.groupBy("shard", "words").agg(F.min("doc_id").alias("doc_id")).select("shard", "doc_id", F.lit(None).cast("long").alias("row"), F.lit(0).alias("first"), "words")
-    told = _seen(one).select("shard", "words", "seen")
-    crowd = trimmed.join(told, ["shard", "words"]).select("row", "first", "seen", "doc_id")
+    told = cut(_seen(one).select("shard", "words", "seen"))
+    crowd = joins.split(trimmed, told, ["shard", "words"]).select("row", "first", "seen", "doc_id")
     both = plain.select("row", "first", "seen", "doc_id").unionByName(crowd)
     hit = F.filter(F.transform("seen", lambda s, i: F.when(s < F.col("doc_id"), F.col("first") + i)), lambda x: x.isNotNull())
-    return both.select("row", hit.alias("at")).where(F.size("at") > 0).groupBy("row").agg(F.flatten(F.collect_list("at")).alias("at"))
+    # equal rows of one id give equal lists, of which one stays
+    return both.select("doc_id", "row", hit.alias("at")).where(F.size("at") > 0).groupBy("doc_id", "row").agg(F.flatten(F.collect_set("at")).alias("at"))
 
 
 def _gone(n: int, at: list[int] | None) -> np.ndarray | None:
@@ -261,8 +266,8 @@ def _gone(n: int, at: list[int] | None) -> np.ndarray | None:
 
 def _joined(docs: DataFrame) -> DataFrame:
     keyed = docs.select(F.struct("*").alias("_row"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("row"))
-    gone = removals(keyed.select("doc_id", "row", F.col("_row")["text"].alias("text"))).withColumnRenamed("row", "_r")
-    return keyed.join(gone, (F.col("row") == F.col("_r")) & F.col("doc_id").isNotNull(), "left").select("_row", "doc_id", "at")
+    gone = removals(keyed.select("doc_id", "row", F.col("_row")["text"].alias("text"))).select(F.col("doc_id").alias("_d"), F.col("row").alias("_r"), "at")
+    return keyed.join(gone, (F.col("row") == F.col("_r")) & (F.col("doc_id") == F.col("_d")), "left").select("_row", "doc_id", "at")
 
 
 def judge(docs: DataFrame) -> DataFrame:
