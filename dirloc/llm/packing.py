@@ -10,8 +10,10 @@ The stream is planned in runs of about RUN ids; a run's plan ends at the cheapes
 rest goes on to the next run, so memory is bounded by a run and a document. Tasks pack their own input in its order,
 so nothing is shuffled and a task that runs again makes the same sequences.
 
-Defined results: a null or empty text is the end id alone; repeated rows are packed each by itself; an empty table
-gives no pieces; null ids are kept.
+Defined results: a null or empty text is the end id alone; a very long text is planned in runs; plans that cost the same
+take the earlier cut; repeated rows are packed each by itself and told apart by `row`; an empty table gives no pieces;
+null ids are kept; only id and text are read, so further columns, whatever their names, do not matter; ids are whole
+numbers (others fail in the cast).
 """
 
 from __future__ import annotations
@@ -78,10 +80,10 @@ def candidates(ids: np.ndarray, ends: np.ndarray, sentence: np.ndarray, capacity
     return at.tolist(), price[at].tolist()
 
 
-def _pack(stream: Iterator[tuple[int, np.ndarray]], sentence: np.ndarray, first_sequence: int, capacity: int) -> Iterator[tuple]:
-    """(doc_id, ids) in order to pieces (doc_id, start, ids, doc_tokens, sequence_id, offset)."""
+def _pack(stream: Iterator[tuple[tuple[int, int], np.ndarray]], sentence: np.ndarray, first_sequence: int, capacity: int) -> Iterator[tuple]:
+    """((doc_id, row), ids) in order to pieces ((doc_id, row), start, ids, doc_tokens, sequence_id, offset)."""
     sequence = first_sequence
-    held: list[tuple[int, int, int, np.ndarray]] = []  # doc_id, its ids in all, the first that is held, ids
+    held: list[tuple[tuple[int, int], int, int, np.ndarray]] = []  # document, its ids in all, the first that is held, ids
     size = 0
 
     def flush(last: bool) -> Iterator[tuple]:
@@ -124,7 +126,10 @@ def _pack(stream: Iterator[tuple[int, np.ndarray]], sentence: np.ndarray, first_
 
 
 def pack(docs: DataFrame, *, file: str | None = None, capacity: int = CAPACITY, end: int = END, with_ids: bool = False, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset and, if wanted, ids."""
+    """A row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, row and, if wanted, ids.
+
+    `row` numbers the rows of the input, so that the pieces of each copy of a document are known.
+    """
     file = file or tokens.path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -134,26 +139,28 @@ def pack(docs: DataFrame, *, file: str | None = None, capacity: int = CAPACITY,
             sentence[i] = token.removesuffix("</w>").endswith((".", "!", "?"))
         last = np.array([end], enc.kind).tobytes()
 
-        def stream() -> Iterator[tuple[int, np.ndarray]]:
+        def stream() -> Iterator[tuple[tuple[int, int], np.ndarray]]:
+            row = TaskContext.get().partitionId() << 33
             for batch in common.pieces(batches, 1):
                 for d, t in zip(batch.column(0).to_pylist(), common.utf8(batch.column(1)), strict=True):
-                    yield d, np.frombuffer(enc.ids(t) + last, enc.kind)
+                    yield (d, row), np.frombuffer(enc.ids(t) + last, enc.kind)
+                    row += 1
 
         rows: list[tuple] = []
 
         def out() -> pa.RecordBatch:
             cols = list(zip(*rows, strict=True))
             rows.clear()
-            arrays = [pa.array(c, pa.int64()) for c in cols[:7]]
-            return pa.RecordBatch.from_arrays(arrays + [pa.array(c, pa.list_(pa.int32())) for c in cols[7:]], names=[*names, *["ids"] * with_ids])
+            arrays = [pa.array(c, pa.int64()) for c in cols[:8]]
+            return pa.RecordBatch.from_arrays(arrays + [pa.array(c, pa.list_(pa.int32())) for c in cols[8:]], names=[*names, *["ids"] * with_ids])
 
-        for d, start, ids, total, sequence, offset in _pack(stream(), sentence, TaskContext.get().partitionId() << 40, capacity):
-            rows.append((d, start, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), total, sequence, offset, *([ids] if with_ids else [])))
+        for (d, row), start, ids, total, sequence, offset in _pack(stream(), sentence, TaskContext.get().partitionId() << 40, capacity):
+            rows.append((d, start, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), total, sequence, offset, row, *([ids] if with_ids else [])))
             if len(rows) >= 5000:
                 yield out()
         if rows:
             yield out()
 
-    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "row"]
     schema = ", ".join(f"{n} long" for n in names) + ", ids array<int>" * with_ids
     return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, schema)
