@@ -8,12 +8,14 @@ to end on an axis of words cut into blocks of a slot's size; the source's r-th s
 begins again when it ends, up to three times. The axis ends at the source's target, rounded to a word: the last block
 is short, slots beyond it stay empty, and blocks that the schedule has no slot for get slots after the last, in turns.
 
-A source may hold most rows: its axis is laid in 1024 stretches by hash, each summed by itself, then the stretches in
+A source may hold most rows: its axis is laid in 1024 stretches by the upper bits of the hashes, each summed by itself, then the stretches in
 order. The number of slots is bounded (their size grows instead), so the schedule costs the same for any input; that
 bears on the order only, not on how many words a source gets.
 
-Defined results: null and blank texts have size 0 and take 0 words; null sources are one source, the last; repeated
-rows each have their own place on the axis; sources without words have target 0; an empty table gives an empty result.
+Defined results: null and blank texts have size 0 and take 0 words; very long texts may fill many slots; null sources are
+one source, the last; equal hashes are ordered by id and size; repeated rows each have their own place on the axis;
+sources without words have target 0; an empty table gives an empty result; further columns, whatever their names, travel
+in a struct and come back as they were.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dirloc.llm import common
@@ -30,11 +32,10 @@ from dirloc.plans.lineage import cut, stage
 WEIGHTS, MOST_REPEATS = (1.0, 2.0, 3.0), 3
 #: Least words of a slot, most slots.
 LEAST_SLOT, MOST_SLOTS = 16, 1 << 22
-STRETCHES = 1024
 #: Bytes of the table of sources up to which it is broadcast; a larger one is joined by shuffle.
 BROADCAST_BYTES = 8 << 20
 #: Column of the rows' numbers.
-ROW = "_mixing_row"
+ROW = "_mixing_row_of_this_stage"
 GOLDEN = (math.sqrt(5) - 1) / 2
 
 
@@ -119,8 +120,8 @@ def ranked(slots: DataFrame, span: int = 1 << 16) -> DataFrame:
 def axis(mix: Mix) -> DataFrame:
     """(doc_id, row, number, source_size, target, size, at): where each document begins on its source's axis."""
     named = mix.sources.select(F.col("source").alias("_source"), "number", "source_size", "target")
-    d = mix.sized.join(mix.side(named), F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "row", "number", "source_size", "target", "size", F.xxhash64("doc_id").alias("h"))
-    d = d.withColumn("stretch", F.pmod("h", F.lit(STRETCHES)))
+    d = mix.sized.join(mix.side(named), F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "row", "number", "source_size", "target", "size", F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), 1, 15), 16, 10).cast("long").alias("h"))
+    d = d.withColumn("stretch", F.shiftright("h", 50))
     own = F.sum("size").over(Window.partitionBy("number", "stretch").orderBy("h", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
     sums = d.groupBy("number", "stretch").agg(F.sum("size").alias("words"))
     before = F.coalesce(F.sum("words").over(Window.partitionBy("number").orderBy("stretch").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -173,15 +174,28 @@ def assemble(docs: DataFrame) -> DataFrame:
     return seated(docs.sparkSession, mix, cut(axis(mix))).select("slot", "number", "rank", "doc_id", "first", "end")
 
 
-def mixed(docs: DataFrame) -> DataFrame:
-    """The documents with their own columns, each as often as the mix takes it, rounded to whole documents.
+def _first_words(text: Column, n: Column) -> Column:
+    """The beginning of a text up to the end of its n-th word and what follows it before the next."""
+    parts = F.split(text, rf"(?<={common.SEPARATORS[:-1]})(?=[^\x20\x09-\x0D])", -1)
+    lead = text.rlike(rf"^{common.SEPARATORS}").cast("int")
+    return F.array_join(F.slice(parts, F.lit(1), (n + lead).cast("int")), "")
 
-    Rows come in the order of the slots in which they begin, so that the repeats of a document lie apart. Documents that
-    the mix takes less than half of stay out.
+
+def mixed(docs: DataFrame, *, text: str = "text", n_chars: str = "n_chars") -> DataFrame:
+    """The documents with their own columns, each as often as the mix takes it.
+
+    Rows come in the order of the slots in which they begin, so that the repeats of a document lie apart. A source's
+    target ends inside a document at most once; that row's text ends there, and `n_chars`, if there is such a column,
+    counts it.
     """
     keyed = stage(with_row(docs), "mix")
     mix = prepare(keyed)
     place = cut(axis(mix))
     turns = seated(docs.sparkSession, mix, place).groupBy("row", "turn").agg(F.sum(F.col("end") - F.col("first")).alias("taken"), F.min("slot").alias("slot"))
-    whole = turns.join(place.select("row", "size"), "row").where(2 * F.col("taken") >= F.col("size")).select(F.col("row").alias("_at"), F.col("slot").alias("_slot"))
-    return keyed.join(whole, F.col(ROW) == F.col("_at")).orderBy("_slot", ROW).select(*docs.columns)
+    took = turns.join(place.select("row", "size"), "row").select(F.struct("row", "slot", "taken", "size").alias("_m"))
+    met = keyed.select(F.struct(*docs.columns).alias("_d"), F.col(ROW).alias("_r")).join(took, F.col("_r") == F.col("_m.row")).orderBy("_m.slot", "_r")
+    part = F.col("_m.taken") < F.col("_m.size")
+    met = met.withColumn("_t", F.when(part, _first_words(F.col("_d")[text], F.col("_m.taken"))).otherwise(F.col("_d")[text]))
+    kind = dict(docs.dtypes)
+    own = lambda c: F.col("_t") if c == text else F.when(part, F.length("_t").cast(kind[c])).otherwise(F.col("_d")[c]) if c == n_chars else F.col("_d")[c]
+    return met.select(*[own(c).alias(c) for c in docs.columns])

@@ -34,4 +34,17 @@ _NEAREST = """WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floo
 s AS (SELECT q.vec_id AS query_id, v.vec_id, list_dot_product(q.e, v.e)::BIGINT AS score FROM v q JOIN v ON q.vec_id <> v.vec_id WHERE q.vec_id % 50 = 0)
 SELECT query_id, rank::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5"""
 
-ORACLES: dict[str, str] = {"op1_quality_rules": _QUALITY, "op5_substrings": _SUBSTRINGS, "op8_nearest": _NEAREST}
+#: Targets level by level; each source's axis as one running sum, of which three turns are cut off at the target.
+_MIXING = f"""WITH RECURSIVE d AS (SELECT row_number() OVER () AS rid, doc_id, source, len({_WORDS})::BIGINT AS size, ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 15))::BIGINT AS h FROM documents),
+s AS (SELECT source, sum(size)::BIGINT AS source_size, 1.0::DOUBLE + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 AS w FROM d GROUP BY source),
+open(n, source, left_over, capped) AS (SELECT 0, source, (SELECT sum(source_size) FROM s)::DOUBLE, false FROM s
+  UNION ALL SELECT n + 1, source, left_over - sum(CASE WHEN over THEN 3.0::DOUBLE * source_size ELSE 0 END) OVER (), over FROM
+  (SELECT n, source, left_over, source_size, left_over * w / sum(w) OVER () > 3 * source_size AS over, bool_or(left_over * w / lag_w > 3 * source_size) OVER () AS more FROM
+    (SELECT o.n, o.source, o.left_over, s.source_size, s.w, sum(s.w) OVER () AS lag_w FROM open o JOIN s ON o.source IS NOT DISTINCT FROM s.source WHERE NOT o.capped)) WHERE more),
+r AS (SELECT source, max(n) AS n, bool_or(capped) AS capped, arg_max(left_over, n) AS left_over FROM open GROUP BY source),
+e AS (SELECT sum(w) AS w, max(left_over) AS left_over FROM (SELECT s.w, r.left_over FROM r JOIN s ON r.source IS NOT DISTINCT FROM s.source WHERE NOT r.capped)),
+t AS (SELECT s.source, s.source_size, CASE WHEN r.capped THEN 3.0::DOUBLE * s.source_size ELSE e.left_over / e.w * s.w END AS target FROM s JOIN r ON r.source IS NOT DISTINCT FROM s.source, e),
+a AS (SELECT d.doc_id, size, source_size, target, least(round(target)::BIGINT, 3 * source_size) AS quota, (sum(size) OVER (PARTITION BY d.source ORDER BY h, doc_id, size, rid) - size)::BIGINT AS place FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
+SELECT doc_id, size, source_size, target, (greatest(0, least(size, quota - place)) + greatest(0, least(size, quota - place - source_size)) + greatest(0, least(size, quota - place - 2 * source_size)))::BIGINT AS taken FROM a"""
+
+ORACLES: dict[str, str] = {"op1_quality_rules": _QUALITY, "op5_substrings": _SUBSTRINGS, "op7_mixing": _MIXING, "op8_nearest": _NEAREST}
