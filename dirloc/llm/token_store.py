@@ -12,8 +12,10 @@ chunks wherever they stand. Files of a store, all Parquet:
 Reading joins recipes with chunks, checks every chunk against its digest, every document against its root and its
 count, and the manifest against the recipes; any difference raises.
 
-Defined results: null and empty texts are the end id alone; null ids come first; rows with one doc_id each have their
-place, in the order of `row`; an empty table makes an empty store.
+Defined results: null and empty texts are the end id alone; very long texts are encoded whole, in chunks of bounded size;
+null ids come first; rows with one doc_id, equal or not, each have their place, in the order of `row`; a chunk that very
+many documents share is broadcast to them; an empty table makes an empty store; only id and text are read, so further
+columns, whatever their names, do not matter; ids are whole numbers (others fail in the cast).
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dirloc.llm import common, tokens
-from dirloc.plans import lineage
+from dirloc.plans import joins, lineage
 
 LEAST, MOST, MASK_BITS = 256, 4096, 10
 #: A block of the hash tree has so many documents.
@@ -138,7 +140,7 @@ def read(spark: SparkSession, path: str, *, with_ids: bool = False) -> DataFrame
     recipes, manifest = _recipes(spark, path), spark.read.parquet(f"{path}/manifest").select("part", F.col("start").alias("base"))
     placed = recipes.join(F.broadcast(manifest), "part").withColumn("start", F.col("base") + F.col("within"))
     asked = placed.select("doc_id", "row", "start", "n_tokens", "root", F.posexplode("digests").alias("pos", "digest"))
-    found = asked.join(spark.read.parquet(f"{path}/chunks"), "digest", "left")
+    found = joins.split(asked, spark.read.parquet(f"{path}/chunks"), ["digest"], how="left")
     docs = found.groupBy("doc_id", "row", "start", "n_tokens", "root").agg(F.sort_array(F.collect_list(F.struct("pos", "digest", "width", "data"))).alias("chunks"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
