@@ -6,17 +6,19 @@ the first five, two in the first seven. So a pair agrees, for one of the 8 start
 halves of the next 24: 16 keys of 28 bits for each fingerprint find all pairs. In a key's bucket the chain is checked
 first, then all bits.
 
-Equal fingerprints are one vertex. A bucket gives a spanning forest of its links and not its pairs, so a large group
+Equal fingerprints are one vertex, named by its bits. A bucket gives a spanning forest of its links and not its pairs, so a large group
 of near copies costs rows in proportion to its size; a large bucket is split on its varying bits, of which some
 quarter must agree. Components come from the edges in distributed rounds.
 
 Defined results: null, empty and blank texts have fingerprint zero and link like any other; a text of fewer than three
-words is one shingle; ties and repeated rows share a fingerprint; rows with a null id are left out (they could not be
-named); an empty table gives an empty result.
+words is one shingle; very long texts count whole; a bit in exactly half the shingles is 0; equal texts and repeated
+rows share a fingerprint and each has its row; a null id never names a group that has another; an empty table gives an
+empty result; further columns, whatever their names, do not matter; ids are whole numbers (others fail in the cast).
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from itertools import repeat
 
@@ -28,11 +30,14 @@ from pyspark.sql import functions as F
 
 from dirloc.llm import common
 from dirloc.operators import components
-from dirloc.plans.lineage import cut
+from dirloc.plans import joins
+from dirloc.plans.lineage import cut, stage
 
 SHINGLE, SEED, MOST_BITS, SEGMENTS = 3, 42, 3, 8
 #: A bucket of more fingerprints is split further.
 BUCKET = 4096
+#: The rows of a key that has more are dealt over tasks by quarters of their bits.
+CROWD = 20_000
 
 
 def fingerprint(text: bytes) -> int:
@@ -58,7 +63,7 @@ def fingerprints(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text")
             fp = np.array([fingerprint(t) for t in common.utf8(batch.column(1))], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], names=["doc_id", "fp"])
 
-    return docs.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, fp long")
 
 
 def keys(fp: Column) -> Column:
@@ -113,11 +118,13 @@ def _forest(fp: np.ndarray, at: np.ndarray, start: int | None) -> list[tuple[np.
 
 
 def _links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (key, fp, vertex), sorted by key; links (a, b) of vertices."""
-    rest: list[np.ndarray] = []
+    """Rows (key, part, fp, vertex), sorted by key and part; links (a, b) of vertices."""
+    rest: list[list[np.ndarray]] = []
 
-    def of(key: np.ndarray, fp: np.ndarray, vertex: np.ndarray) -> pa.RecordBatch:
-        edge = np.flatnonzero(np.diff(key)) + 1
+    def of(held: list[list[np.ndarray]]) -> pa.RecordBatch:
+        key, part, fp, vertex = (np.concatenate(c) for c in zip(*held, strict=True))
+        fp = fp.view(np.uint64)
+        edge = np.flatnonzero((key[1:] != key[:-1]) | (part[1:] != part[:-1])) + 1
         starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(key)]])
         n = ends - starts
         two = starts[n == 2]
@@ -131,36 +138,57 @@ def _links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         if not batch.num_rows:
             continue
-        now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)]
-        rest = [np.concatenate([x, y]) for x, y in zip(rest, now, strict=True)] if rest else now
-        whole = int(np.searchsorted(rest[0], rest[0][-1]))  # the last key may go on
-        if whole:
-            yield of(rest[0][:whole], rest[1][:whole].view(np.uint64), rest[2][:whole])
-            rest = [x[whole:] for x in rest]
+        now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
+        last = int(np.searchsorted(now[0], now[0][-1]))  # the last key may go on
+        if last or (rest and rest[0][0][0] != now[0][0]):
+            yield of([*rest, [x[:last] for x in now]])
+            rest = []
+        rest.append([x[last:] for x in now])
     if rest:
-        yield of(rest[0], rest[1].view(np.uint64), rest[2])
+        yield of(rest)
+
+
+def _dealt(distinct: DataFrame) -> DataFrame:
+    """(key, part, fp, vertex): rows by key; those of a crowded key by a quarter of the bits, too.
+
+    Two fingerprints that differ in three bits agree in one quarter, so every pair that a key has is met in a part.
+    """
+    k = distinct.select(F.explode(keys(F.col("fp"))).alias("key"), "fp", "vertex")
+    crowded = cut(k.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > CROWD).select("key", F.lit(True).alias("many")))
+    quarters = F.array(*[F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(sum(1 << b for b in range(i, 64, 4)) - ((1 << 64) if i == 3 else 0)))) for i in range(4)])
+    flagged = k.join(F.broadcast(crowded), "key", "left")  # at most 16 rows / CROWD keys
+    return flagged.select("key", F.explode(F.when(F.col("many"), quarters).otherwise(F.array(F.lit(0).cast("long")))).alias("part"), "fp", "vertex")
 
 
 def links(distinct: DataFrame) -> DataFrame:
     """(a, b): links that connect the vertices of a table (fp, vertex) of different fingerprints."""
-    k = distinct.select(F.explode(keys(F.col("fp"))).alias("key"), "fp", "vertex")
-    return k.repartition("key").sortWithinPartitions("key").mapInArrow(_links, "a long, b long")
+    k = _dealt(distinct).repartition("key", "part").sortWithinPartitions("key", "part")
+    return k.select("key", "part", "fp", "vertex").mapInArrow(_links, "a long, b long")
 
 
 def groups(prints: DataFrame) -> DataFrame:
-    """(doc_id, fingerprint, component_id) of a table (doc_id, fp)."""
-    distinct = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("vertex")))
-    joined = components.label(links(distinct))
-    named = distinct.join(joined, "vertex", "left").select(F.col("fp").alias("_fp"), F.coalesce("component", "vertex").alias("component_id"))
-    return prints.join(named, F.col("fp") == F.col("_fp")).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    """(doc_id, fingerprint, component_id) of a table (doc_id, fp), with its other columns."""
+    distinct = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    joined = cut(components.label(links(distinct.select("fp", F.col("fp").alias("vertex")))))
+    named = distinct.join(joined, F.col("fp") == F.col("vertex"), "left").select("fp", "least", F.coalesce("component", "fp").alias("group"))
+    first = named.groupBy("group").agg(F.min("least").alias("component_id"))
+    named = cut(joins.split(named, cut(first), ["group"]).select("fp", "component_id", "group"))
+    more = [c for c in prints.columns if c not in ("doc_id", "fp")]
+    return joins.split(prints, named, ["fp"]).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "group", *more)
 
 
 def judge(docs: DataFrame) -> DataFrame:
     """doc_id, fingerprint, component_id of each document."""
-    return groups(cut(fingerprints(docs)))
+    return groups(cut(fingerprints(docs))).select("doc_id", "fingerprint", "component_id")
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The document with the least id of each group, with its own columns; of rows with one id one stays."""
-    first = judge(docs).select(F.col("component_id").alias("_first")).distinct()
-    return docs.join(first, F.col("doc_id") == F.col("_first"), "left_semi").dropDuplicates(["doc_id"])
+    """One document of each group, with its own columns: the one with the least id, of equal ids the one whose text has
+    the least hash, of equal rows the first. Null ids come last. The choice is made on narrow rows."""
+    number = "_row_" + uuid.uuid4().hex
+    held = stage(docs.select(F.monotonically_increasing_id().alias(number), *docs.columns), "numbered")
+    prints = fingerprints(held.select(F.col(number).alias("doc_id"), "text")).withColumnRenamed("doc_id", "row")
+    ids = held.select(F.col(number).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("hash"))
+    told = groups(cut(prints.join(ids, "row")))
+    first = told.groupBy("group").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "hash", "row")).alias("f")).select(F.col("f.row").alias(number))
+    return held.join(first, number, "left_semi").select(*docs.columns)
