@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.llm import common
-from dirloc.plans.lineage import cut
+from dirloc.plans.lineage import cut, stage
 
 WINDOW = 5
 SYMBOLS = r"[^#*$%&|<>]+"
@@ -22,6 +22,8 @@ SYMBOLS = r"[^#*$%&|<>]+"
 MAX_HOST_RATE = 0.5
 #: Bounds of the prior's weight, in documents.
 PRIOR_WEIGHT = (2.0, 1e6)
+#: Bytes of hosts' names up to which the hosts turned away are broadcast.
+BROADCAST_BYTES = 8 << 20
 
 
 def _window_hashes(w: str) -> Column:
@@ -96,9 +98,11 @@ def judge(docs: DataFrame, *, doc_id: str = "doc_id", host: str = "source", text
 def keep_good(docs: DataFrame, *, host: str = "source", text: str = "text", max_host_rate: float = MAX_HOST_RATE) -> DataFrame:
     """The documents that pass, with their own columns.
 
-    The texts are measured twice, once for the hosts and once to filter, so that no text is shuffled.
+    The texts are measured once, and written beside their verdicts; no text is shuffled. The hosts turned away are
+    broadcast up to a checked size.
     """
-    rates = host_rates(measures(docs, text, keep=[F.col(host).alias("_host")]), "_host")
-    bad = rates.where(F.col("shrunk_rate") > max_host_rate).select(F.col("host").alias("_bad"))
-    measured = measures(docs, text, keep=[F.struct("*").alias("_row")]).where(~F.col("base_failed")).select("_row")
-    return measured.join(bad, F.col("_row")[host].eqNullSafe(F.col("_bad")), "left_anti").select("_row.*")
+    told = stage(measures(docs, text, keep=[F.struct("*").alias("_row"), F.col(host).alias("_host")]).select("_row", "_host", "base_failed"), "measured")
+    bad = cut(host_rates(told, "_host").where(F.col("shrunk_rate") > max_host_rate).select(F.col("host").alias("_bad")))
+    size = bad.agg(F.coalesce(F.sum(F.octet_length("_bad") + 16), F.lit(0))).first()[0]
+    bad = F.broadcast(bad) if size <= BROADCAST_BYTES else bad
+    return told.where(~F.col("base_failed")).join(bad, F.col("_host").eqNullSafe(F.col("_bad")), "left_anti").select("_row.*")
