@@ -137,7 +137,42 @@ def test_simhash(docs, rows):
     for i, x in zip(ids, fps, strict=True):
         fp_name[x] = min(fp_name.get(x, i), name[i])
     assert all(r.component_id == fp_name[int(r.fingerprint, 16)] for r in got)
-    assert sorted(r.doc_id for r in simhash.keep_first(docs).select("doc_id").collect()) == sorted({fp_name[x] for x in fps})
+    group = list(range(len(fps)))
+    for _ in ids:
+        for i, x in enumerate(fps):
+            for j, y in enumerate(fps):
+                if (x ^ y).bit_count() <= 3:
+                    group[i] = group[j] = min(group[i], group[j])
+    least = {}
+    for g, i in zip(group, ids, strict=True):
+        least[g] = min(least.get(g, i), i)
+    assert sorted(r.doc_id for r in simhash.keep_first(docs).select("doc_id").collect()) == sorted(least.values())
+
+
+def test_simhash_keeps_texts_that_share_an_id_or_have_none(spark):
+    a, b, c = ("alpha beta gamma delta", "one two three four five", "red green blue black white")
+    rows = [(1, a, "x"), (1, b, "x"), (1, b, "x"), (None, c, "x"), (None, c, "x"), (2, a, "x"), (None, b, "x")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _first string").repartition(3)
+    got = simhash.keep_first(df)
+    assert got.columns == df.columns and sorted(got.collect(), key=str) == sorted([(1, a, "x"), (1, b, "x"), (None, c, "x")], key=str)
+    told = simhash.judge(df.drop("_first").withColumn("_fp", F.lit(1))).collect()
+    assert len(told) == 7
+    assert {(r.doc_id, r.component_id) for r in told} == {(1, 1), (2, 1), (None, None), (None, 1)}
+
+
+def test_simhash_crowded_keys(spark, monkeypatch):
+    """Keys dealt by quarters lose no link."""
+    rng = np.random.default_rng(2)
+    base = int(rng.integers(1 << 62))
+    fps = sorted({base ^ sum(1 << int(b) for b in rng.choice(64, rng.integers(0, 5), replace=False)) for _ in range(300)})
+    x = np.array(fps, np.uint64)
+    df = spark.createDataFrame([(k, int(v)) for k, v in enumerate(x.view(np.int64))], "doc_id long, fp long")
+    want = {r.doc_id: r.component_id for r in simhash.groups(df).collect()}
+    monkeypatch.setattr(simhash, "CROWD", 8)
+    assert {r.doc_id: r.component_id for r in simhash.groups(df).collect()} == want
+    from dirloc.operators.components import least_label
+
+    assert [want[k] for k in range(len(fps))] == least_label(len(x), *np.nonzero(np.bitwise_count(x[:, None] ^ x[None]) <= 3)).tolist()
 
 
 def test_simhash_large_groups(spark, monkeypatch):
@@ -282,12 +317,9 @@ def test_nearest(spark):
     for i, q in ok:
         if i % 50 == 0:
             best = sorted((-int(q @ x), j) for j, x in ok if j != i)[:5]
-            want += [(i, -s) for s, _ in best]
-    got = nearest.search(df).collect()
-    unique = [r for r in got if r.query_id != 50]
-    assert sorted((r.query_id, r.score) for r in unique) == sorted(w for w in want if w[0] != 50)
-    for r in (r for r in unique if r.vec_id != 50):
-        assert int(dict(ok)[r.query_id] @ dict(ok)[r.vec_id]) == r.score
+            want += [(i, k + 1, j, -s) for k, (s, j) in enumerate(best)]
+    assert sorted(map(tuple, nearest.search(df).collect())) == sorted(want)  # ties to the smaller id, each row of id 50 by itself
+    assert sorted(map(tuple, nearest.search(df.withColumn("cell", F.lit(1)), pivots=40).collect())) == sorted(want)
     few = nearest.search(df.where("vec_id < 3")).collect()
     assert {(r.query_id, r.rank) for r in few} == {(0, 1), (0, 2)}
 
@@ -295,6 +327,16 @@ def test_nearest(spark):
 def test_nearest_bounds_rule_out_far_cells():
     p = np.array([[100.0, 0.0], [-100.0, 0.0]])
     assert nearest.needed({0: (5.0, 105.0)}, {0: (50, 5.0, 105.0), 1: (50, 5.0, 105.0)}, p, 5) == [(0, 0)]
+    # where a query's id has many rows of its own, its cell does not promise enough
+    assert nearest.needed({0: (5.0, 105.0)}, {0: (8, 5.0, 105.0), 1: (50, 5.0, 105.0)}, p, 5, 6) == [(0, 0), (0, 1)]
+
+
+def test_nearest_finds_neighbours_beside_copies_of_the_query(spark):
+    rows = [(50, [0.9, 0.0])] * 8 + [(i, [-0.9 + i / 1000, 0.01]) for i in range(1, 40)]
+    got = nearest.search(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), pivots=8).collect()
+    q, *_ = whole = [np.floor(256 * np.array(v, np.float32).astype(float)) for _, v in rows]
+    best = sorted((-int(q @ x), i) for (i, _), x in zip(rows, whole, strict=True) if i != 50)[:5]
+    assert sorted(map(tuple, got)) == sorted((50, k + 1, i, -s) for k, (s, i) in enumerate(best) for _ in range(8))
 
 
 def labelled(spark, n=600):
@@ -326,6 +368,37 @@ def test_toxicity_learns_spans(spark):
     assert toxicity.judge(docs, labels).where("score is null or score < 0 or score > 1").count() == 0
 
 
+def test_toxicity_scores_by_hand(spark):
+    """Scores and spans of whole texts from the fitted weights, word by word, in plain Python."""
+    docs, labels = labelled(spark, 200)
+    long = " ".join(["word1 word2\u0085x"] * 3000 + ["NASTYONE!"] + ["word3\u00a0word4"] * 500)
+    docs = docs.unionByName(spark.createDataFrame([(900, long, None, None, 0), (900, long, None, None, 0)], docs.schema)).withColumn("spans", F.lit(1)).withColumn("score", F.lit("x"))
+    m = toxicity.fit(common.labelled_sample(docs, labels, "toxic", 4, 2, toxicity.SAMPLE_ROWS))
+    got = toxicity.judge(docs, labels).collect()
+    assert sum(r.doc_id == 900 for r in got) == 2
+    text = {r.doc_id: r.text or "" for r in docs.collect()}
+    change = np.exp(m.change)
+    for r in got:
+        ws = text[r.doc_id].encode().split()
+        e = [float(sum(m.weights[f] for f in m.features(w.decode()))) for w in ws]
+        f = np.zeros((len(ws), 2))
+        b = np.ones((len(ws), 2))
+        for i, x in enumerate(e):
+            f[i] = (np.ones(2) if not i else f[i - 1] @ change) * [1, np.exp(x)]
+            f[i] /= f[i].sum()
+        for i in range(len(ws) - 2, -1, -1):
+            b[i] = change @ (b[i + 1] * [1, np.exp(e[i + 1])])
+            b[i] /= b[i].sum()
+        p = (f * b)[:, 1] / (f * b).sum(1) if ws else np.zeros(0)
+        top = float(np.clip(np.log(p.max() / (1 - p.max())), -10, 10)) if ws else -10.0
+        s = 1 / (1 + np.exp(-(np.array([top, np.log1p(p.sum()), 1]) @ m.curve)))
+        assert r.score == pytest.approx(s, abs=1e-6) and r.predicted == (r.score >= 0.3)
+        marked = [i for x in r.spans for i in range(x["first"], x["end"])]
+        assert marked == np.flatnonzero(p > 0.5).tolist()
+        for x in r.spans:
+            assert text[r.doc_id][x["begin"] : x["stop"]].encode().split() == ws[x["first"] : x["end"]]
+
+
 def test_messages_are_the_exact_marginals():
     rng = np.random.default_rng(6)
     lengths = np.array([3, 0, 5, 1])
@@ -350,13 +423,108 @@ def test_compression_quality(spark):
     assert len(got) == 601 and all(0 <= r.score <= 1 for r in got)
 
 
+def test_compression_by_hand(spark):
+    """Scores of whole texts by direct calls of the compressor; whole texts are learned from."""
+    import zstandard
+
+    docs, labels = labelled(spark, 300)
+    docs = docs.unionByName(spark.createDataFrame([(900, "word1 " * 20_000, None, None, 0), (900, "word1 " * 20_000, None, None, 0)], docs.schema)).withColumn("score", F.lit("x"))
+    rows = common.labelled_sample(docs, labels, "quality", 5, 0, 8000)
+    text = {r.doc_id: (r.text or "").encode() for r in docs.collect()}
+    assert sorted(t.encode() for t, _ in rows) == sorted(t for i, t in text.items() if i < 300 and zlib.crc32(str(i).encode()) % 5)
+    m = compression_quality.fit(rows)
+    size = lambda t, d: len(zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_dict_id=False).compress(t))
+    for r in compression_quality.judge(docs, labels).collect():
+        t = text[r.doc_id]
+        good, bad = size(t, m.good), size(t, m.bad)
+        x = 10 * np.array([(bad - good) / (len(t) + 1), (bad - good) / max(good, bad)])
+        assert r.score == pytest.approx(1 / (1 + np.exp(-(x @ m.weights[:2] + m.weights[2]))))
+
+
+def test_language_by_hand(spark):
+    """The weights by a dense run of the same learner, the predictions without kept sums."""
+    rows = [("the and of that this these", "en"), ("der und die ist das über", "de"), ("le la et les des été", "fr"), ("THE thing that was", "en"), ("nicht ein Haus", "de")] * 6
+    m = language.fit(rows)
+    langs, n = ["de", "en", "fr"], 4 * len(rows) // 5
+    share = lambda t: np.bincount([g for w in language._LETTERS.findall(t.lower()) for g in language.grams(w)], minlength=language.BUCKETS) / max(1, sum(len(language.grams(w)) for w in language._LETTERS.findall(t.lower())))
+    x = np.array([share(t) for t, _ in rows])
+    idf = np.log((1 + n) / (1 + (x[:n] > 0).sum(0))) + 1
+    x = np.column_stack([x * idf * language.SCALE, np.ones(len(x))])
+    z, q = np.zeros((x.shape[1], 3)), np.zeros((x.shape[1], 3))
+    weights = lambda: np.where(np.abs(z) <= language.L1, 0, -(z - np.sign(z) * language.L1) / ((language.BETA + np.sqrt(q)) / language.ALPHA + language.L2))
+    for _ in range(language.EPOCHS):
+        for v, (_, lang) in zip(x[:n], rows, strict=False):
+            w = weights()
+            p = np.exp(v @ w - (v @ w).max())
+            p /= p.sum()
+            p[langs.index(lang)] -= 1
+            g = v[:, None] * p
+            z += g - (np.sqrt(q + g * g) - np.sqrt(q)) / language.ALPHA * w
+            q += g * g
+    w = weights()
+    assert m.languages == langs and np.allclose(m.weights, w[:-1] * idf[:, None] * language.SCALE) and np.allclose(m.bias, w[-1])
+    texts = ["that house", "Das Über-Haus 12!", "l'été des", None, "12 #!", "² ½ ①", "\u3007\u2160", "the " * 30_000]
+    df = spark.createDataFrame([(i, t, "x", "x") for i, t in enumerate(texts)] + [(0, texts[0], "x", "x")], "doc_id long, text string, lang_pred string, score string")
+    got = language.predict(df, m).collect()
+    assert len(got) == len(texts) + 1
+    for r in got:
+        t = texts[r.doc_id]
+        if t is None or not any(c.isalpha() for c in t):
+            assert (r.lang_pred, r.score) == ("und", 0.0)
+            continue
+        s = (share(t) @ m.weights + m.bias) / m.temperature
+        p = np.exp(s - s.max()) / np.exp(s - s.max()).sum()
+        assert r.lang_pred == langs[int(p.argmax())] and r.score == pytest.approx(p.max())
+
+
 def test_language(spark, sf):
     docs = common.documents(spark, sf)
     got = language.judge(docs).join(docs.select("doc_id", "lang"), "doc_id").where("lang is not null and lang_pred != 'und'").collect()
     assert np.mean([r.lang == r.lang_pred for r in got if r.held_out]) > 0.95
-    odd = spark.createDataFrame([(1, None), (2, ""), (3, "12 #!"), (4, "é")], "doc_id long, text string")
-    model = language.fit([("the and of that this", "en"), ("der und die ist das", "de")] * 20)
-    assert [r.lang_pred for r in language.predict(odd, model).orderBy("doc_id").collect()][:3] == ["und"] * 3
+
+
+def test_every_language_is_learned(spark):
+    rows = [(i, f"text{i % 400} of its own", f"l{i % 400}") for i in range(1200)] + [(5, "rare tongue", "zz")]
+    got = language.sample(spark.createDataFrame(rows, "doc_id long, text string, lang string"), modulus=3, held=1, most=800)
+    usable = {r[2] for r in rows if zlib.crc32(str(r[0]).encode()) % 3 != 1}
+    assert {lang for _, lang in got} == usable and len(got) <= 2 * 2 * len(usable)
+
+
+def test_samples_are_bounded_rows(spark):
+    docs = spark.createDataFrame([(i % 3, f"text {i}") for i in range(90)], "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 1), (1, 0), (2, 1)], "doc_id long, quality int")
+    assert len(common.labelled_sample(docs, labels, "quality", 5, 0, 10)) <= 10
+
+
+def test_equal_rows_lose_equal_words(spark):
+    """Many equal rows of one id: lists do not grow with their number."""
+    words_ = " ".join(f"v{i}" for i in range(120))
+    rows = [(1, words_)] + [(2, "head " + words_)] * 40 + [(None, words_)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert {(r.doc_id, r.n_words, r.n_removed) for r in substrings.judge(df).collect()} == {(1, 120, 0), (2, 121, 120), (None, 120, 0)}
+    keyed = df.select("doc_id", F.xxhash64("doc_id", "text").alias("row"), "text")
+    assert [len(r.at) for r in substrings.removals(keyed).collect()] == [71]
+
+
+def test_stages_leave_clashing_columns_alone(spark):
+    text = " ".join(f"u{i}" for i in range(60))
+    names = ["_copies", "_id", "_first", "_row", "row", "at", "slot", "_d", "_m", "_t", "_host", "base_failed", "number"]
+    df = spark.createDataFrame([(i, text + f" {i} {i + 1} {i * 7}", "en", "s", len(text), *["x"] * len(names)) for i in range(5)], "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{n} string" for n in names))
+    for stage in (quality_rules.keep_good, simhash.keep_first, substrings.clean, mixing.mixed):
+        got = stage(df)
+        assert got.columns == df.columns and got.count() >= 1 and all(r[n] == "x" for r in got.collect() for n in names), stage
+    assert packing.pack(df).agg(F.countDistinct("doc_id")).first()[0] == 5
+
+
+def test_mix_ends_inside_a_document(spark):
+    """A source that is one long document gets its target to the word."""
+    big, small = "  " + " ".join(f"w{i}" for i in range(3000)) + "\n", "a b\tc"
+    df = spark.createDataFrame([(1, big, "en", "a", len(big))] + [(i, small, "en", "b", 5) for i in range(2, 400)], "doc_id long, text string, lang string, source string, n_chars long")
+    want = {r.source: r.n for r in mixing.judge(df).join(df.select("doc_id", "source"), "doc_id").groupBy("source").agg(F.sum("taken").alias("n")).collect()}
+    got = mixing.mixed(df).collect()
+    mine = {s: sum(len(words(r.text)) for r in got if r.source == s) for s in want}
+    assert mine == want and want["a"] < 3000
+    assert all(big.startswith(r.text) and r.n_chars == len(r.text) for r in got if r.source == "a")
 
 
 def test_pipeline_against_brute_force(spark, sf):
@@ -397,12 +565,19 @@ def test_pipeline_against_brute_force(spark, sf):
     mixed = step["mixing"](spark, clean, sf)
     taken = {r.doc_id: r for r in mixing.judge(clean).collect()}
     copies = {r.doc_id: r["count"] for r in mixed.groupBy("doc_id").count().collect()}
-    assert copies == {i: n for i, r in taken.items() if (n := r.taken // r.size + (2 * (r.taken % r.size) >= r.size))}
+    assert copies == {i: n for i, r in taken.items() if (n := -(-r.taken // r.size))}
+    words_of = {}
+    for r in mixed.collect():
+        words_of[r.doc_id] = words_of.get(r.doc_id, 0) + len(words(r.text))
+        assert left[r.doc_id][: len(words(r.text))] == words(r.text)
+    assert words_of == {i: r.taken for i, r in taken.items() if r.taken}
     assert mixed.columns == docs.columns
     pieces = step["packing"](spark, mixed, sf).collect()
-    assert {r.doc_id for r in pieces} == set(copies)
-    per = {}
-    for r in pieces:
-        per[r.doc_id] = per.get(r.doc_id, 0) + r.length
-    total = {r.doc_id: r.doc_tokens for r in pieces}
-    assert per == {i: copies[i] * total[i] for i in copies}
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(tokens.path())
+    whole = {}
+    for r in sorted(pieces, key=lambda r: r.start):
+        whole.setdefault((r.doc_id, r.row), []).extend(r.ids)
+    got = sorted((d, tuple(ids)) for (d, _), ids in whole.items())
+    assert got == sorted((r.doc_id, tuple(encoded(tok, r.text, 1).tolist())) for r in mixed.collect())
