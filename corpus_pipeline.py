@@ -1,7 +1,7 @@
 """The stages that make training sequences of raw documents.
 
 Each stage takes all that the one before kept. All but the last return the columns of documents; the last returns the
-pieces that documents are packed in.
+pieces that documents are packed in, with their ids and the row that each is of.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ def balanced(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs)
+    return packing.pack(docs, with_ids=True)
 
 
 STAGES = [("quality_rules", good), ("simhash", different), ("substrings", unrepeated), ("mixing", balanced), ("packing", packed)]
