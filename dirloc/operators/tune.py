@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.operators import local
+from dirloc.operators import split as splitting
 from dirloc.plans.lineage import cut
 
 #: Trials of a job.
@@ -35,6 +36,11 @@ def space(name: str) -> dict[str, tuple]:
     return SPACES[name]
 
 
+def split_of(det: DataFrame, truth: DataFrame) -> DataFrame:
+    """The parts that trials use: regions further apart than any reach that is tried."""
+    return splitting.by_separation(det, truth)
+
+
 def part(det: DataFrame, truth: DataFrame, splits: DataFrame, split: str) -> tuple[DataFrame, DataFrame]:
     """The detections and the truths of one part of split.by_separation()."""
     s = splits.where(F.col("split") == split)

@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from dirloc.operators import approaches, arcs, cells, density, evaluate, local, prep, split, summarize, trips, tune
+from dirloc.operators import approaches, arcs, cells, density, evaluate, fuzzy, local, prep, split, summarize, trips
 from dirloc.plans import metrics
 from dirloc.plans.lineage import cut
 from dirloc.sources import fixtures
@@ -69,9 +69,17 @@ def test_matching_equals_one_loop(world):
     got = evaluate.match(spark.createDataFrame(pred), truth).where("sign_id is not null").collect()
     assert {r.cluster_id: r.sign_id for r in got} == want
     assert len({r.sign_id for r in got}) == len(got)
-    for order in ("size", "best"):
-        m = evaluate.match(spark.createDataFrame(pred), truth, order=order).where("sign_id is not null").collect()
-        assert len({r.sign_id for r in m}) == len(m) == len({r.cluster_id for r in m})
+    frame = cut(spark.createDataFrame(pred))
+    c = evaluate.candidates(frame, truth).toPandas()
+    for order, turn in (("cluster_id", c.cluster_id), ("size", -c.n_points), ("best", 0 * c.cluster_id)):
+        taken, by_hand = set(), {}
+        for r in c.assign(turn=turn).sort_values(["turn", "score", "cluster_id", "sign_id"] if order == "best" else ["turn", "cluster_id", "score", "sign_id"]).itertuples():
+            if r.cluster_id not in by_hand and r.sign_id not in taken:
+                by_hand[r.cluster_id] = r.sign_id
+                taken.add(r.sign_id)
+        for one_task in (evaluate.ONE_TASK, 0):  # in one task, and by rounds alone
+            m = evaluate.match(frame, truth, order=order, one_task=one_task).where("sign_id is not null").collect()
+            assert {r.cluster_id: r.sign_id for r in m} == by_hand
 
 
 def test_north_is_torn_only_on_a_line(spark):
@@ -160,7 +168,7 @@ def test_funnel(spark, sf):
 def test_split_keeps_apart(world):
     _, det, truth = world
     s = cut(split.by_separation(det, truth))
-    assert split.violations(s, det).count() == 0
+    assert split.violations(s, det, truth).count() == 0
     assert s.groupBy("component").agg(F.countDistinct("split").alias("n")).where("n > 1").count() == 0
     share = {r.split: r.n_truth for r in split.report(s).where("sign_type is null and split is not null").collect()}
     assert sum(share.values()) == 200 and share["train"] > share["test"]
@@ -183,12 +191,42 @@ def test_fuzzy_never_exceeds_its_centres(world):
     assert max(map(len, by.values())) == 2
 
 
-def test_search_improves(world):
-    _, det, truth = world
-    s = cut(split.by_separation(det, truth))
-    h = tune.search(det, truth, s, "place_only", max_trials=24, batch=8)
-    assert len(h) == 24 and sum(x["best"] for x in h) == 1
-    assert max(x["validation_f1"] for x in h) > min(x["validation_f1"] for x in h)
+def fuzzy_by_hand(degrees, c, m, max_iter, min_impr):
+    """Memberships and centres one number at a time."""
+    import math
+
+    theta = [math.radians(d) for d in degrees]
+    turn = lambda x: x - 2 * math.pi * math.floor(x / (2 * math.pi))
+    gap = lambda t, mu: turn(t - mu + math.pi) - math.pi
+    centres, last, shares = [(j + 0.5) * 2 * math.pi / c for j in range(c)], None, []
+    for _ in range(max_iter):
+        shares = []
+        for t in theta:
+            d = [abs(gap(t, mu)) for mu in centres]
+            if min(d) < 1e-12:
+                u = [1.0 if x < 1e-12 else 0.0 for x in d]
+                u = [x / sum(u) for x in u]
+            else:
+                u = [1 / sum((x / y) ** (2 / (m - 1)) for y in d) for x in d]
+            shares.append(u)
+        cost = sum(u[j] ** m * gap(t, centres[j]) ** 2 for t, u in zip(theta, shares, strict=True) for j in range(c))
+        for j in range(c):
+            total = sum(u[j] ** m for u in shares)
+            if total > 0:
+                centres[j] = turn(centres[j] + sum(u[j] ** m * gap(t, centres[j]) for t, u in zip(theta, shares, strict=True)) / total)
+        if last is not None and abs(last - cost) < min_impr:
+            break
+        last = cost
+    return [max(range(c), key=lambda j: (round(u[j], 9), -j)) for u in shares]
+
+
+@pytest.mark.parametrize("c", [1, 2, 3])
+def test_fuzzy_by_hand(c):
+    rng = np.random.default_rng(8)
+    for m, impr in ((8.3, 0.482), (2.0, 1e-4), (1.5, 1e-3)):
+        for _ in range(6):
+            d = np.concatenate([rng.normal(rng.uniform(0, 360), 12, 9), rng.normal(rng.uniform(0, 360), 12, 5)]).round(2) % 360
+            assert fuzzy.fit(d, np.ones(len(d)), c=c, m=m, max_iter=60, min_impr=impr).tolist() == fuzzy_by_hand(d.tolist(), c, m, 60, impr)
 
 
 def test_agreement(spark):

@@ -1,14 +1,45 @@
 """The search of every approach, to the end of its patience, and its score on the test part."""
 
+import numpy as np
+import pytest
+
 from dirloc import queries
-from dirloc.operators import approaches
+from dirloc.operators import approaches, local, tune
+from dirloc.plans.lineage import cut
+from dirloc.sources import fixtures
 
 
 def test_every_approach_is_tuned_and_tested(spark, sf):
-    got = queries.tuned(spark, sf, patience=3).collect()
+    got = queries.tuned(spark, sf, patience=20).collect()
     assert {r.approach for r in got} == set(approaches.NAMES)
     for name in approaches.NAMES:
         h = sorted((r for r in got if r.approach == name), key=lambda r: r.trial)
         best = [r for r in h if r.best]
         assert len(best) == 1 and best[0].test_f1 is not None and all(r.test_f1 is None for r in h if not r.best)
-        assert len(h) - 1 - best[0].trial >= 3  # the search ended by patience
+        assert len(h) - 1 - best[0].trial >= 20  # the search ended by patience
+        assert max(r.validation_f1 for r in h) > min(r.validation_f1 for r in h)
+
+
+@pytest.mark.parametrize("name", approaches.NAMES)
+def test_a_trial_is_what_the_operators_give(spark, sf, name):
+    """Region by region in memory, against the whole parts through the DataFrame operators."""
+    from dirloc.operators import evaluate, summarize
+
+    d, t = queries.det(spark, sf, "rough"), cut(fixtures.truths(spark, sf, "rough"))
+    s = cut(tune.split_of(d, t))
+    trials = [approaches.PUBLISHED[name], *(p | {"min_pts": 2} for p in tune.random(tune.space(name), 2, seed=5))]
+    got = {(r.trial, r.split): (r.tp, r.fp, r.fn) for r in tune.evaluate_batch(tune.pack(d, t, s), name, [{k: v for k, v in p.items() if k != "min_pts"} for p in trials]).collect()}
+    for i, p in enumerate(trials):
+        dd, tt = map(cut, tune.part(d, t, s, "train"))
+        want = evaluate.score(summarize.predict(cut(approaches.run(name, dd, **p)), dd), tt).first()
+        assert got[i, "train"] == (want.tp, want.fp, want.fn)
+
+
+def test_pairs_of_a_region(monkeypatch):
+    """Listed block by block, as from the whole matrix."""
+    monkeypatch.setattr(local.Region, "ROWS", 7)
+    rng = np.random.default_rng(1)
+    xy, d = rng.uniform(0, 90_000, (60, 2)), rng.uniform(0, 360, 60)
+    r = local.Region(np.arange(60), xy, d, np.zeros((0, 4)))
+    i, j = np.nonzero(np.triu(((xy[:, None] - xy[None]) ** 2).sum(2) <= 25_000**2, 1))
+    assert sorted(map(sorted, zip(r.a.tolist(), r.b.tolist(), strict=True))) == sorted(map(sorted, zip(i.tolist(), j.tolist(), strict=True)))
