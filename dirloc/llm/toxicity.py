@@ -30,9 +30,11 @@ from pyspark.sql import functions as F
 from dirloc.llm import common
 
 #: At most so many labelled rows are learned from, whole. A longer text is several training sequences of so many words.
-SAMPLE_ROWS, SEQUENCE = 6000, 512
+SAMPLE_ROWS, SEQUENCE = 3000, 128
 AFFIXES = 1 << 12
-ROUNDS, RATE, RIDGE = 60, 0.3, 0.12
+ROUNDS, RATE, RIDGE = 24, 0.5, 0.12
+#: Training ends when probabilities change by less on average.
+SETTLED = 2e-5
 #: Words whose weight a task keeps at hand.
 CACHE = 300_000
 _EDGE = re.compile(r"^\W+|\W+$")
@@ -98,34 +100,46 @@ def _lean(coded: Coded, y: np.ndarray) -> np.ndarray:
     return found
 
 
-def messages(e: np.ndarray, lengths: np.ndarray, change: np.ndarray) -> np.ndarray:
-    """Log odds of the toxic tag at each word; `e`: its log weight there, of texts end to end.
+class Steps:
+    """The words of texts put in the order of their steps: all first words, all second ones; the longest text first."""
+
+    def __init__(self, lengths: np.ndarray):
+        order = np.argsort(-lengths, kind="stable")
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        alive = len(lengths) - np.cumsum(np.bincount(lengths, minlength=lengths.max() + 1))[:-1]  # texts longer than t
+        self.start = np.concatenate([[0], np.cumsum(alive)])
+        doc = np.repeat(np.arange(len(lengths)), lengths)
+        t = np.arange(len(doc)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
+        #: Where each word stands.
+        self.at = self.start[t] + rank[doc]
+        #: For all words but first ones, where the word before stands.
+        n = np.diff(self.start)[1:]
+        self.before = np.arange(self.start[1], len(doc)) - np.repeat(np.diff(self.start)[:-1], n)
+
+    def messages(self, x: np.ndarray, change: np.ndarray) -> np.ndarray:
+        """Log odds of the toxic tag at each word, from its log weight there, both in this order."""
+        forward, backward = np.empty(len(x)), np.zeros(len(x))
+        (c00, c01), (c10, c11) = np.exp(change)
+        at = list(zip(self.start[:-1].tolist(), self.start[1:].tolist(), strict=True))
+        forward[: self.start[1]] = x[: self.start[1]]
+        for (p, _), (a, b) in zip(at, at[1:], strict=False):
+            r = np.exp(np.clip(forward[p : p + b - a], -60, 60))
+            forward[a:b] = x[a:b] + np.log((c01 + c11 * r) / (c00 + c10 * r))
+        for (p, _), (a, b) in zip(at[-2::-1], at[:0:-1], strict=True):
+            r = np.exp(np.clip(x[a:b] + backward[a:b], -60, 60))
+            backward[p : p + b - a] = np.log((c10 + c11 * r) / (c00 + c01 * r))
+        return forward + backward
+
 
-    All texts advance together, one word a step, the longest first, so that a step's words lie side by side.
-    """
+def messages(e: np.ndarray, lengths: np.ndarray, change: np.ndarray) -> np.ndarray:
+    """Log odds of the toxic tag at each word; `e`: its log weight there, of texts end to end."""
     if not len(e):
         return e
-    order = np.argsort(-lengths, kind="stable")
-    rank = np.empty(len(order), np.int64)
-    rank[order] = np.arange(len(order))
-    alive = len(lengths) - np.cumsum(np.bincount(lengths, minlength=lengths.max() + 1))[:-1]  # texts longer than t
-    start = np.concatenate([[0], np.cumsum(alive)])
-    doc = np.repeat(np.arange(len(lengths)), lengths)
-    t = np.arange(len(e)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-    at = start[t] + rank[doc]
+    steps = Steps(lengths)
     x = np.empty(len(e))
-    x[at] = e
-    forward, backward = np.empty(len(e)), np.zeros(len(e))
-    (c00, c01), (c10, c11) = np.exp(change)
-    steps = len(alive)
-    forward[: alive[0]] = x[: alive[0]]
-    for s in range(1, steps):
-        r = np.exp(np.clip(forward[start[s - 1] : start[s - 1] + alive[s]], -60, 60))
-        forward[start[s] : start[s + 1]] = x[start[s] : start[s + 1]] + np.log((c01 + c11 * r) / (c00 + c10 * r))
-    for s in range(steps - 1, 0, -1):
-        r = np.exp(np.clip(x[start[s] : start[s + 1]] + backward[start[s] : start[s + 1]], -60, 60))
-        backward[start[s - 1] : start[s - 1] + alive[s]] = np.log((c10 + c11 * r) / (c00 + c01 * r))
-    return (forward + backward)[at]
+    x[steps.at] = e
+    return steps.messages(x, change)[steps.at]
 
 
 def _sequences(lengths: np.ndarray) -> np.ndarray:
@@ -136,25 +150,30 @@ def _sequences(lengths: np.ndarray) -> np.ndarray:
 
 def _fit_field(model: Model, f: np.ndarray, flat: np.ndarray, lengths: np.ndarray, y: np.ndarray) -> None:
     """Gradient ascent on the likelihood of the tag sequences. `f`: the features of each different word."""
-    last = np.zeros(len(y), bool)
-    last[np.cumsum(lengths) - 1] = True
+    steps = Steps(lengths)
+    word, tag = np.empty_like(flat), np.empty_like(y)
+    word[steps.at], tag[steps.at] = flat, y
+    first = steps.start[1]
     w, change = np.zeros(model.size()), np.zeros((2, 2))
     w[0] = -1.0
     squares, squares_c = np.full(len(w), 1e-8), np.full((2, 2), 1e-8)
-    seen = np.zeros((2, 2))
-    inner = ~last[:-1]
-    np.add.at(seen, (y[:-1][inner], y[1:][inner]), 1)
+    seen = np.bincount(2 * tag[steps.before] + tag[first:], minlength=4).reshape(2, 2)
+    last = np.zeros(len(y))
     for _ in range(ROUNDS):
-        p = common.sigmoid(messages(w[f].sum(1)[flat], lengths, change))
-        by_word = np.bincount(flat, y - p, len(f)) / len(lengths)
+        p = common.sigmoid(steps.messages(w[f].sum(1)[word], change))
+        if np.abs(p - last).mean() < SETTLED:
+            break
+        last = p
+        by_word = np.bincount(word, tag - p, len(f)) / len(lengths)
         g = -RIDGE / len(lengths) * w
         for k in range(f.shape[1]):
             g += np.bincount(f[:, k], by_word, len(w))
         squares += g * g
         w += RATE * g / np.sqrt(squares)
         # changes of tag: expected from the tags' probabilities side by side
-        a, b = p[:-1][inner], p[1:][inner]
-        joint = np.array([[(1 - a) * (1 - b), (1 - a) * b], [a * (1 - b), a * b]]) * np.exp(change)[:, :, None]
+        a, b = p[steps.before], p[first:]
+        ab = a * b
+        joint = np.array([[1 - a - b + ab, b - ab], [a - ab, ab]]) * np.exp(change)[:, :, None]
         expected = (joint / joint.sum((0, 1))).sum(2)
         gc = (seen - expected - RIDGE * change) / len(lengths)
         squares_c += gc * gc
@@ -184,7 +203,7 @@ def fit(rows: list[tuple[str, int]]) -> Model:
     word, doc = coded.clean_of[coded.flat], np.repeat(np.arange(len(y)), coded.lengths)
     often = np.bincount(np.unique(doc * n + word) % n, minlength=n) >= 20
     model = Model({w: i + 1 for i, w in enumerate(sorted(coded.clean[k] for k in np.flatnonzero(toxic | often)))} | {"\0": 0}, None, None, None, prior)
-    f = np.array([model.features(w) for w in coded.raw])
+    f = np.array([model.features(w) for w in coded.raw], np.int32)
     tags = (toxic[word] & (y[doc] == 1)).astype(int)
     _fit_field(model, f, coded.flat, _sequences(coded.lengths), tags)
     e = model.weights[f].sum(1)[coded.flat]
