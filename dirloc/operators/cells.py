@@ -101,8 +101,8 @@ class Cells:
     def linked(self, pairs: DataFrame, points: DataFrame) -> DataFrame:
         """(a, b): the pairs of cells (a, b, ma, mb) that have points (cell, place) within reach of each other."""
         few = self.met(pairs.where(F.col("ma") * F.col("mb") <= DIRECT), points).select("a", "b").distinct()
-        many = cut(pairs.where(F.col("ma") * F.col("mb") > DIRECT).select("a", "b"))
-        return few if many.isEmpty() else few.unionByName(self._halved(many, points))
+        many = pairs.where(F.col("ma") * F.col("mb") > DIRECT).select("a", "b")
+        return few if many.isEmpty() else few.unionByName(self._halved(cut(many), points))
 
     def _halved(self, pairs: DataFrame, points: DataFrame) -> DataFrame:
         here = pairs.select(F.col("a").alias("cell")).union(pairs.select("b")).distinct()

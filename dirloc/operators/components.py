@@ -97,7 +97,8 @@ def label(edges: DataFrame, a: str = "a", b: str = "b", *, local: bool = True, s
         if not n:
             break
         if local and n <= min(small, BLOCK):
-            moves.append((cut(e.coalesce(1).mapInArrow(_contract, "a long, b long")), n))
+            last = e.coalesce(1).mapInArrow(_contract, "a long, b long")
+            moves.append((cut(last) if moves else last, n))
             break
         # every vertex points at its least neighbour, if that is less than itself
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -118,5 +119,6 @@ def label(edges: DataFrame, a: str = "a", b: str = "b", *, local: bool = True, s
     out = moves[-1][0]
     for move, n in reversed(moves[:-1]):
         out = cut(_follow(move, "b", out, n).unionByName(out).groupBy("a").agg(F.min("b").alias("b")))
-    roots = out.select(F.col("b").alias("a"), "b").distinct()
-    return out.unionByName(roots).groupBy("a").agg(F.min("b").alias("component")).withColumnRenamed("a", "vertex")
+    # with the roots themselves
+    named = out.select(F.explode(F.array("a", "b")).alias("vertex"), F.col("b").alias("component"))
+    return named.groupBy("vertex").agg(F.min("component").alias("component"))

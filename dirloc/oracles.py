@@ -6,7 +6,7 @@ import math
 from collections.abc import Callable, Iterable
 
 from dirloc import queries as q
-from dirloc.functions import angles
+from dirloc.functions import angles, geo
 from dirloc.operators.approaches import PUBLISHED
 from dirloc.operators.cells import Cells
 from dirloc.sources import fixtures as fx
@@ -268,6 +268,10 @@ ORACLES: dict[str, str] = {
     "pixel_error_curve": f"SELECT d AS dist_m, e AS error_px, round(d * e / ({q.PIXELS_PER_METRE}::DOUBLE / d - e), 6) AS off_m FROM (SELECT DISTINCT l_quantity::BIGINT AS d FROM lineitem), (SELECT unnest(range(1, 6)) AS e)",
     "circ_gap_pairs": "SELECT a, b, (180 - abs(180 - abs(a - b) % 360))::BIGINT AS circ, abs(a - b)::BIGINT AS lin, floor(((a + 5) % 360) / 10)::BIGINT AS sector_a, ((a + 180) % 360)::BIGINT AS opposite_a FROM (SELECT unnest(range(0, 360, 10)) AS a), (SELECT unnest(range(0, 360, 10)) AS b)",
     "chord_table": "SELECT a, round(2 * sin(radians(a) / 2), 6) AS chord, round(11.0::DOUBLE / (2 * sin(radians(a) / 2)), 6) AS balance FROM (SELECT unnest(range(1, 181)) AS a)",
+    "unit_points": "SELECT a, round(cos(radians(a)), 6) AS x, round(sin(radians(a)), 6) AS y, round(sqrt(pow(cos(radians(a)) - 1, 2) + pow(sin(radians(a)), 2)), 6) AS chord FROM (SELECT unnest(range(0, 360)) AS a)",
+    "projected": _with(_base(), f"""SELECT sign_id, round(lat, 6) AS lat, round(lon, 6) AS lon, x_mm, y_mm, round(2 * {geo.EARTH_M} * asin(sqrt(pow(sin(radians(lat - {q.LAT0}) / 2), 2) + cos(radians({q.LAT0})) * cos(radians(lat)) * pow(sin(radians(lon - {q.LON0}) / 2), 2))), 3) AS far_m
+FROM (SELECT *, degrees(y_mm / 1000.0 / {geo.EARTH_M}) + {q.LAT0} AS lat, degrees(x_mm / 1000.0 / {geo.EARTH_M}) / cos(radians({q.LAT0})) + {q.LON0} AS lon FROM truths)"""),
+    "centre_errors": _with(_base() + ",\n" + _CIRCULAR, "SELECT cluster_id, round(avg(x_mm), 6) AS x_mm, round(avg(y_mm), 6) AS y_mm, round(stddev_samp(x_mm) / sqrt(count(*)), 6) AS x_mm_stderr, round(stddev_samp(y_mm) / sqrt(count(*)), 6) AS y_mm_stderr FROM c WHERE cluster_id IS NOT NULL GROUP BY cluster_id"),
     "wind_rose_junction": _with(_base(), "SELECT kind, sector, count(id) AS n FROM (SELECT kind, unnest(range(0, 36)) AS sector FROM (SELECT DISTINCT kind FROM truths WHERE kind IN (0, 1))) LEFT JOIN (SELECT id, kind, floor(((d.dir + 5) % 360) / 10)::BIGINT AS sector FROM det d JOIN truths ON planted_sign = sign_id) USING (kind, sector) GROUP BY ALL"),
     "eps_pairs": _with(_base(), f"SELECT a.id AS a, b.id AS b, {_D2}::BIGINT AS d2 FROM det a JOIN det b ON a.sign_type = b.sign_type AND a.id < b.id AND {_near(3.9)}"),
     **{n: _with(_base() + ",\n" + c, "SELECT id, sign_type, cluster_id FROM c") for n, c in _CLUSTERS.items()},

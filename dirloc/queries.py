@@ -22,6 +22,8 @@ CONFIDENCES = list(range(60, 101, 4))
 DISTANCES = [5, 10, 15, 20, 25, 30, 35, 40, 45, 50]
 PERCENTS = [5, 10, 25, 50, 75, 90, 95, 99, 100]
 COMMON_EPS = 10.7
+#: Where the plane's origin is taken to be.
+LAT0, LON0 = 57.0, 10.0
 SECTOR_NUMBERS = [8, 12, 18, 36, 72]
 OUTLIER_DEGREES = 30.0
 DETECTION = ["id", "sign_type", "planted_sign", "conf_pct", "dist_m", "x_mm", "y_mm", "dir"]
@@ -95,6 +97,29 @@ def chord_table(spark, sf):
     return spark.range(1, 181).select(F.col("id").alias("a")).select("a", F.round(angles.chord_of(a), 6).alias("chord"), F.round(11.0 / angles.chord_of(a), 6).alias("balance"))
 
 
+def unit_points(spark, sf):
+    """Directions as points of the unit circle; the straight distance of each to that of 0 degrees."""
+    x, y = angles.unit(F.col("a"))
+    return spark.range(0, 360).select(F.col("id").alias("a"), x.alias("x"), y.alias("y")).select("a", *r6("x", "y"), F.round(F.sqrt((F.col("x") - 1) * (F.col("x") - 1) + F.col("y") * F.col("y")), 6).alias("chord"))
+
+
+def projected(spark, sf):
+    """Signs' places as latitude and longitude, projected back, and their great-circle distance from the plane's origin."""
+    t = fixtures.truths(spark, sf)
+    lat, lon = geo.to_latlon(F.col("x_mm"), F.col("y_mm"), LAT0, LON0)
+    t = t.select("sign_id", lat.alias("lat"), lon.alias("lon"))
+    x, y = geo.to_plane(F.col("lat"), F.col("lon"), LAT0, LON0)
+    far = geo.haversine(F.lit(LAT0), F.lit(LON0), F.col("lat"), F.col("lon"))
+    return t.select("sign_id", *r6("lat", "lon"), x.alias("x_mm"), y.alias("y_mm"), F.round(far, 3).alias("far_m"))
+
+
+def centre_errors(spark, sf):
+    """Centres of the circular approach's clusters with their standard errors."""
+    d = det(spark, sf)
+    met = d.join(approaches.run("place_then_circular", d).where("cluster_id is not null").select("id", "cluster_id"), "id")
+    return summarize.centre(met, ["cluster_id"], stderr=True).select("cluster_id", *r6("x_mm", "y_mm", "x_mm_stderr", "y_mm_stderr"))
+
+
 def wind_rose_junction(spark, sf):
     d = fixtures.detections(spark, sf).join(fixtures.truths(spark, sf).where("kind in (0, 1)").select(F.col("sign_id").alias("planted_sign"), "kind"), "planted_sign")
     return summarize.wind_rose(d, ["kind"])
@@ -401,6 +426,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "pixel_error_curve": pixel_error_curve,
     "circ_gap_pairs": circ_gap_pairs,
     "chord_table": chord_table,
+    "unit_points": unit_points,
+    "projected": projected,
+    "centre_errors": centre_errors,
     "wind_rose_junction": wind_rose_junction,
     "eps_pairs": eps_pairs,
     **{n: partial(cluster, name=n) for n in approaches.NAMES},
