@@ -47,7 +47,7 @@ def _loop(keys: list[str]) -> Callable[[Iterator[pd.DataFrame]], Iterator[pd.Dat
         held = [b for b in batches if len(b)]
         if not held:
             return
-        c = pd.concat(held).sort_values([*keys, "turn", "score", "cluster_id", "sign_id"], kind="stable").reset_index(drop=True)
+        c = pd.concat(held).sort_values([*keys, "turn", "tie", "score", "cluster_id", "sign_id"], kind="stable").reset_index(drop=True)
         runs = list(c[keys].itertuples(index=False, name=None)) if keys else [()] * len(c)
         preds, truths, won = set(), set(), []
         for i, (k, p, t) in enumerate(zip(runs, c["cluster_id"].tolist(), c["sign_id"].tolist(), strict=True)):
@@ -72,9 +72,10 @@ def match(pred: DataFrame, truth: DataFrame, max_dist: float = MAX_DIST, *, orde
     c = candidates(pred, truth, max_dist, keys=keys)
     turn = {"cluster_id": F.col("cluster_id").cast("long"), "size": -F.col("n_points").cast("long"), "best": F.lit(0).cast("long")}[order]
     columns = [*keys, "cluster_id", "sign_id", "d_ang", "d_loc_m", "score"]
-    left = cut(c.select(*columns, turn.alias("turn")))
+    tie = F.lit(0).cast("long") if order == "best" else F.col("cluster_id").cast("long")
+    left = cut(c.select(*columns, turn.alias("turn"), tie.alias("tie")))
     won = None
-    first = F.min(F.struct("turn", "score", "cluster_id", "sign_id"))
+    first = F.min(F.struct("turn", "tie", "score", "cluster_id", "sign_id"))
     while (n := left.count()) > one_task:
         by_pred = left.groupBy(*keys, "cluster_id").agg(first.alias("f")).select(*keys, "f.*")
         by_truth = left.groupBy(*keys, "sign_id").agg(first.alias("f")).select(*keys, "f.*")
