@@ -32,10 +32,13 @@ from dirloc.plans.lineage import cut
 
 #: About so many documents are learned from, whole, in equal parts of the languages; at least about one of each.
 SAMPLE_ROWS = 4000
+#: Counts of so many languages are broadcast; those of more are joined by shuffle.
+BROADCAST_LANGUAGES = 100_000
 BUCKETS = 1 << 15
 ALPHA, BETA, L1, L2, EPOCHS, SCALE = 0.3, 1.0, 2e-4, 1e-4, 3, 20.0
 CACHE = 300_000
 _LETTERS = regex.compile(r"\p{L}+")
+_SIGNS = ".,;:!?\"'()"
 
 
 class _Buckets(dict):
@@ -53,7 +56,14 @@ _bucket = _Buckets()
 
 def grams(word: str) -> list[int]:
     w = f"\2{word}\3"
-    return [_bucket[g] for g in (*word, *map("".join, zip(w, w[1:])), *map("".join, zip(w, w[1:], w[2:])))]  # noqa: B905  ends differ
+    n = len(w)
+    return list(map(_bucket.__getitem__, [*w, *[w[i : i + 2] for i in range(n - 1)], *[w[i : i + 3] for i in range(n - 2)]]))
+
+
+def letters(word: str) -> list[str]:
+    """The runs of letters of a word in lower case."""
+    w = word.strip(_SIGNS)
+    return [w] if w.isalpha() else _LETTERS.findall(w)
 
 
 def _sparse(text: str, memo: dict[str, list[int]]) -> tuple[np.ndarray, np.ndarray]:
@@ -72,6 +82,53 @@ class Model:
     temperature: float
 
 
+class Sums:
+    """Sums of the weights of texts' n-grams; a task keeps those of words that it has met, up to a bound.
+
+    Words that differ in case or signs share them. What a batch has not met yet is summed at once.
+    """
+
+    def __init__(self, weights: np.ndarray):
+        self.weights = np.column_stack([weights, np.ones(len(weights))])  # the last column counts
+        self._empty()
+
+    def _empty(self) -> None:
+        self.rows: dict[bytes, int] = {}  # of words as they stand
+        self.keys: dict[str, int] = {"": 0}  # of their letters
+        self.table = np.zeros((1, self.weights.shape[1]))
+
+    def _add(self, words: set[bytes]) -> None:
+        flat, starts, n = [], [], len(self.table)
+        for w in words:
+            parts = letters(w.decode().lower())
+            key = parts[0] if len(parts) == 1 else " ".join(parts)
+            row = self.keys.get(key)
+            if row is None:
+                row = self.keys[key] = n + len(starts)
+                starts.append(len(flat))
+                for p in parts:
+                    flat += grams(p)
+            self.rows[w] = row
+        if starts:
+            self.table = np.concatenate([self.table, np.add.reduceat(self.weights[flat], starts)])
+
+    def of(self, texts: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
+        """Of each text the sums, and how many n-grams it has."""
+        if len(self.rows) > CACHE:
+            self._empty()
+        words = [w for t in texts for w in t]
+        at = list(map(self.rows.get, words))
+        if None in at:
+            self._add({w for w, i in zip(words, at, strict=True) if i is None})
+            at = list(map(self.rows.__getitem__, words))
+        lengths = np.fromiter(map(len, texts), np.int64, len(texts))
+        out = np.zeros((len(texts), self.table.shape[1]))
+        some = np.flatnonzero(lengths)
+        if len(some):
+            out[some] = np.add.reduceat(self.table[at], (np.cumsum(lengths) - lengths)[some])
+        return out[:, :-1], out[:, -1]
+
+
 def fit(rows: list[tuple[str, str]]) -> Model:
     """Four fifths of the rows, in their random order, teach the weights; the rest teaches the temperature."""
     languages = sorted({lang for _, lang in rows})
@@ -127,10 +184,13 @@ def sample(docs: DataFrame, *, modulus: int, held: int, most: int = SAMPLE_ROWS)
     """
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (common.remainder("doc_id", modulus) != held))
     counts = cut(known.groupBy(F.col("lang").alias("_lang")).agg(F.count("*").alias("_n"), F.min(F.xxhash64("doc_id")).alias("_first")))
-    each = max(1, most // max(1, counts.count()))
-    drawn = known.select(F.col("lang").alias("_lang"), F.xxhash64("doc_id").alias("_h"), F.xxhash64("text").alias("_t"), F.col("text").alias("_text")).join(counts, "_lang")
+    n = max(1, counts.count())
+    each = max(1, most // n)
+    few = F.broadcast(counts) if n <= BROADCAST_LANGUAGES else counts
+    drawn = known.select(F.col("lang").alias("_lang"), F.xxhash64("doc_id").alias("_h"), F.col("text").alias("_text")).join(few, "_lang")
     drawn = drawn.where((F.pmod("_h", F.lit(1 << 20)) * F.col("_n") < F.lit((1 << 20) * each)) | (F.col("_h") == F.col("_first")))
-    got = drawn.select("_h", "_t", "_text", "_lang").orderBy("_h", "_t").limit(2 * each * max(1, counts.count())).toPandas()  # repeated ids cannot add more
+    drawn = drawn.select("_h", F.xxhash64("_text").alias("_t"), "_text", "_lang")
+    got = drawn.orderBy("_h", "_t").limit(2 * each * n).toPandas()  # repeated ids cannot add more
     return list(zip(got["_text"], got["_lang"], strict=True))
 
 
@@ -140,52 +200,19 @@ def predict(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
-        k = len(m.languages)
-        rows: dict[bytes | str, int] = {}  # of words as they stand, and of their letters in lower case
-        table = np.zeros((CACHE, k + 1))
-        used = 0
-
-        def value(letters: str) -> np.ndarray:
-            g = grams(letters)
-            return np.append(m.weights[g].sum(0), len(g))
-
-        def row(w: bytes) -> int:
-            """The row of the table with a word's sums; words that differ in case or signs share it."""
-            nonlocal used
-            parts = _LETTERS.findall(w.decode().lower())
-            key = parts[0] if len(parts) == 1 else " ".join(parts)
-            if key not in rows:
-                table[used] = sum((value(p) for p in parts), np.zeros(k + 1))
-                rows[key] = used
-                used += 1
-            rows[w] = rows[key]
-            return rows[w]
-
+        sums = Sums(m.weights)
         for batch in common.pieces(batches, 1):
-            langs, scores = [], []
-            for t in common.utf8(batch.column(1)):
-                total, at = np.zeros(k + 1), []
-                for w in t.split():
-                    i = rows.get(w)
-                    if i is None:
-                        if len(rows) >= 2 * CACHE or used >= CACHE:
-                            total += table[at].sum(0)
-                            at = []
-                            rows.clear()
-                            used = 0
-                        i = row(w)
-                    at.append(i)
-                total += table[at].sum(0)
-                if not k or not total[k]:
-                    langs.append("und")
-                    scores.append(0.0)
-                    continue
-                s = (total[:k] / total[k] + m.bias) / m.temperature
-                p = np.exp(s - s.max())
-                best = int(p.argmax())
-                langs.append(m.languages[best])
-                scores.append(float(p[best] / p.sum()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "lang_pred", "score"])
+            n = batch.num_rows
+            total, grams_of = sums.of([t.split() for t in common.utf8(batch.column(1))])
+            langs, scores = np.full(n, "und", object), np.zeros(n)
+            some = np.flatnonzero(grams_of) if m.languages else np.zeros(0, int)
+            if len(some):
+                s = (total[some] / grams_of[some, None] + m.bias) / m.temperature
+                p = np.exp(s - s.max(1, keepdims=True))
+                best = p.argmax(1)
+                langs[some] = np.array(m.languages, object)[best]
+                scores[some] = p[np.arange(len(some)), best] / p.sum(1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores)], names=["doc_id", "lang_pred", "score"])
 
     return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
