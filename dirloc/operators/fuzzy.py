@@ -51,6 +51,31 @@ def fit(directions: np.ndarray, weights: np.ndarray, *, c: int, m: float, max_it
     return u.argmax(1)
 
 
+def fit_many(directions: np.ndarray, group: np.ndarray, *, c: int, m: float, max_iter: int, min_impr: float) -> np.ndarray:
+    """As fit() for each group (numbered from 0) by itself, with even centres and all weights 1, all groups at once."""
+    theta = np.radians(directions.astype(float))
+    n = int(group.max()) + 1
+    mu = np.tile((np.arange(c) + 0.5) * 2 * np.pi / c, (n, 1))
+    last, out = np.full(n, np.nan), np.zeros(len(theta), int)
+    at = np.arange(len(theta))
+    for _ in range(max_iter):
+        g = group[at]
+        delta = _wrap(theta[at][:, None] - mu[g])
+        u = membership(np.abs(delta), m)
+        out[at] = u.argmax(1)
+        um = u**m
+        objective = np.bincount(g, (um * delta**2).sum(1), n)
+        for j in range(c):
+            total = np.bincount(g, um[:, j], n)
+            step = np.bincount(g, um[:, j] * delta[:, j], n)
+            mu[:, j] = _wrap(mu[:, j] + np.where(total > 0, step / np.where(total > 0, total, 1), 0)) % (2 * np.pi)
+        at = at[~(np.abs(last - objective) < min_impr)[g]]
+        last = objective
+        if not len(at):
+            break
+    return out
+
+
 def membership(gap: np.ndarray, m: float) -> np.ndarray:
     """Of each direction in each centre; a direction on a centre belongs to it alone, or evenly to all it is on."""
     on = gap < 1e-12

@@ -89,27 +89,42 @@ def match(pred: list[tuple[int, float, float, float]], truth: np.ndarray, max_di
     return out
 
 
-class Region:
-    """Detections and truths of a region, for many trials: pairs that any trial's reach can hold are listed once."""
+class Regions:
+    """Detections and truths of regions that lie apart, end to end, for many trials at once over all of them.
+
+    Pairs that any trial's reach can hold are listed once, region by region; a region is (ids, places, directions, truths,
+    part), a truth being a row of id, x, y and direction.
+    """
 
     #: Metres up to which pairs are listed; rows whose distances are taken at a time.
     REACH, ROWS = 25.0, 2048
 
-    def __init__(self, ids: np.ndarray, xy: np.ndarray, dir: np.ndarray, truth: np.ndarray):
-        self.ids, self.xy, self.dir, self.truth = ids, xy, dir, truth
-        a, b, d2 = [], [], []
+    def __init__(self, regions: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, int]]):
+        self.ids, self.xy, self.dir, self.truth = (np.concatenate([r[k] for r in regions]) for k in range(4))
+        sizes, truths = (np.array([len(r[k]) for r in regions]) for k in (0, 3))
+        self.of = np.repeat(np.arange(len(regions)), sizes)
+        self.n_truths, self.first_truth = truths, np.cumsum(truths) - truths
+        self.part = np.array([r[4] for r in regions])
+        starts = np.cumsum(sizes) - sizes
+        found = [self._pairs(r[1]) for r in regions]
+        self.a, self.b = (np.concatenate([f[k] + at for f, at in zip(found, starts, strict=True)]).astype(int) for k in (0, 1))
+        self.d2 = np.concatenate([f[2] for f in found])
+        self.gap = circ(self.dir[self.a], self.dir[self.b])
+
+    @classmethod
+    def _pairs(cls, xy: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Both ends and the square distance of pairs within REACH, block by block along one axis."""
+        out: list[list[np.ndarray]] = [[np.zeros(0, int)], [np.zeros(0, int)], [np.zeros(0)]]
         order = np.argsort(xy[:, 0], kind="stable")
         x = xy[order, 0]
-        for start in range(0, len(ids), self.ROWS):
-            rows = order[start : start + self.ROWS]
-            near = order[start : np.searchsorted(x, x[min(start + self.ROWS, len(x)) - 1] + self.REACH * 1000, "right")]
+        for start in range(0, len(x), cls.ROWS):
+            rows = order[start : start + cls.ROWS]
+            near = order[start : np.searchsorted(x, x[min(start + cls.ROWS, len(x)) - 1] + cls.REACH * 1000, "right")]
             square = ((xy[rows, None] - xy[None, near]) ** 2).sum(2)
-            i, j = np.nonzero(np.triu(square <= (self.REACH * 1000) ** 2, 1))
-            a.append(rows[i])
-            b.append(near[j])
-            d2.append(square[i, j])
-        self.a, self.b, self.d2 = (np.concatenate(c) if c else np.zeros(0, int) for c in (a, b, d2))
-        self.gap = circ(dir[self.a], dir[self.b])
+            i, j = np.nonzero(np.triu(square <= (cls.REACH * 1000) ** 2, 1))
+            for o, v in zip(out, (rows[i], near[j], square[i, j]), strict=True):
+                o.append(v)
+        return tuple(np.concatenate(o) for o in out)
 
     def _parts(self, near: np.ndarray) -> np.ndarray:
         """A number for each detection's component; -1 for those near no other."""
@@ -151,26 +166,42 @@ class Region:
             return spot
         if name != "place_then_fuzzy":
             return self._arcs(spot, max_angle, name == "place_then_circular")
+        at = np.flatnonzero(spot >= 0)
+        names, group = np.unique(spot[at], return_inverse=True)
         out = np.full(len(spot), -1)
-        for k in np.unique(spot[spot >= 0]):
-            at = np.flatnonzero(spot == k)
-            out[at] = k * fcm["c"] + fuzzy.fit(self.dir[at], np.ones(len(at)), **fcm)
+        if len(at):
+            out[at] = names[group] * fcm["c"] + fuzzy.fit_many(self.dir[at], group, **fcm)
         return out
 
-    def trial(self, name: str, max_dist: float, **params) -> tuple[int, int, int]:
-        """Hits, extra predictions and missed truths."""
+    def trial(self, name: str, max_dist: float, **params) -> np.ndarray:
+        """For each part: hits, extra predictions and missed truths."""
         label = self.cluster(name, **params)
-        kept = label >= 0
-        if not kept.any():
-            return 0, 0, len(self.truth)
+        kept = np.flatnonzero(label >= 0)
+        n_parts = int(self.part.max()) + 1
+        truths = np.bincount(self.part, self.n_truths, n_parts).astype(int)
+        if not len(kept):
+            return np.column_stack([0 * truths, 0 * truths, truths])
         _, at, n = np.unique(label[kept], return_inverse=True, return_counts=True)
-        least = np.full(len(n), np.iinfo(np.int64).max)
+        least, region = np.full(len(n), np.iinfo(np.int64).max), np.empty(len(n), int)
         np.minimum.at(least, at, self.ids[kept])
+        region[at] = self.of[kept]
         x, y = (np.bincount(at, self.xy[kept, k]) / n for k in (0, 1))
         w = 360 / angles.SECTORS
-        sector = np.zeros((len(n), angles.SECTORS), int)
-        np.add.at(sector, (at, (((self.dir[kept] + w / 2) % 360) // w).astype(int)), 1)
-        d = sector.argmax(1) * w
-        order = np.argsort(least)
-        hits = len(match([(0, x[i], y[i], d[i]) for i in order], self.truth, max_dist)) if len(self.truth) else 0
-        return hits, len(n) - hits, len(self.truth) - hits
+        sector = np.bincount(at * angles.SECTORS + (((self.dir[kept] + w / 2) % 360) // w).astype(int), minlength=len(n) * angles.SECTORS)
+        d = sector.reshape(-1, angles.SECTORS).argmax(1) * w
+        # each prediction with the truths of its region
+        many = self.n_truths[region]
+        p = np.repeat(np.arange(len(n)), many)
+        t = np.arange(len(p)) - np.repeat(np.cumsum(many) - many, many) + self.first_truth[region][p]
+        m = np.hypot(self.truth[t, 1] - x[p], self.truth[t, 2] - y[p]) / 1000
+        near = m <= max_dist
+        p, t, m = p[near], t[near], m[near]
+        score = circ(self.truth[t, 3], d[p]) / 180 + m / max_dist
+        used, taken = np.zeros(len(n), bool), np.zeros(len(self.truth), bool)
+        order = np.lexsort((self.truth[t, 0], score, least[p]))
+        for i, j in zip(p[order].tolist(), t[order].tolist(), strict=True):
+            if not used[i] and not taken[j]:
+                used[i] = taken[j] = True
+        found = np.bincount(self.part[region], minlength=n_parts)
+        hits = np.bincount(self.part[region[used]], minlength=n_parts)
+        return np.column_stack([hits, found - hits, truths - hits])

@@ -65,18 +65,19 @@ def evaluate_batch(packed: DataFrame, name: str, trials: list[dict], *, max_dist
     """(trial, split, tp, fp, fn, precision, recall, f1) of each trial on each part of a table made by pack()."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: dict[tuple[int, str], np.ndarray] = {}
+        regions, names = [], []
         for batch in batches:
-            names = batch.column(0).to_pylist()
-            rows = [batch.column(k) for k in range(1, 6)]
-            for i, split in enumerate(names):
-                is_truth, ids, x, y, d = (c[i].values.to_numpy(zero_copy_only=False) for c in rows)
-                region = local.Region(ids[~is_truth], np.column_stack([x, y])[~is_truth], d[~is_truth], np.column_stack([ids, x, y, d])[is_truth])
-                for k, trial in enumerate(trials):
-                    counts[k, split] = counts.get((k, split), 0) + np.array(region.trial(name, max_dist, **trial))
-        if counts:
-            cols = [[k for k, _ in counts], [s for _, s in counts], *(list(map(int, c)) for c in zip(*counts.values(), strict=True))]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64(), pa.string(), *[pa.int64()] * 3], strict=True)], names=["trial", "split", "tp", "fp", "fn"])
+            columns = [batch.column(k) for k in range(1, 6)]
+            for i, split in enumerate(batch.column(0).to_pylist()):
+                is_truth, ids, x, y, d = (c[i].values.to_numpy(zero_copy_only=False) for c in columns)
+                if split not in names:
+                    names.append(split)
+                regions.append((ids[~is_truth], np.column_stack([x, y])[~is_truth], d[~is_truth], np.column_stack([ids, x, y, d])[is_truth], names.index(split)))
+        if regions:
+            held = local.Regions(regions)
+            for k, trial in enumerate(trials):
+                tp, fp, fn = held.trial(name, max_dist, **trial).T
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(names), k)), pa.array(names), *map(pa.array, (tp, fp, fn))], names=["trial", "split", "tp", "fp", "fn"])
 
     rows = packed.where(F.col("split").isin(splits)) if splits else packed
     counts = rows.select("split", "is_truth", "id", "x_mm", "y_mm", "dir").mapInArrow(run, "trial long, split string, tp long, fp long, fn long").groupBy("trial", "split").agg(*[F.sum(c).alias(c) for c in ("tp", "fp", "fn")])

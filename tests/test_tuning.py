@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 
 from dirloc import queries
-from dirloc.operators import approaches, local, tune
+from dirloc.operators import approaches, fuzzy, local, tune
 from dirloc.plans.lineage import cut
 from dirloc.sources import fixtures
 
@@ -35,11 +35,23 @@ def test_a_trial_is_what_the_operators_give(spark, sf, name):
         assert got[i, "train"] == (want.tp, want.fp, want.fn)
 
 
-def test_pairs_of_a_region(monkeypatch):
-    """Listed block by block, as from the whole matrix."""
-    monkeypatch.setattr(local.Region, "ROWS", 7)
+def test_pairs_of_regions(monkeypatch):
+    """Listed block by block, as from the whole matrix of each region."""
+    monkeypatch.setattr(local.Regions, "ROWS", 7)
     rng = np.random.default_rng(1)
-    xy, d = rng.uniform(0, 90_000, (60, 2)), rng.uniform(0, 360, 60)
-    r = local.Region(np.arange(60), xy, d, np.zeros((0, 4)))
-    i, j = np.nonzero(np.triu(((xy[:, None] - xy[None]) ** 2).sum(2) <= 25_000**2, 1))
-    assert sorted(map(sorted, zip(r.a.tolist(), r.b.tolist(), strict=True))) == sorted(map(sorted, zip(i.tolist(), j.tolist(), strict=True)))
+    parts = [(np.arange(n), rng.uniform(0, 90_000, (n, 2)), rng.uniform(0, 360, n), np.zeros((0, 4)), 0) for n in (60, 0, 25)]
+    r, want, at = local.Regions(parts), [], 0
+    for _, xy, *_ in parts:
+        i, j = np.nonzero(np.triu(((xy[:, None] - xy[None]) ** 2).sum(2) <= 25_000**2, 1))
+        want += [[a + at, b + at] for a, b in zip(i.tolist(), j.tolist(), strict=True)]
+        at += len(xy)
+    assert sorted(map(sorted, zip(r.a.tolist(), r.b.tolist(), strict=True))) == sorted(want)
+
+
+def test_many_fits_are_single_fits():
+    rng = np.random.default_rng(3)
+    d, g = rng.uniform(0, 360, 400).round(2), np.sort(rng.integers(0, 40, 400))
+    g = np.unique(g, return_inverse=True)[1]
+    for c, m, impr in ((2, 8.3, 0.482), (3, 2.0, 1e-3), (1, 1.5, 0.1)):
+        got = fuzzy.fit_many(d, g, c=c, m=m, max_iter=50, min_impr=impr)
+        assert all(np.array_equal(got[g == k], fuzzy.fit(d[g == k], np.ones((g == k).sum()), c=c, m=m, max_iter=50, min_impr=impr)) for k in range(g.max() + 1))
