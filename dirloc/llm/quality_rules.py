@@ -101,7 +101,7 @@ def keep_good(docs: DataFrame, *, host: str = "source", text: str = "text", max_
     The texts are measured once, and written beside their verdicts; no text is shuffled. The hosts turned away are
     broadcast up to a checked size.
     """
-    told = stage(measures(docs, text, keep=[F.struct("*").alias("_row"), F.col(host).alias("_host")]).select("_row", "_host", "base_failed"), "measured")
+    told = stage(measures(docs, text, keep=[F.struct("*").alias("_row"), F.col(host).alias("_host")]).select(F.when(~F.col("base_failed"), F.col("_row")).alias("_row"), "_host", "base_failed"), "measured")
     bad = cut(host_rates(told, "_host").where(F.col("shrunk_rate") > max_host_rate).select(F.col("host").alias("_bad")))
     size = bad.agg(F.coalesce(F.sum(F.octet_length("_bad") + 16), F.lit(0))).first()[0]
     bad = F.broadcast(bad) if size <= BROADCAST_BYTES else bad

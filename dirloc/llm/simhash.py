@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from dirloc.llm import common
 from dirloc.operators import components
 from dirloc.plans import joins
-from dirloc.plans.lineage import cut, stage
+from dirloc.plans.lineage import cut
 
 SHINGLE, SEED, MOST_BITS, SEGMENTS = 3, 42, 3, 8
 #: A bucket of more fingerprints is split further.
@@ -184,11 +184,19 @@ def judge(docs: DataFrame) -> DataFrame:
 
 def keep_first(docs: DataFrame) -> DataFrame:
     """One document of each group, with its own columns: the one with the least id, of equal ids the one whose text has
-    the least hash, of equal rows the first. Null ids come last. The choice is made on narrow rows."""
-    number = "_row_" + uuid.uuid4().hex
-    held = stage(docs.select(F.monotonically_increasing_id().alias(number), *docs.columns), "numbered")
-    prints = fingerprints(held.select(F.col(number).alias("doc_id"), "text")).withColumnRenamed("doc_id", "row")
-    ids = held.select(F.col(number).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("hash"))
-    told = groups(cut(prints.join(ids, "row")))
-    first = told.groupBy("group").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "hash", "row")).alias("f")).select(F.col("f.row").alias(number))
-    return held.join(first, number, "left_semi").select(*docs.columns)
+    the least hash, of equal rows any one. Null ids come last. The choice is made on narrow rows; texts are shuffled once."""
+    key = "_key_" + uuid.uuid4().hex  # of an id and a text; equal rows share it
+    keyed = docs.withColumn(key, F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.xxhash64("text").cast("string")))
+    ids = {name: keyed.schema[name].dataType.simpleString() for name in ("doc_id", key)}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in common.pieces(batches, 2):
+            fp = np.array([fingerprint(t) for t in common.utf8(batch.column(2))], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(fp)], names=["doc_id", "key", "fp"])
+
+    prints = keyed.select("doc_id", key, "text").mapInArrow(run, f"doc_id {ids['doc_id']}, key string, fp long")
+    told = groups(cut(prints.withColumn("doc_id", F.col("doc_id").cast("long"))))
+    hash_ = F.substring_index("key", ":", -1).cast("long")
+    first = told.groupBy("group").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", hash_.alias("h"), "key")).alias("f")).select(F.col("f.key").alias(key))
+    # equal rows meet in the same partition by the join's own shuffle
+    return keyed.join(first, key, "left_semi").dropDuplicates([key]).select(*docs.columns)
