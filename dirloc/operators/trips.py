@@ -36,6 +36,42 @@ def within(points: DataFrame, spans: DataFrame, *, ts: str = "ts", start: str =
     return points.withColumn("_bucket", at(ts)).join(wide, "_bucket").where(F.col(ts).between(F.col(start), F.col(end))).drop("_bucket")
 
 
+#: Kinds that are counted side by side in one pass.
+SIDE_BY_SIDE = 64
+
+
+def tally(points: DataFrame, spans: DataFrame, *, keys: list[str], kind: str, ts: str = "ts", start: str = "start", end: str = "end") -> DataFrame:
+    """(keys, n, kinds) of each row of `spans` that holds a point, bounds included: how many, and of how many kinds.
+
+    No point meets a span: what lies in a span is the running count at its end less the one before its start. The counts
+    run over the different times, range by range, and the ranges' totals are added. Kinds are few; they are counted in a
+    column each, in one pass for each SIDE_BY_SIDE of them. `keys` tell the spans apart. Nulls of time lie in no span, a
+    null kind is none.
+    """
+    points = points.where(F.col(ts).isNotNull())
+    names = sorted(r[0] for r in points.where(F.col(kind).isNotNull()).select(kind).distinct().collect())
+    out = None
+    for at in range(0, max(1, len(names)), SIDE_BY_SIDE):
+        some = names[at : at + SIDE_BY_SIDE]
+        columns = ["_all", *[f"_k{i}" for i in range(len(some))]]
+        own = points.groupBy(F.col(ts).alias("_at")).agg(F.count("*").alias("_all"), *[F.count_if(F.col(kind) == F.lit(k)).alias(f"_k{i}") for i, k in enumerate(some)])
+        ends = spans.select(F.col(start).alias("_at")).union(spans.select(end)).where("_at is not null").distinct()
+        times = cut(own.unionByName(ends.select("_at", *[F.lit(0).cast("long").alias(c) for c in columns])).groupBy("_at").agg(*[F.sum(c).alias(c) for c in columns]).repartitionByRange("_at").withColumn("_range", F.spark_partition_id()))
+        before = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)  # over a row for each range
+        base = times.groupBy("_range").agg(*[F.sum(c).alias(c) for c in columns]).select("_range", *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"_b{c}") for c in columns])
+        to = Window.partitionBy("_range").orderBy("_at").rowsBetween(Window.unboundedPreceding, 0)
+        run = cut(times.select("_at", "_range", *columns, *[F.sum(c).over(to).alias(f"_s{c}") for c in columns]).join(F.broadcast(base), "_range"))
+        less = run.select(F.col("_at").alias(start), *[(F.col(f"_b{c}") + F.col(f"_s{c}") - F.col(c)).alias(f"_x{c}") for c in columns])
+        most = run.select(F.col("_at").alias(end), *[(F.col(f"_b{c}") + F.col(f"_s{c}")).alias(f"_y{c}") for c in columns])
+        held = [F.col(f"_y{c}") - F.col(f"_x{c}") for c in columns]
+        kinds = F.lit(0).cast("long")
+        for h in held[1:]:
+            kinds = kinds + (h > 0).cast("long")
+        row = spans.select(*keys, start, end).join(less, start).join(most, end).where(held[0] > 0).select(*keys, held[0].alias("n"), kinds.alias("kinds"))
+        out = row if out is None else out.unionByName(row)
+    return out if len(names) <= SIDE_BY_SIDE else out.groupBy(*keys).agg(F.max("n").alias("n"), F.sum("kinds").alias("kinds"))
+
+
 def oldest(det: DataFrame, labels: DataFrame, *, max_n: int | None = None, min_pts: int = 2, n_sectors: int = angles.SECTORS, unit: tuple[str, ...] = TRIP) -> DataFrame:
     """Predictions (n_trips, cluster_id, ...) from each cluster's n oldest trips, for every n up to the most.
 

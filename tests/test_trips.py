@@ -1,5 +1,7 @@
 """Trip curves: every number of trips, every approach."""
 
+import datetime
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -41,3 +43,19 @@ def test_clustered_anew_at_once_as_one_by_one(spark, sf, name):
         kept = cut(det.where(F.col("id").isin(ids)))
         want = evaluate.score(summarize.predict(cut(approaches.run(name, kept)), kept), truth).first()
         assert (got[n].tp, got[n].fp, got[n].fn) == (want.tp, want.fp, want.fn)
+
+
+def test_tally_lists_no_pairs(spark, monkeypatch):
+    at = lambda s: None if s is None else datetime.datetime(2024, 1, 1) + datetime.timedelta(seconds=s)
+    points = [(at(s), k) for s, k in [(0, "a"), (0, "a"), (10, "b"), (10, None), (3600, "c"), (7200, "a"), (None, "a"), (90000, "d")]]
+    spans = [("x", 1, at(0), at(10)), ("x", 2, at(1), at(9)), ("y", 1, at(10), at(10)), ("y", 2, at(0), at(100000)), ("z", 1, at(5), at(3600)), ("z", 2, None, at(5))]
+    p, s = spark.createDataFrame(points, "ts timestamp, kind string"), spark.createDataFrame(spans, 'trip_id string, trip long, start timestamp, `end` timestamp')
+    want = {(r.trip_id, r.trip): (r.n, r.kinds) for r in trips.within(p, s).groupBy("trip_id", "trip").agg(F.count("*").alias("n"), F.countDistinct("kind").alias("kinds")).collect()}
+    assert len(want) == 4
+    for most in (64, 2):
+        monkeypatch.setattr(trips, "SIDE_BY_SIDE", most)
+        assert {(r.trip_id, r.trip): (r.n, r.kinds) for r in trips.tally(p, s, keys=["trip_id", "trip"], kind="kind").collect()} == want
+    # 3,000 points in each of 3,000 spans
+    many = spark.range(3000).select(F.timestamp_seconds("id").alias("ts"), F.lit("a").alias("kind"))
+    wide = spark.range(3000).select(F.col("id").alias("trip"), F.timestamp_seconds(F.lit(0)).alias("start"), F.timestamp_seconds(F.lit(3000)).alias("end"))
+    assert trips.tally(many, wide, keys=["trip"], kind="kind").where("n = 3000 and kinds = 1").count() == 3000
