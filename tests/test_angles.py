@@ -5,8 +5,10 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from dirloc import queries
 from dirloc.functions import angles, geo, sqlext
 from dirloc.operators import local
+from dirloc.sources import fixtures
 
 
 def one(spark, c):
@@ -78,3 +80,10 @@ def test_sql_functions(spark):
     spark.createDataFrame([(1, 0.0), (2, 2.0), (3, 180.0)], "id long, dir double").createOrReplaceTempView("dirs")
     got = {r.id: r.group_no for r in spark.sql("select * from fuzzy_arcs(table(dirs) with single partition, 2, 2.0)").collect()}
     assert got[1] == got[2] != got[3]
+
+
+def test_angle_queries_have_a_row_for_each_sighting(spark, sf):
+    ids = {r.id: r.dir for r in fixtures.detections(spark, sf).select("id", "dir").collect()}
+    for query, left_out in ((queries.circ_gap_pairs, 0), (queries.unit_points, 0), (queries.chord_table, sum(d == 0 for d in ids.values()))):
+        got = query(spark, sf).collect()
+        assert len({r.id for r in got}) == len(got) == len(ids) - left_out
