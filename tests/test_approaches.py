@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from dirloc import queries
 from dirloc.operators import approaches, arcs, cells, density, evaluate, fuzzy, local, prep, split, summarize, trips
 from dirloc.plans import metrics
 from dirloc.plans.lineage import cut
@@ -244,3 +245,13 @@ def test_general_dimensions(spark):
     near = ((pts[:, None] - pts[None]) ** 2).sum(2) <= 0.12**2
     want = local._labels(near, np.arange(150), 3)
     assert got == {i: None if c < 0 else int(c) for i, c in enumerate(want)}
+
+
+@pytest.mark.parametrize("order", ["cluster_id", "size", "best"])
+def test_matching_region_by_region(spark, sf, order):
+    det, truth = queries.det(spark, sf, "rough"), fixtures.truths(spark, sf, "rough")
+    pred = approaches.predictions("place_only", det)
+    rows = lambda one_task: sorted(evaluate.match(pred, truth, order=order, one_task=one_task).collect(), key=str)
+    assert rows(20) == rows(1 << 30)
+    dealt = evaluate.matched(evaluate.candidates(pred, truth), order=order, one_task=20)
+    assert dealt.rdd.getNumPartitions() > 1
