@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dirloc.llm import common, tokens
+from dirloc.plans.lineage import lean
 
 CAPACITY, END, RUN = 2048, 1, 400_000
 #: Prices in padding tokens: of a sequence, of a cut at the end of a sentence, of a cut inside one.
@@ -137,13 +138,12 @@ def pack(docs: DataFrame, *, file: str | None = None, capacity: int = CAPACITY,
         sentence = np.zeros(enc.tokenizer.get_vocab_size(), bool)
         for token, i in enc.tokenizer.get_vocab().items():
             sentence[i] = token.removesuffix("</w>").endswith((".", "!", "?"))
-        last = np.array([end], enc.kind).tobytes()
 
         def stream() -> Iterator[tuple[tuple[int, int], np.ndarray]]:
             row = TaskContext.get().partitionId() << 33
             for batch in common.pieces(batches, 1):
-                for d, t in zip(batch.column(0).to_pylist(), common.utf8(batch.column(1)), strict=True):
-                    yield (d, row), np.frombuffer(enc.ids(t) + last, enc.kind)
+                for d, ids in zip(batch.column(0).to_pylist(), enc.each(batch.column(1), end), strict=True):
+                    yield (d, row), ids
                     row += 1
 
         rows: list[tuple] = []
@@ -163,4 +163,4 @@ def pack(docs: DataFrame, *, file: str | None = None, capacity: int = CAPACITY,
 
     names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "row"]
     schema = ", ".join(f"{n} long" for n in names) + ", ids array<int>" * with_ids
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(lean(run), schema)

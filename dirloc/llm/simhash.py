@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from dirloc.llm import common
 from dirloc.operators import components
 from dirloc.plans import joins
-from dirloc.plans.lineage import cut
+from dirloc.plans.lineage import cut, lean
 
 SHINGLE, SEED, MOST_BITS, SEGMENTS = 3, 42, 3, 8
 #: A bucket of more fingerprints is split further.
@@ -63,7 +63,7 @@ def fingerprints(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text")
             fp = np.array([fingerprint(t) for t in common.utf8(batch.column(1))], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], names=["doc_id", "fp"])
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, fp long")
 
 
 def keys(fp: Column) -> Column:
@@ -163,7 +163,7 @@ def _dealt(distinct: DataFrame) -> DataFrame:
 def links(distinct: DataFrame) -> DataFrame:
     """(a, b): links that connect the vertices of a table (fp, vertex) of different fingerprints."""
     k = _dealt(distinct).repartition("key", "part").sortWithinPartitions("key", "part")
-    return k.select("key", "part", "fp", "vertex").mapInArrow(_links, "a long, b long")
+    return k.select("key", "part", "fp", "vertex").mapInArrow(lean(_links), "a long, b long")
 
 
 def groups(prints: DataFrame) -> DataFrame:
@@ -194,7 +194,7 @@ def keep_first(docs: DataFrame) -> DataFrame:
             fp = np.array([fingerprint(t) for t in common.utf8(batch.column(2))], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(fp)], names=["doc_id", "key", "fp"])
 
-    prints = keyed.select("doc_id", key, "text").mapInArrow(run, f"doc_id {ids['doc_id']}, key string, fp long")
+    prints = keyed.select("doc_id", key, "text").mapInArrow(lean(run), f"doc_id {ids['doc_id']}, key string, fp long")
     told = groups(cut(prints.withColumn("doc_id", F.col("doc_id").cast("long"))))
     hash_ = F.substring_index("key", ":", -1).cast("long")
     first = told.groupBy("group").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", hash_.alias("h"), "key")).alias("f")).select(F.col("f.key").alias(key))

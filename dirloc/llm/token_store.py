@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -71,28 +72,27 @@ def _root(hashes: Column) -> Column:
 
 
 def _encoded(docs: DataFrame, file: str, end: int, doc_id: str, text: str) -> DataFrame:
-    kind = pa.list_(pa.struct([("digest", pa.binary()), ("width", pa.int32()), ("data", pa.binary())]))
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, pack = tokens.encoder(file), zstandard.ZstdCompressor(level=3, write_content_size=True)
         row = TaskContext.get().partitionId() << 33
-        last = np.array([end], enc.kind).tobytes()
         width = enc.kind.itemsize
         for batch in common.pieces(batches, 1):
-            counts, chunks = [], []
-            for t in common.utf8(batch.column(1)):
-                data = enc.ids(t) + last
-                ids = np.frombuffer(data, enc.kind)
+            counts, offsets, digests, packed = [], [0], [], []
+            for ids in enc.each(batch.column(1), end):
                 counts.append(len(ids))
-                ends = cuts(ids)
-                parts = [data[a * width : b * width] for a, b in zip([0, *ends], ends, strict=False)]
-                chunks.append([(digest(p), width, pack.compress(p)) for p in parts])
+                data, ends = ids.tobytes(), cuts(ids)
+                for a, b in zip([0, *ends], ends, strict=False):
+                    part = data[a * width : b * width]
+                    digests.append(digest(part))
+                    packed.append(pack.compress(part))
+                offsets.append(len(digests))
+            chunks = pa.StructArray.from_arrays([pa.array(digests, pa.binary()), pa.array(np.full(len(digests), width, np.int32)), pa.array(packed, pa.binary())], names=["digest", "width", "data"])
             rows = np.arange(row, row + batch.num_rows)
             row += batch.num_rows
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows), pa.array(counts, pa.int64()), pa.array(chunks, kind)], names=["doc_id", "row", "n_tokens", "chunks"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows), pa.array(counts, pa.int64()), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), chunks)], names=["doc_id", "row", "n_tokens", "chunks"])
 
     wanted = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return wanted.mapInArrow(run, "doc_id long, row long, n_tokens long, chunks array<struct<digest: binary, width: int, data: binary>>")
+    return wanted.mapInArrow(lineage.lean(run), "doc_id long, row long, n_tokens long, chunks array<struct<digest: binary, width: int, data: binary>>")
 
 
 def write(docs: DataFrame, path: str, *, file: str | None = None, end: int = 2, doc_id: str = "doc_id", text: str = "text") -> None:
@@ -147,15 +147,17 @@ def read(spark: SparkSession, path: str, *, with_ids: bool = False) -> DataFrame
         unpack = zstandard.ZstdDecompressor()
         for batch in batches:
             crcs, kept = [], []
-            for n, root, chunks in zip(*(batch.column(k).to_pylist() for k in (3, 4, 5)), strict=True):
+            chunks, offsets = batch.column(5), batch.column(5).offsets.to_pylist()
+            said, widths, packed = (pc.struct_field(chunks.values, k).to_pylist() for k in ("digest", "width", "data"))
+            for n, root, a, b in zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), offsets, offsets[1:], strict=False):
                 data = []
-                for c in chunks:
-                    d = c["data"] is not None and unpack.decompress(c["data"])
-                    if d is False or digest(d) != c["digest"]:
-                        raise ValueError(f"chunk {c['digest'].hex()} is missing or damaged")
-                    data.append(np.frombuffer(d, f"<u{c['width']}").astype("<u4"))
+                for d, width, p in zip(said[a:b], widths[a:b], packed[a:b], strict=True):
+                    p = p is not None and unpack.decompress(p)
+                    if p is False or digest(p) != d:
+                        raise ValueError(f"chunk {d.hex()} is missing or damaged")
+                    data.append(np.frombuffer(p, f"<u{width}").astype("<u4"))
                 ids = np.concatenate(data)
-                if len(ids) != n or hashlib.sha256(",".join(c["digest"].hex().upper() for c in chunks).encode()).hexdigest() != root:
+                if len(ids) != n or hashlib.sha256(",".join(d.hex().upper() for d in said[a:b]).encode()).hexdigest() != root:
                     raise ValueError("a document differs from its recipe")
                 crcs.append(zlib.crc32(ids.tobytes()))
                 if with_ids:
@@ -163,7 +165,7 @@ def read(spark: SparkSession, path: str, *, with_ids: bool = False) -> DataFrame
             out = [batch.column(0), batch.column(2), batch.column(3), pa.array(crcs, pa.int64())]
             yield pa.RecordBatch.from_arrays(out + [pa.array(kept, pa.list_(pa.int32()))] * with_ids, names=["doc_id", "start", "n_tokens", "ids_crc32", *["ids"] * with_ids])
 
-    return docs.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<int>" * with_ids)
+    return docs.mapInArrow(lineage.lean(run), "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<int>" * with_ids)
 
 
 def round_trip(docs: DataFrame, *, file: str | None = None) -> DataFrame:

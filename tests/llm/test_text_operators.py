@@ -4,6 +4,7 @@ import hashlib
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -209,6 +210,28 @@ def test_token_ids_are_the_librarys(tokenizer, rows):
         assert np.frombuffer(enc.ids(t.encode()), enc.kind).tolist() == tokenizer.encode(t, add_special_tokens=False).ids
 
 
+def test_token_ids_of_a_batch(tokenizer, rows):
+    texts = [*ODD, None, *[r[1] for r in rows]]
+    enc = tokens.Encoder(tokens.path())
+    for _ in range(2):
+        got = enc.each(pa.array(texts), 1)
+        assert [x.tolist() for x in got] == [[*tokenizer.encode(t or "", add_special_tokens=False).ids, 1] for t in texts]
+
+
+def test_words_that_come_again_stay_known(tokenizer, monkeypatch):
+    """New words, however many, do not push out those that come again, and no more than the bounds are kept."""
+    monkeypatch.setattr(tokens, "CACHE", 50)
+    enc, asked = tokens.Encoder(tokens.path()), []
+    learn = enc._learn
+    monkeypatch.setattr(enc, "_learn", lambda new: asked.extend(new) or learn(new))
+    letters = "abcdefghij"
+    for k in range(30):
+        text = "again Again, again. " + " ".join(f"new{letters[k // 10]}{letters[k % 10]}{letters[i // 10]}{letters[i % 10]}" for i in range(40))
+        assert enc.each(pa.array([text]), 1)[0].tolist() == [*tokenizer.encode(text, add_special_tokens=False).ids, 1]
+        assert len(enc.known) <= 50 and len(enc.fresh) <= 100
+    assert asked.count("again") == 1 and len(asked) < 30 * 40 + 10
+
+
 def encoded(tokenizer, t, end):
     return np.array(tokenizer.encode(t or "", add_special_tokens=False).ids + [end], "<u4")
 

@@ -82,3 +82,13 @@ def test_settled_leaves_only_its_result(spark):
     got = lineage.settle(spark, make)
     assert sorted(r.id for r in got.collect()) == [6, 8]
     assert len(set(shared.glob("cut-*")) - before) == 1  # the tables on the way are gone
+
+
+def test_split_leaves_the_right_side_alone_without_heavy_keys(spark):
+    """Nothing of `right` is computed to find that no key is heavy; with heavy keys it is not shuffled to find them."""
+    fail = F.raise_error(F.lit("touched"))
+    left = spark.range(100).select((F.col("id") % 10).alias("k"))
+    right = spark.range(10).select(F.col("id").alias("k"), F.when(F.col("id") >= 0, fail).cast("string").alias("v"))
+    assert joins.split(left, right, ["k"]).columns == ["k", "v"]
+    plain = spark.range(10).select(F.col("id").alias("k"), F.col("id").cast("string").alias("v"))
+    assert joins.split(left, plain, ["k"], heavy=5).count() == 100
