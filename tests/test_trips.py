@@ -59,3 +59,29 @@ def test_tally_lists_no_pairs(spark, monkeypatch):
     many = spark.range(3000).select(F.timestamp_seconds("id").alias("ts"), F.lit("a").alias("kind"))
     wide = spark.range(3000).select(F.col("id").alias("trip"), F.timestamp_seconds(F.lit(0)).alias("start"), F.timestamp_seconds(F.lit(3000)).alias("end"))
     assert trips.tally(many, wide, keys=["trip"], kind="kind").where("n = 3000 and kinds = 1").count() == 3000
+
+
+@pytest.mark.parametrize("recluster", [False, True])
+def test_curves_of_regions_are_those_of_the_operators(spark, sf, monkeypatch, recluster):
+    """Region by region in chunks, all regions through the operators for those that are large, and curve() over all."""
+    monkeypatch.setattr(trips, "ROWS", 300)
+    det, truth = queries.det(spark, sf, "rough"), cut(fixtures.truths(spark, sf, "rough"))
+    names = ["place_then_circular", "place_then_fuzzy"][recluster:]
+    want = {(a, r.n_trips): r for a in names for r in trips.curve(det, approaches.labels(a, det), truth, approach=a, recluster=recluster).collect()}
+    for most_rows in (4000, 30):
+        got = {(r.approach, r.n_trips): r for r in trips.curves(det, truth, names, recluster=recluster, most_rows=most_rows).collect()}
+        assert set(got) == set(want)
+        for k, r in got.items():
+            assert (r.tp, r.fp, r.fn) == (want[k].tp, want[k].fp, want[k].fn)
+            assert all(r[c] == pytest.approx(want[k][c], nan_ok=True) for c in ("f1", "mae_ang", "rmse_ang", "mae_loc_m", "rmse_loc_m"))
+
+
+def test_a_truth_amid_a_ring_of_sightings(spark):
+    """Its cells are beside none of the ring's, but the ring's middle is at it."""
+    import math
+
+    ring = [(i, 1, 10_000_000 + round(200_000 * math.cos(i / 20)), 10_000_000 + round(200_000 * math.sin(i / 20)), 90, i) for i in range(126)]
+    det = spark.createDataFrame(ring, "id long, sign_type long, x_mm long, y_mm long, dir long, trip_start long")
+    truth = spark.createDataFrame([(7, 1, 10_000_000, 10_000_000, 90), (8, 2, 10_000_000, 10_000_000, 90)], "sign_id long, sign_type long, x_mm long, y_mm long, dir long")
+    got = trips.curves(det, truth, ["place_then_circular"]).where("n_trips = 126").first()
+    assert (got.tp, got.fp, got.fn) == (1, 0, 1)
