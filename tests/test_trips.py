@@ -85,3 +85,14 @@ def test_a_truth_amid_a_ring_of_sightings(spark):
     truth = spark.createDataFrame([(7, 1, 10_000_000, 10_000_000, 90), (8, 2, 10_000_000, 10_000_000, 90)], "sign_id long, sign_type long, x_mm long, y_mm long, dir long")
     got = trips.curves(det, truth, ["place_then_circular"]).where("n_trips = 126").first()
     assert (got.tp, got.fp, got.fn) == (1, 0, 1)
+
+
+def test_curves_of_two_cameras(spark):
+    """Four sightings of one sign on one drive by two cameras are two trips; the second moves the prediction."""
+    rows = [(i, 1, 10_000_000 + 1000 * (i % 2), 10_000_000, 90, 0, i % 2) for i in range(4)]
+    det = spark.createDataFrame(rows, "id long, sign_type long, x_mm long, y_mm long, dir long, trip_start long, camera long")
+    truth = spark.createDataFrame([(7, 1, 10_000_000, 10_000_000, 90)], "sign_id long, sign_type long, x_mm long, y_mm long, dir long")
+    for unit, want in (((*trips.TRIP, "camera"), {1: 0.0, 2: 0.5}), (trips.TRIP, {1: 0.5})):
+        got = trips.curves(det, truth, unit=unit).collect()
+        assert len(got) == len(approaches.NAMES) * len(want)
+        assert all(r.tp == 1 and r.mae_loc_m == want[r.n_trips] for r in got)
