@@ -96,3 +96,13 @@ def test_curves_of_two_cameras(spark):
         got = trips.curves(det, truth, unit=unit).collect()
         assert len(got) == len(approaches.NAMES) * len(want)
         assert all(r.tp == 1 and r.mae_loc_m == want[r.n_trips] for r in got)
+
+
+def test_clustered_anew_in_one_pass(spark):
+    """With the first trip alone the sightings between two groups are gone, and clustered anew they fall apart."""
+    places = [(0, 0), (1, 0), (9, 1), (18, 0), (19, 0)]
+    det = spark.createDataFrame([(i, 1, 10_000_000 + 1000 * x, 10_000_000, 90, t) for i, (x, t) in enumerate(places)], "id long, sign_type long, x_mm long, y_mm long, dir long, trip_start long")
+    truth = spark.createDataFrame([(7, 1, 10_000_000, 10_000_000, 90)], "sign_id long, sign_type long, x_mm long, y_mm long, dir long")
+    for recluster, want in ((False, {1: 1, 2: 1}), (True, {1: 2, 2: 1})):
+        got = trips.curves(det, truth, ["place_then_circular"], recluster=recluster).collect()
+        assert {r.n_trips: r.tp + r.fp for r in got} == want
