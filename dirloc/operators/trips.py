@@ -136,12 +136,7 @@ def _again(det: DataFrame, ranked: DataFrame, approach: str, most: int) -> DataF
     return out
 
 
-#: Regions of up to so many rows are worked on in memory, so many rows or squares of rows (which bound the pairs) at a
-#: time; larger ones go through the DataFrame operators.
-REGION, ROWS, SQUARES = 4_000, 50_000, 20_000_000
-
-
-def curves(det: DataFrame, truth: DataFrame, names: list[str] = approaches.NAMES, *, recluster: bool = False, unit: tuple[str, ...] = TRIP, max_dist: float = evaluate.MAX_DIST, most_rows: int = REGION) -> DataFrame:
+def curves(det: DataFrame, truth: DataFrame, names: list[str] = approaches.NAMES, *, recluster: bool = False, unit: tuple[str, ...] = TRIP, max_dist: float = evaluate.MAX_DIST, most_rows: int = regions.REGION) -> DataFrame:
     """(approach, n_trips, scores) as by curve(), of the published parameters, for every number of trips.
 
     Regions lie apart, so each is clustered, cut down to its oldest trips and matched by itself, in one pass for all
@@ -160,12 +155,12 @@ def curves(det: DataFrame, truth: DataFrame, names: list[str] = approaches.NAMES
     place = [F.col(c).cast("double").alias(c) for c in ("x_mm", "y_mm", "dir")]
     rows = found.rows.select("region", "sign_type", F.lit(False).alias("is_truth"), "id", *place, F.struct(*unit).alias("unit"))
     rows = rows.unionByName(found.truths.select("region", "sign_type", F.lit(True).alias("is_truth"), F.col("sign_id").alias("id"), *place), allowMissingColumns=True)
-    tasks = max(2 * det.sparkSession.sparkContext.defaultParallelism, math.ceil((n_small or 0) / (2 * ROWS)))
+    tasks = max(2 * det.sparkSession.sparkContext.defaultParallelism, math.ceil((n_small or 0) / (2 * regions.ROWS)))
     rows = rows.join(small, "region", "left_semi").repartition(tasks, "region")
     rows = rows.withColumn("unit", F.dense_rank().over(Window.partitionBy("region").orderBy("unit")).cast("long"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for region in _chunks(batches):
+        for region in regions.chunks(batches):
             held = local.Regions([(i, xy, d, t, 0) for i, xy, d, t, _ in region], reach=reach)
             units = np.concatenate([u for *_, u in region])
             for name, params in runs:
@@ -193,42 +188,6 @@ def curves(det: DataFrame, truth: DataFrame, names: list[str] = approaches.NAMES
     return whole.select("approach", "n_trips", tp.alias("tp"), (F.col("found") - tp).alias("fp"), (F.lit(total).cast("long") - tp).alias("fn"), p.alias("precision"), r.alias("recall"), (2 * p * r / F.nullif(p + r, F.lit(0.0))).alias("f1"), mean("ang").alias("mae_ang"), F.sqrt(mean("ang2")).alias("rmse_ang"), mean("loc").alias("mae_loc_m"), F.sqrt(mean("loc2")).alias("rmse_loc_m"))
 
 
-def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple[np.ndarray, ...]]]:
-    """Lists of regions (ids, places, directions, truths, units) from rows that stand region by region."""
-    held: list[pa.RecordBatch] = []
-    n = 0
-    for batch in batches:
-        held.append(batch)
-        n += batch.num_rows
-        if n >= ROWS:
-            out, rest = _split(held, last=False)
-            yield from out
-            held, n = rest, sum(b.num_rows for b in rest)
-    yield from _split(held, last=True)[0] if held else []
-
-
-def _split(held: list[pa.RecordBatch], *, last: bool) -> tuple[list[list[tuple[np.ndarray, ...]]], list[pa.RecordBatch]]:
-    """Of rows that are whole regions but perhaps for the last: chunks of bounded pairs, and the rows of the last region."""
-    t = pa.Table.from_batches(held).combine_chunks()
-    region = t["region"].to_numpy()
-    whole = len(region) if last or not len(region) else int(np.flatnonzero(region != region[-1])[-1]) + 1 if (region != region[-1]).any() else 0
-    region, kind, is_truth, ids, x, y, d, unit = (c.to_numpy()[:whole] for c in t.columns)
-    order = np.lexsort((unit, is_truth, kind, region))
-    region, kind, is_truth, ids, unit = (c[order] for c in (region, kind, is_truth, ids, unit))
-    xyd = np.column_stack([x, y, d])[order]
-    starts = np.flatnonzero(np.concatenate([[True], (region[1:] != region[:-1]) | (kind[1:] != kind[:-1])])) if whole else np.zeros(0, int)
-    out: list[list[tuple[np.ndarray, ...]]] = [[]]
-    squares = rows = 0
-    for a, b in zip(starts.tolist(), [*starts[1:].tolist(), whole]):
-        m = b - int(is_truth[a:b].sum())
-        if out[-1] and (squares + (m - a) ** 2 > SQUARES or rows >= ROWS):
-            out.append([])
-            squares = rows = 0
-        squares, rows = squares + (m - a) ** 2, rows + b - a
-        out[-1].append((ids[a:m], xyd[a:m, :2], xyd[a:m, 2], np.column_stack([ids[m:b], xyd[m:b]]), unit[a:m]))
-    return [c for c in out if c], t.slice(whole).to_batches()
-
-
 def _sums(det: DataFrame, truth: DataFrame, name: str, recluster: bool, unit: tuple[str, ...], max_dist: float) -> DataFrame:
     """The sums of curves() over the given regions, through the DataFrame operators."""
 

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from dirloc import queries
-from dirloc.operators import approaches, evaluate, summarize, trips
+from dirloc.operators import approaches, evaluate, regions, summarize, trips
 from dirloc.plans.lineage import cut
 from dirloc.sources import fixtures
 
@@ -64,7 +64,7 @@ def test_tally_lists_no_pairs(spark, monkeypatch):
 @pytest.mark.parametrize("recluster", [False, True])
 def test_curves_of_regions_are_those_of_the_operators(spark, sf, monkeypatch, recluster):
     """Region by region in chunks, all regions through the operators for those that are large, and curve() over all."""
-    monkeypatch.setattr(trips, "ROWS", 300)
+    monkeypatch.setattr(regions, "ROWS", 300)
     det, truth = queries.det(spark, sf, "rough"), cut(fixtures.truths(spark, sf, "rough"))
     names = ["place_then_circular", "place_then_fuzzy"][recluster:]
     want = {(a, r.n_trips): r for a in names for r in trips.curve(det, approaches.labels(a, det), truth, approach=a, recluster=recluster).collect()}
@@ -106,3 +106,16 @@ def test_clustered_anew_in_one_pass(spark):
     for recluster, want in ((False, {1: 1, 2: 1}), (True, {1: 2, 2: 1})):
         got = trips.curves(det, truth, ["place_then_circular"], recluster=recluster).collect()
         assert {r.n_trips: r.tp + r.fp for r in got} == want
+
+
+def test_regions_in_memory_are_those_of_the_operator(spark):
+    """Steps of just the gap and just over it, a row without a place, and regions that are too large for memory."""
+    from dirloc.operators import density
+
+    places = [0, 50_000, 100_000, 150_001, 200_001, 900_000, None]
+    rows = spark.createDataFrame([(i - 9, k, x, None if x is None else 7) for k in (1, 2) for i, x in enumerate(places, 10 * k)], "id long, sign_type long, x_mm long, y_mm long")
+    want = {(r.id, r.cluster_id) for r in density.dbscan(rows, ["x_mm", "y_mm"], 50_000, 1).collect() if r.cluster_id is not None}
+    for most_rows, n in ((100, 12), (2, 2)):
+        told, rest = regions.apart(rows, 50.0, most_rows=most_rows)
+        got = [(r.id, r.component) for r in told.collect()]
+        assert len(got) == n and set(got) <= want and rest.count() == 14 - n

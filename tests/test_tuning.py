@@ -55,3 +55,14 @@ def test_many_fits_are_single_fits():
     for c, m, impr in ((2, 8.3, 0.482), (3, 2.0, 1e-3), (1, 1.5, 0.1)):
         got = fuzzy.fit_many(d, g, c=c, m=m, max_iter=50, min_impr=impr)
         assert all(np.array_equal(got[g == k], fuzzy.fit(d[g == k], np.ones((g == k).sum()), c=c, m=m, max_iter=50, min_impr=impr)) for k in range(g.max() + 1))
+
+
+def test_a_spanning_forest_clusters_as_all_pairs_do():
+    """At every reach, ties and copies included, with many fewer pairs."""
+    rng = np.random.default_rng(4)
+    parts = [(np.arange(n) + 1000 * k, rng.integers(0, 40, (n, 2)) * 1000.0, rng.integers(0, 360, n).astype(float), np.zeros((0, 4)), 0) for k, n in enumerate((150, 0, 1, 60))]
+    whole, few = local.Regions(parts), local.Regions(parts).span()
+    assert len(few.tree) < len(few.ids) < len(few.a) / 10
+    for eps in (0.5, 1.0, 1.5, 2.0, 3.0, 7.5, 25.0):
+        for name, more in (("place_only", {}), ("place_then_circular", {"max_angle": 20.0})):
+            assert np.array_equal(whole.cluster(name, eps=eps, **more), few.cluster(name, eps=eps, **more))
