@@ -2,11 +2,12 @@
 
 import datetime
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from dirloc import queries
-from dirloc.operators import approaches, evaluate, regions, summarize, trips
+from dirloc.operators import approaches, evaluate, local, regions, summarize, trips
 from dirloc.plans.lineage import cut
 from dirloc.sources import fixtures
 
@@ -119,3 +120,52 @@ def test_regions_in_memory_are_those_of_the_operator(spark):
         told, rest = regions.apart(rows, 50.0, most_rows=most_rows)
         got = [(r.id, r.component) for r in told.collect()]
         assert len(got) == n and set(got) <= want and rest.count() == 14 - n
+
+
+@pytest.mark.parametrize("name", ["place_only", "place_then_circular", "joint_chord"])
+def test_a_curve_adds_each_sighting_once(monkeypatch, name):
+    """For no n are the rows or pairs of a region gone over anew; every n is as if made from its rows alone."""
+    rng = np.random.default_rng(4)
+    ids, held, units = rng.permutation(800), [], []
+    for k in range(8):
+        n = 10 * k + 3
+        xy, truth = rng.integers(0, 30_000, (n, 2)).astype(float), rng.integers(0, 30_000, (3, 2))
+        held.append((ids[100 * k : 100 * k + n], xy, rng.integers(0, 360, n).astype(float), np.column_stack([np.arange(3) + 3 * k, truth, [0, 120, 240]]).astype(float), 0))
+        units.append(rng.integers(0, 2 * k + 1, n))
+    params = {c: v for c, v in approaches.PUBLISHED[name].items() if c != "min_pts"}
+    r, unit = local.Regions(held, reach=15.0), np.concatenate(units)
+    label = r.cluster(name, **params)
+    rank = np.zeros(len(label), int)
+    for c in np.unique(label[label >= 0]):
+        rank[label == c] = np.unique(unit[label == c], return_inverse=True)[1] + 1
+    most = np.array([rank[r.of == k].max() for k in range(8)])
+    assert len(set(most.tolist())) > 3
+    want = []
+    for n in range(1, most.max() + 1):
+        found = []
+        for c in np.unique(label[label >= 0]):
+            at = (label == c) & (rank <= n)
+            if at.sum() >= 2 and most[r.of[at][0]] >= n:
+                found.append((r.ids[label == c].min(), r.of[at][0], *r.xy[at].mean(0), np.bincount((((r.dir[at] + 5) % 360) // 10).astype(int)).argmax() * 10.0))
+        found = [np.array(f) for f in zip(*found)] if found else [np.zeros(0, int)] * 5
+        hit, angle, m = r.matches(*found, 15.0)
+        last = most[found[1]] == n
+        want.append((n, len(last), len(hit), angle.sum(), m.sum(), last.sum(), last[hit].sum()))
+
+    def never(*args, **kwargs):
+        raise AssertionError("rows gone over anew")
+
+    monkeypatch.setattr(local.Regions, "keep", never)
+    monkeypatch.setattr(local.Regions, "predictions", never)
+    got = r.curve(name, unit, 15.0, **params)
+    assert [(n, now[0], now[1], last[0], last[1]) for n, now, last in got] == [(w[0], w[1], w[2], w[5], w[6]) for w in want]
+    assert [(now[2], now[4]) for _, now, _ in got] == [pytest.approx(w[3:5]) for w in want]
+
+
+def test_sightings_are_filtered_once(spark, sf, monkeypatch):
+    """What the corrections are noted from is read back, not made from lineitem a second time."""
+    made, noted = fixtures.corrections, []
+    want = sorted(fixtures.detections(spark, sf).collect())
+    monkeypatch.setattr(fixtures, "corrections", lambda raw: noted.append(raw.inputFiles()) or made(raw))
+    assert sorted(queries.det(spark, sf).collect()) == want
+    assert len(noted) == 1 and not any("lineitem" in f for f in noted[0])
