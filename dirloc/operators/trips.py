@@ -163,8 +163,7 @@ def curves(det: DataFrame, truth: DataFrame, names: list[str] = approaches.NAMES
         for region in regions.chunks(batches):
             held = local.Regions([(i, xy, d, t, 0) for i, xy, d, t, _ in region], reach=reach)
             units = np.concatenate([u for *_, u in region])
-            for name, params in runs:
-                told = held.curve(name, units, max_dist, again=recluster, **params)
+            for name, told in held.curves(runs, units, max_dist, again=recluster):
                 if told:
                     yield pa.RecordBatch.from_pylist([{"approach": name, "n_trips": k, **dict(zip(local.SUMS, now, strict=True)), **dict(zip(last_, last, strict=True))} for k, now, last in told], schema=schema)
 

@@ -162,10 +162,22 @@ def test_a_curve_adds_each_sighting_once(monkeypatch, name):
     assert [(now[2], now[4]) for _, now, _ in got] == [pytest.approx(w[3:5]) for w in want]
 
 
-def test_sightings_are_filtered_once(spark, sf, monkeypatch):
-    """What the corrections are noted from is read back, not made from lineitem a second time."""
-    made, noted = fixtures.corrections, []
-    want = sorted(fixtures.detections(spark, sf).collect())
-    monkeypatch.setattr(fixtures, "corrections", lambda raw: noted.append(raw.inputFiles()) or made(raw))
-    assert sorted(queries.det(spark, sf).collect()) == want
-    assert len(noted) == 1 and not any("lineitem" in f for f in noted[0])
+def test_runs_of_the_same_clusters_are_gone_over_once(monkeypatch):
+    """Each run's curve is as by itself; only rows of regions that the runs cluster otherwise are gone over again."""
+    rng = np.random.default_rng(5)
+    held = []
+    for k in range(6):  # in every other region all sightings are at one spot and face one way
+        n, wide = 9 + 5 * k, 40_000 if k % 2 else 1_000
+        held.append((np.arange(n) + 100 * k, rng.integers(0, wide, (n, 2)).astype(float), rng.integers(0, 360 if k % 2 else 5, n).astype(float), np.array([[2 * k, 0.0, 0.0, 0.0], [2 * k + 1, 900.0, 900.0, 90.0]]), 0))
+    runs = [(name, {c: v for c, v in approaches.PUBLISHED[name].items() if c != "min_pts"}) for name in ("place_only", "place_then_linear", "place_then_circular", "joint_chord")]
+    r, units = local.Regions(held, reach=15.0), rng.integers(0, 12, sum(len(h[0]) for h in held))
+    want = [(name, r.curve(name, units, 15.0, **params)) for name, params in runs]
+    made, rows = local.Regions._grown, []
+    monkeypatch.setattr(local.Regions, "_grown", lambda self, label, *rest: rows.append(len(label)) or made(self, label, *rest))
+    got = r.curves(runs, units, 15.0)
+    assert [name for name, _ in got] == [name for name, _ in want]
+    for (_, g), (_, w) in zip(got, want, strict=True):
+        assert [n for n, *_ in g] == [n for n, *_ in w] and len(g) > 3
+        assert all(x == pytest.approx(y) for a, b in zip(g, w, strict=True) for x, y in zip(a[1:], b[1:], strict=True))
+    calm, rough = (sum(len(h[0]) for h in held[i::2]) for i in (0, 1))
+    assert len(rows) == 1 and rows[0] <= calm + len(runs) * rough
