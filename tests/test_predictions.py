@@ -33,7 +33,7 @@ def test_all_at_once_as_one_by_one(world):
             assert rows(got.where(F.col("approach") == name)) == want
 
 
-@pytest.mark.parametrize("query, most", [("angle_outliers", 60), ("centres_at_junction", 60), ("leaderboard", 60), ("scores_all_rough", 60)])
+@pytest.mark.parametrize("query, most", [("angle_outliers", 60), ("centres_at_junction", 60), ("leaderboard", 60), ("scores_all_rough", 60), ("tuned_scores", 130)])
 def test_jobs_do_not_go_with_approaches(spark, sf, query, most):
     """Every job leaves plans, code and tables on the driver."""
     made = spark.sparkContext._jsc.sc().dagScheduler().numTotalJobs

@@ -66,3 +66,21 @@ def test_a_spanning_forest_clusters_as_all_pairs_do():
     for eps in (0.5, 1.0, 1.5, 2.0, 3.0, 7.5, 25.0):
         for name, more in (("place_only", {}), ("place_then_circular", {"max_angle": 20.0})):
             assert np.array_equal(whole.cluster(name, eps=eps, **more), few.cluster(name, eps=eps, **more))
+
+
+def test_searches_side_by_side_are_single_searches():
+    """Each with its own history and end, in as many rounds as the longest takes alone."""
+    def f1(name):
+        peak = {"place_only": 4.0, "joint_chord": 11.0}[name]
+        return lambda trials: [(1 / (1 + abs(p["eps"] - peak)), 1 / (1 + abs(p["eps"] - peak - 0.1))) for p in trials]
+
+    names, rounds = ["place_only", "joint_chord"], []
+
+    def evaluate(asked):
+        rounds.append(set(asked))
+        return {name: f1(name)(trials) for name, trials in asked.items()}
+
+    alone = {n: tune.tpe(f1(n), tune.space(n), max_trials=None, patience=40, batch=8) for n in names}
+    both = tune.side_by_side(evaluate, {n: tune.steps(tune.space(n), max_trials=None, patience=40, batch=8) for n in names})
+    assert both == alone
+    assert len(rounds) == max(len(h) for h in alone.values()) // 8
